@@ -109,7 +109,7 @@ class TrieCodec:
             self._changed.clear()
         cut = [self.chunks(t) or [None] for t in texts]
         all_chunks = set().union(*(c[1:] for c in cut))
-        split = {c: self.split(c) for c in all_chunks - known.keys()}
+        split = {c: self.split(c) for c in all_chunks if c not in known}
         self.learn(p for pieces in split.values() for p in pieces)
         of_piece = self._pieces
         for c, pieces in split.items():

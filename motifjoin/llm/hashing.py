@@ -14,7 +14,7 @@ def word_hashes(words: list[bytes]) -> np.ndarray:
     if len(_memo) >= MEMO_LIMIT:
         _memo.clear()
     digest = xxhash.xxh64_intdigest
-    for w in set(words) - _memo.keys():
+    for w in {w for w in words if w not in _memo}:
         _memo[w] = digest(w)
     return np.fromiter(map(_memo.__getitem__, words), dtype=np.uint64, count=len(words))
 

@@ -54,7 +54,7 @@ def features(text: str) -> tuple[np.ndarray, list[float]]:
     if len(_memo) >= MEMO_LIMIT:
         _memo.clear()
     distinct = set(words)
-    for w in distinct - _memo.keys():
+    for w in [w for w in distinct if w not in _memo]:
         _memo[w] = xxhash.xxh32_intdigest(w.encode("utf-8", "replace")) % BUCKETS
     return np.unique(np.fromiter(map(_memo.__getitem__, distinct), dtype=np.int32, count=len(distinct))), shape(text, words)
 
