@@ -2,8 +2,8 @@
 
 Two small collections of band hashes are computed for each set; the keys of the tables are all pairs of one band from each,
 so 64 tables cost 32 minhashes.  Texts with equal sets are folded first.  Within a table key the member that shares most
-keys with others becomes the head, and all others are compared with it; then members of one key that still lie in
-different components are compared with one another.  Comparisons start with a 128-bit sketch of minhash parities and
+keys with others becomes the head, and all others are compared with it.  Of members of one key that then lie in different
+components, those are set aside whose shingles occur too rarely elsewhere for any link; the few left are compared.  Comparisons start with a 128-bit sketch of minhash parities and
 the set sizes; what passes is confirmed on the full sets of 64-bit shingle hashes.
 
 Two sets at the threshold (0.85) miss all 64 keys with a chance below 8 in 100,000, and the sketch loses them with a
@@ -98,23 +98,62 @@ def _close(a: str, b: str):
     return sizes & (apart <= MOST_APART)
 
 
-def confirm(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """The pairs (a, b) whose full sets are similar enough."""
+def full_sets(ids: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """id and its whole set, for the ids given; ids go to every task only if there are few."""
 
     def run(batches):
         for b in batches:
             yield pd.DataFrame({"id": b["id"].array, "s": [shingles(t).view(np.int64) for t in b["text"]]})
 
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
     if ids.count() <= BROADCAST_ROWS:
         ids = F.broadcast(ids)
     texts = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), F.col(text_col).cast("string").alias("text"))
-    sets = settle(texts.join(ids, "id", "left_semi").mapInPandas(run, "id long, s array<long>").dropDuplicates(["id"]), "shingle-sets")
+    return settle(texts.join(ids, "id", "left_semi").mapInPandas(run, "id long, s array<long>").dropDuplicates(["id"]), "shingle-sets")
+
+
+def confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose full sets are similar enough."""
     both = pairs.join(sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b")
     common = F.size(F.array_intersect("sa", "sb"))
     return both.where(100 * common >= PER_CENT * (F.size("sa") + F.size("sb") - common)).select("a", "b")
 
 
+def _ends(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id"))).distinct()
+
+
+def mixed_keys(rows: DataFrame) -> DataFrame:
+    """The rows of keys whose members lie in different components."""
+    keys = rows.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 < r1").select("key")
+    return rows.join(keys, "key", "left_semi")
+
+
+def can_link(rows: DataFrame, sets: DataFrame) -> DataFrame:
+    """Ids that may be linked within ``rows``; for all others it is proven that they are not.
+
+    Of two linked sets of n and m shingles, 85 (n + m) / 185 at least are common.  So a set whose shingles occur nowhere
+    else among the rows by more than that leaves room for, given the smallest partner its keys offer, has no link.  One grouped
+    count of the shingles tells: a shingle that occurs once belongs to the least, and only, id that has it.
+    """
+    smallest = rows.groupBy("key").agg(F.min("n_shingles").alias("least"))
+    partner = F.greatest(F.col("least"), F.ceil(F.col("n_shingles") * PER_CENT / 100))
+    need = rows.join(smallest, "key").groupBy("id").agg(F.first("n_shingles").alias("n"), F.min(partner).alias("m"))
+    alone = sets.select("id", F.explode("s").alias("h")).groupBy("h").agg(F.count(F.lit(1)).alias("c"), F.min("id").alias("id")).where("c = 1")
+    own = alone.groupBy("id").agg(F.count(F.lit(1)).alias("u"))
+    common = F.col("n") - F.coalesce("u", F.lit(0))
+    return need.join(own, "id", "left").where((100 + PER_CENT) * common >= PER_CENT * (F.col("n") + F.col("m"))).select("id")
+
+
+def open_pairs(rest: DataFrame, reps: DataFrame) -> DataFrame:
+    """Pairs (a, b) of different components that share a key, each once: where their first equal left band is, if a right
+    band is equal as well."""
+    ends = rest.select("id", "root").distinct().join(reps.dropDuplicates(["id"]), "id").select("id", "root", "n_shingles", "p0", "p1", "left", "right", F.posexplode("left").alias("i", "band"))
+    x, y = ends.alias("x"), ends.alias("y")
+    first = ~F.arrays_overlap(F.slice("x.left", F.lit(1), F.col("x.i")), F.slice("y.left", F.lit(1), F.col("y.i")))
+    on = (F.col("x.band") == F.col("y.band")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.root") != F.col("y.root")) & _close("x", "y") & F.arrays_overlap("x.right", "y.right") & first
+    return x.join(y, on).select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
+
+
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id, n_shingles, component_id and kept of every row."""
     sets = settle(sketch(docs, id_col, text_col), "minhash")
@@ -129,17 +168,22 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     x, y = shared.alias("x"), heads.alias("y")
     stars = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.id") != F.col("y.id")) & _close("x", "y")).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
     stars = settle(stars, "star-pairs")
-    links = settle(confirm(stars, docs, id_col, text_col), "links-1")
+    links = settle(confirm(stars, full_sets(_ends(stars), docs, id_col, text_col)), "links-1")
     roots = settle(components(links, "a", "b"), "components-1")
     # Members of a key in different components: their pairs are what the stars have not settled.
     labelled = shared.join(roots.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
-    mixed = labelled.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 < r1").select("key")
-    rest = settle(labelled.join(mixed, "key", "left_semi"), "mixed-keys")
-    x, y = rest.alias("x"), rest.alias("y")
-    others = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.root") != F.col("y.root")) & _close("x", "y")).select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct()
-    others = settle(others.join(stars, ["a", "b"], "left_anti"), "other-pairs")
+    rest = settle(mixed_keys(labelled), "mixed-keys")
+    sets_left = full_sets(rest.select("id").distinct(), docs, id_col, text_col)
+    # What has been set aside no longer lends its shingles to others, so the test is repeated while it finds more.
+    open_ids, before = sets_left.select("id"), -1
+    while (now := open_ids.count()) not in (0, before):
+        before = now
+        open_ids = settle(can_link(rest, sets_left.join(open_ids, "id", "left_semi")), "can-link")
+        rest = settle(mixed_keys(rest.join(open_ids, "id", "left_semi")), "open-keys")
+        open_ids = settle(rest.select("id").distinct(), "open-ids")
+    others = settle(open_pairs(rest, reps).join(stars, ["a", "b"], "left_anti"), "other-pairs")
     if not others.isEmpty():
-        more = confirm(others, docs, id_col, text_col)
+        more = confirm(others, sets_left)
         roots = settle(components(links.unionByName(more), "a", "b"), "components-2")
     final = folded.join(roots, folded["rep"] == roots["node"], "left").select("digest", F.coalesce("root", "rep").alias("root"))
     joined = sets.select("id", "n_shingles", "digest").join(final, "digest", "left").withColumn("root", F.coalesce("root", "id"))
