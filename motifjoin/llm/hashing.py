@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import xxhash
 
-MEMO_LIMIT = 600_000
+MEMO_LIMIT = 300_000
 _memo: dict[bytes, int] = {}
 
 

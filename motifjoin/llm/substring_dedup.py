@@ -17,6 +17,8 @@ Empty tables give empty results.
 
 from __future__ import annotations
 
+import struct
+import zlib
 from hashlib import sha256
 
 import numpy as np
@@ -33,7 +35,9 @@ WINDOW = 20
 PERIOD, COVER = 13, (0, 1, 3, 9)
 ANCHOR = WINDOW - PERIOD + 1
 #: Words of the corpus to one slice of the hash space; slices are what the packed exchange is dealt by.
-SLICE_WORDS = 4_000_000
+SLICE_WORDS = 2_000_000
+#: Texts whose entries a task holds at once.
+BATCH_ROWS = 2_500
 #: Bytes up to which a list of spans goes to every task rather than being shuffled with the texts.
 BROADCAST_BYTES = 48 << 20
 NO_ID = -(1 << 63)
@@ -84,6 +88,21 @@ def _firsts(e: np.ndarray) -> np.ndarray:
     return np.r_[True, e["h"][1:] != e["h"][:-1]] if len(e) else np.zeros(0, dtype=bool)
 
 
+def _pack(e: np.ndarray) -> bytes:
+    """Entries in the order of their documents, by column: ids, keys and places nearly vanish, hashes stay as they are."""
+    meta = zlib.compress(e["id"].tobytes() + e["key"].tobytes() + e["at"].tobytes(), 1)
+    return struct.pack("<II", len(e), len(meta)) + meta + e["h"].tobytes()
+
+
+def _unpack(x: bytes) -> np.ndarray:
+    n, size = struct.unpack_from("<II", x)
+    meta = zlib.decompress(x[8 : 8 + size])
+    e = np.empty(n, dtype=_ENTRY)
+    e["id"], e["key"] = np.frombuffer(meta, "<i8", n), np.frombuffer(meta, "<i8", n, 8 * n)
+    e["at"], e["h"] = np.frombuffer(meta, "<i4", n, 16 * n), np.frombuffer(x, "<u8", n, 8 + size)
+    return e
+
+
 def _by_document(found: np.ndarray):
     found = found[np.lexsort((found["at"], found["key"], found["id"]))]
     if len(found):
@@ -118,20 +137,22 @@ def _exchange(rows: DataFrame, places_of, slices: int, keep_first: bool, label:
         return e[~first] if keep_first else e[~first | again]
 
     def local(batches):
-        for b in batches:
-            e = _entries(b, places_of)
-            first = _firsts(e)
-            # Of each hash the earliest place goes out (kind 1); the others are settled here, by document (kind 0).
-            sent = e[first]
-            part = (sent["h"] % np.uint64(slices)).astype(np.int64)
-            turn = np.argsort(part, kind="stable")
-            edges = np.searchsorted(part[turn], np.arange(slices + 1)).tolist()
-            packed = [(1, s, 0, sent[turn[lo:hi]].tobytes()) for s, (lo, hi) in enumerate(zip(edges, edges[1:], strict=False)) if lo < hi]
-            settled = [(0, *x) for x in _by_document(repeated(e, first))]
-            yield pd.DataFrame(packed + settled, columns=["kind", "id", "key", "body"])
+        for whole in batches:
+            for at in range(0, len(whole), BATCH_ROWS):
+                e = _entries(whole.iloc[at : at + BATCH_ROWS], places_of)
+                first = _firsts(e)
+                # Of each hash the earliest place goes out (kind 1); the others are settled here, by document (kind 0).
+                sent = e[first]
+                sent = sent[np.lexsort((sent["at"], sent["key"], sent["id"]))]
+                part = (sent["h"] % np.uint64(slices)).astype(np.int64)
+                turn = np.argsort(part, kind="stable")
+                edges = np.searchsorted(part[turn], np.arange(slices + 1)).tolist()
+                packed = [(1, s, 0, _pack(sent[turn[lo:hi]])) for s, (lo, hi) in enumerate(zip(edges, edges[1:], strict=False)) if lo < hi]
+                settled = [(0, *x) for x in _by_document(repeated(e, first))]
+                yield pd.DataFrame(packed + settled, columns=["kind", "id", "key", "body"])
 
     def remote(g: pd.DataFrame) -> pd.DataFrame:
-        e = _sorted(np.concatenate([np.frombuffer(x, dtype=_ENTRY) for x in g["body"]]))
+        e = _sorted(np.concatenate(list(map(_unpack, g["body"]))))
         return pd.DataFrame(list(_by_document(repeated(e, _firsts(e)))), columns=["id", "key", "body"])
 
     packed = settle(rows.mapInPandas(local, "kind int, id long, key long, body binary"), label)
