@@ -36,7 +36,6 @@ class Source:
     """What units are computed from; arcs and local graphs are shared by all units of a query."""
 
     graph: Graph
-    star: str = "combos"
     _kept: dict = field(default_factory=dict)
 
     def arcs(self) -> DataFrame:
@@ -62,7 +61,7 @@ def _all(conditions: Iterable[Column]) -> Column | None:
     return out
 
 
-def checks(p: Pattern, order, semantics: str, left: Iterable[int], right: Iterable[int], l: str = "", r: str = "") -> list[Column]:
+def checks(p: Pattern, order, semantics: str, left: Iterable[int], right: Iterable[int]) -> list[Column]:
     """Conditions between vertices bound on different sides: order, and injectivity where order does not imply it."""
     left, right = set(left), set(right)
     out, ordered = [], set()
@@ -263,7 +262,7 @@ def apply_induced(df: DataFrame, g: Graph, p: Pattern) -> DataFrame:
     return df
 
 
-def match(graph: Graph, p: Pattern, plan: Plan | None = None, *, order="auto", semantics: str = "iso", induced: bool = False, output: str = "tuples", materialize: str = "memory", batch: BatchParams | None = None, join_hint: str | None = None, limit: int | None = None, model: str | None = None, shape: str = "bushy", overlap: bool = True, store: str = "clique", cost: str = "tuples", stats: Stats | None = None, passes: int = 1, star: str = "combos", observed: dict | None = None) -> DataFrame:
+def match(graph: Graph, p: Pattern, plan: Plan | None = None, *, order="auto", semantics: str = "iso", induced: bool = False, output: str = "tuples", materialize: str = "memory", batch: BatchParams | None = None, join_hint: str | None = None, limit: int | None = None, model: str | None = None, shape: str = "bushy", overlap: bool = True, store: str = "clique", cost: str = "tuples", stats: Stats | None = None, passes: int = 1, star: str = "combos", observed: dict | None = None, source: Source | None = None) -> DataFrame:
     """All subgraphs isomorphic to the pattern, each once.
 
     ``order`` is "auto" (symmetry breaking), a set of pairs, or None.  ``semantics`` "homo" lets vertices coincide.
@@ -278,10 +277,11 @@ def match(graph: Graph, p: Pattern, plan: Plan | None = None, *, order="auto", s
         stats = stats or collect_stats(graph, upto=max(2, p.n), pairs=model == "label_pair")
         estimate = Estimator(p, stats, model, ordered=bool(order))
         plan = plan or find_plan(p, estimate, cost, shape, overlap, store)
+    src = source or Source(graph)
     if star == "lazy":
-        out = lazy_star_match(Source(graph), plan, order, semantics)
+        out = lazy_star_match(src, plan, order, semantics)
     else:
-        out = compile_plan(plan, Source(graph), order, semantics, materialize, batch, estimate, join_hint, passes, observed)
+        out = compile_plan(plan, src, order, semantics, materialize, batch, estimate, join_hint, passes, observed)
     out = out.select(*(f"v{v}" for v in range(p.n)))
     if induced:
         out = apply_induced(out, graph, p)

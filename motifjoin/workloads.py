@@ -1,9 +1,369 @@
-"""Registered queries of the graph engine and their SQL."""
+"""The experiments' workloads and every operator as registered queries on the given tables, with SQL where SQL can say it."""
 
+from __future__ import annotations
 
-def queries():
-    return {}
+from collections.abc import Callable
+from dataclasses import dataclass
 
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-def oracle_sql():
-    return {}
+from motifjoin import graph as G
+from motifjoin.functions import measures
+from motifjoin.functions.oracles import match_sql, pattern_sql
+from motifjoin.operators import baselines, reductions, relational
+from motifjoin.operators.engine import BatchParams, Source, clique_edge_tuples, clique_tuples, compile_plan, match, star_matches
+from motifjoin.plans.estimate import Estimator
+from motifjoin.plans.pattern import ENTITY_LABELS, LABELLED, UNLABELLED, Pattern, connected_patterns, labelled, unlabelled
+from motifjoin.plans.search import Unit, find_plan
+from motifjoin.sources import tables
+from motifjoin.sources.files import settle
+from motifjoin.streaming import edges as streams
+
+Query = Callable[[SparkSession, str], DataFrame]
+
+
+@dataclass
+class Opened:
+    """A graph as the experiments find it: prepared, stored, and with its statistics."""
+
+    graph: G.Graph
+    source: Source
+    stats: G.Stats
+
+
+_BUILD = {"copurchase": tables.copurchase, "copurchase_open": lambda s, d: tables.copurchase(s, d, True), "coactivity": tables.coactivity, "shared_line": tables.shared_line, "entity": tables.entity}
+_opened: dict[tuple[str, str, str], Opened] = {}
+
+
+def open_graph(spark: SparkSession, sf_dir: str, name: str) -> Opened:
+    """Prepared once per application and table folder, and kept as Parquet in the shared folder: loading is not matching."""
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key not in _opened:
+        g = _BUILD[name](spark, sf_dir).prepare()
+        g = G.Graph(settle(g.edges, f"{name}-edges"), settle(g.vertices, f"{name}-vertices"), g.directed, g.labelled, g.edge_labelled)
+        src = Source(g)
+        src._kept["fwd"] = settle(src.forward_maps(), f"{name}-local-graphs")
+        _opened[key] = Opened(g, src, G.collect_stats(g, upto=6, pairs=g.labelled))
+    return _opened[key]
+
+
+def pattern(name: str) -> Pattern:
+    return labelled(name) if name in LABELLED else unlabelled(name)
+
+
+def matching(graph: str, name: str, **options) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        o = open_graph(spark, sf_dir, graph)
+        return match(o.graph, pattern(name), stats=o.stats, source=o.source, **options)
+
+    return run
+
+
+def on_graph(graph: str, work: Callable[[Opened], DataFrame]) -> Query:
+    return lambda spark, sf_dir: work(open_graph(spark, sf_dir, graph))
+
+
+_queries: dict[str, Query] = {}
+_sql: dict[str, str] = {}
+
+
+def add(name: str, query: Query, sql: str | None = None) -> None:
+    if name in _queries:
+        raise ValueError(f"{name} is registered twice")
+    _queries[name] = query
+    if sql is not None:
+        _sql[name] = sql
+
+
+def _raw(graph: str, rest: str) -> str:
+    return f"WITH raw AS ({tables.GRAPH_SQL[graph]}) {rest}"
+
+
+def _ranked(graph: str, rest: str) -> str:
+    return f"{tables.ranked_sql(graph)} {rest}"
+
+
+#: DuckDB: triangles of the co-purchase graph, smallest vertex first.
+_TRI = "SELECT a.src AS c0, a.dst AS c1, b.dst AS c2 FROM ge a JOIN ge b ON a.dst = b.src JOIN ge c ON c.src = a.src AND c.dst = b.dst"
+_DEG = "SELECT id, count(*) AS degree FROM (SELECT src AS id FROM raw UNION ALL SELECT dst FROM raw) GROUP BY id"
+
+
+def _preparation() -> None:
+    def simplify(spark, sf_dir):
+        li = tables.table(spark, sf_dir, "lineitem").where("l_returnflag = 'R'").select("l_orderkey", "l_partkey")
+        pairs = li.select("l_orderkey", F.col("l_partkey").alias("src")).join(li.select("l_orderkey", F.col("l_partkey").alias("dst")), "l_orderkey")
+        return G.simplify(pairs.select("src", "dst"))
+
+    add("simplify_graph", simplify, tables.GRAPH_SQL["copurchase"])
+    add("degree_dist", lambda s, d: G.degrees(tables.copurchase(s, d)).groupBy("degree").agg(F.count(F.lit(1)).alias("n")), _raw("copurchase", f"SELECT degree, count(*) AS n FROM ({_DEG}) GROUP BY degree"))
+    add("degree_rank", lambda s, d: G.rank_by_degree(tables.copurchase(s, d), method="dense")[1].select("id", "degree", "rank"), _raw("copurchase", f"SELECT id, degree, row_number() OVER (ORDER BY degree, id) - 1 AS rank FROM ({_DEG})"))
+    add("degree_rank_packed", lambda s, d: G.rank_by_degree(tables.copurchase(s, d))[1].select("id", "degree", "rank"), _raw("copurchase", f"SELECT id, degree, degree * {1 << G.ID_BITS} + id AS rank FROM ({_DEG})"))
+    add("degree_rank_desc", lambda s, d: G.rank_by_degree(tables.copurchase(s, d), "desc", "dense")[1].select("id", "degree", "rank"), _raw("copurchase", f"SELECT id, degree, row_number() OVER (ORDER BY degree DESC, id) - 1 AS rank FROM ({_DEG})"))
+    add("label_encode", lambda s, d: G.encode_labels(tables.table(s, d, "customer").select("c_custkey", "c_mktsegment"), "c_mktsegment")[0].select("c_custkey", "label"), "SELECT c_custkey, CAST(dense_rank() OVER (ORDER BY c_mktsegment) - 1 AS INTEGER) AS label FROM customer")
+    add("csr_adjacency", on_graph("copurchase", lambda o: G.adjacency(o.graph).select("v", F.concat_ws(",", F.col("out").cast("array<string>")).alias("out"))), _ranked("copurchase", "SELECT src AS v, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS out FROM gb GROUP BY src"))
+    add("csr_forward", on_graph("copurchase", lambda o: G.adjacency(o.graph, "forward").select("v", F.concat_ws(",", F.col("out").cast("array<string>")).alias("out"))), _ranked("copurchase", "SELECT src AS v, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS out FROM ge GROUP BY src"))
+    for name in tables.GRAPH_SQL:
+        labels = f"count(DISTINCT CAST(id >> {tables.KEY_BITS} AS INTEGER))" if name == "entity" else "CAST(1 AS BIGINT)"
+        n, m = "(SELECT count(*) FROM d)", "(SELECT count(*) FROM raw)"
+        add(f"graph_stats_{name}", on_graph(name, lambda o: G.graph_stats(o.graph)), _raw(name, f", d AS ({_DEG}) SELECT {n} AS n_vertices, {m} AS n_edges, round(2 * {m} / {n}, 4) AS avg_degree, round({m} / {n}, 4) AS edge_vertex_ratio, max(degree) AS max_degree, {labels} AS n_labels FROM d"))
+    shares = f"SELECT 'vertex' AS kind, CAST(id >> {tables.KEY_BITS} AS INTEGER) AS label FROM d"
+    add("label_counts", on_graph("entity", lambda o: G.label_shares(o.graph).where("kind = 'vertex'").select("label", "n", F.round("pr", 9).alias("pr"))), _raw("entity", f", d AS ({_DEG}), l AS ({shares}) SELECT label, count(*) AS n, round(count(*) / (SELECT count(*) FROM l), 9) AS pr FROM l GROUP BY label"))
+    add("label_sample", on_graph("entity", lambda o: G.label_shares(o.graph, "sample", 0.1)))
+    add("degree_moments", on_graph("copurchase", lambda o: G.moments(o.graph, 4).select("k", F.col("s").cast("long").alias("s"))), _raw("copurchase", f", d AS ({_DEG}) SELECT CAST(k AS INTEGER) AS k, CAST(sum(degree ** k) AS BIGINT) AS s FROM d, (SELECT unnest([1, 2, 3, 4]) AS k) GROUP BY k"))
+    add("labels_only", on_graph("entity", lambda o: o.graph.labels_only().edges.select("src", "dst", "slabel", "dlabel")), _ranked("entity", "SELECT src, dst, sl AS slabel, dl AS dlabel FROM ge"))
+
+
+def _stores() -> None:
+    inner = "SELECT c0 AS v, c1 AS src, c2 AS dst FROM t"
+    closing = lambda store: store.select("v", F.explode("fwd").alias("src", "t")).select("v", "src", F.explode("t").alias("dst"))
+    add("ego_star", on_graph("copurchase", lambda o: G.ego_store(o.graph, "star").select("v", F.explode("nbrs").alias("n"))), _ranked("copurchase", "SELECT src AS v, dst AS n FROM gb"))
+    add("ego_clique", on_graph("copurchase", lambda o: closing(G.ego_store(o.graph))), _ranked("copurchase", f", t AS ({_TRI}) {inner}"))
+    add("ego_lazy", on_graph("copurchase", lambda o: closing(Source(o.graph).forward_maps())), _ranked("copurchase", f", t AS ({_TRI}) {inner}"))
+
+    def coverage(o: Opened) -> DataFrame:
+        spark = o.graph.edges.sparkSession
+        return spark.createDataFrame([(G.check_coverage(G.ego_store(o.graph), o.graph),)], "covered boolean")
+
+    add("ego_coverage", on_graph("copurchase", coverage), "SELECT true AS covered")
+
+
+def _units() -> None:
+    def star(name: str) -> Query:
+        p = unlabelled(name)
+        u = Unit((1 << len(p.edges)) - 1, "star", 0, tuple(range(p.n)))
+        return on_graph("copurchase", lambda o: star_matches(o.source, p, u, p.order))
+
+    edge = Pattern.of("01")
+    add("unit_edge", on_graph("copurchase", lambda o: star_matches(o.source, edge, Unit(1, "star", 0, (0, 1)), edge.order)), match_sql("copurchase", edge))
+    add("unit_star2", star("wedge"), match_sql("copurchase", unlabelled("wedge")))
+    add("unit_star3_count", lambda s, d: star("star3")(s, d).agg(F.count(F.lit(1)).alias("matches")), match_sql("copurchase", unlabelled("star3"), "count"))
+    for k, name in ((3, "triangle"), (4, "uq3"), (5, "uq5")):
+        cols = [f"v{i}" for i in range(k)]
+        add(f"unit_clique{k}", on_graph("copurchase", lambda o, k=k, cols=cols: clique_tuples(o.source, k).toDF(*cols)), match_sql("copurchase", unlabelled(name)))
+        add(f"unit_clique{k}_edges", on_graph("copurchase", lambda o, k=k, cols=cols: clique_edge_tuples(o.graph, k).toDF(*cols)), match_sql("copurchase", unlabelled(name)))
+
+
+def _matches() -> None:
+    for name in ("uq1", "uq2", "uq3", "uq4", "uq5"):
+        add(name, matching("copurchase", name), match_sql("copurchase", unlabelled(name)))
+    for name in LABELLED:
+        add(name, matching("entity", name), match_sql("entity", labelled(name)))
+    for name in ("uq1", "uq2", "uq4", "cycle5", "tailed_triangle", "bow_tie", "bipartite23", "clique5_less_edge", "wheel4", "strip6", "cycle6"):
+        graph = "copurchase_open" if name in ("cycle6", "bow_tie", "strip6") else "copurchase"
+        add(f"count_{name}", matching(graph, name, output="count"), match_sql(graph, unlabelled(name), "count"))
+    for graph in ("coactivity", "shared_line"):
+        for name in ("triangle", "uq2", "uq5"):
+            add(f"{graph}_{name}_count", matching(graph, name, output="count"), match_sql(graph, unlabelled(name), "count"))
+    add("uq3_per_vertex", matching("copurchase", "uq3", output="per_vertex"), match_sql("copurchase", unlabelled("uq3"), "per_vertex"))
+    members = "list_aggregate(list_transform(list_sort([v0, v1, v2, v3]), lambda x: CAST(x AS VARCHAR)), 'string_agg', ',')"
+    as_text = lambda df: df.select(F.concat_ws(",", F.col("members").cast("array<string>")).alias("members"))
+    add("uq2_sets", lambda s, d: as_text(matching("copurchase", "uq2", output="sets")(s, d)), _ranked("copurchase", f"SELECT DISTINCT {members} AS members FROM ({pattern_sql(unlabelled('uq2'))})"))
+    add("uq2_first_ten", lambda s, d: matching("copurchase", "uq2", limit=10)(s, d).agg(F.count(F.lit(1)).alias("n")), "SELECT CAST(10 AS BIGINT) AS n")
+    options: dict[str, tuple[str, dict]] = {
+        "uq2_left_deep": ("uq2", {"shape": "left_deep"}),
+        "uq2_star_store": ("uq2", {"store": "star"}),
+        "uq2_disjoint": ("uq2", {"overlap": False}),
+        "uq2_uniform_model": ("uq2", {"model": "er"}),
+        "uq2_fitted_model": ("uq2", {"model": "power_law_fit"}),
+        "uq2_spark_cost": ("uq2", {"cost": "spark"}),
+        "uq2_disk": ("uq2", {"materialize": "disk"}),
+        "uq4_checkpoint": ("uq4", {"materialize": "checkpoint"}),
+        "uq4_cache": ("uq4", {"materialize": "cache"}),
+        "uq1_lazy_star": ("uq1", {"star": "lazy"}),
+        "batched_join_small": ("uq2", {"batch": BatchParams(10, 1_000)}),
+        "batched_join_default": ("uq2", {"batch": BatchParams()}),
+        "batched_join_passes": ("uq2", {"batch": BatchParams(10, 1_000), "passes": 3}),
+        "join_hint_merge": ("uq2", {"join_hint": "merge"}),
+        "join_hint_shuffle_hash": ("uq2", {"join_hint": "shuffle_hash"}),
+        "join_hint_broadcast": ("uq2", {"join_hint": "broadcast"}),
+        "uq1_induced": ("uq1", {"induced": True}),
+        "triangle_homomorphic": ("triangle", {"semantics": "homo"}),
+        "triangle_unordered": ("triangle", {"order": None}),
+    }
+    for name, (shape, kw) in options.items():
+        say = {"uq1_induced": {"induced": True}, "triangle_homomorphic": {"semantics": "homo"}, "triangle_unordered": {"order": frozenset()}}.get(name, {})
+        add(name, matching("copurchase", shape, **kw), match_sql("copurchase", unlabelled(shape), **say))
+    for name, kw in {"lq1_label_pair_plan": {"model": "label_pair"}, "lq3_unlabelled_plan": {"model": "power_law"}, "lq4_unlabelled_plan": {"model": "power_law"}, "lq5_label_pair_plan": {"model": "label_pair"}, "lq1_lazy_star": {"star": "lazy"}, "lq6_disk": {"materialize": "disk"}}.items():
+        add(name, matching("entity", name[:3], **kw), match_sql("entity", labelled(name[:3])))
+
+    def two_path(spark, sf_dir):
+        p = Pattern(3, ((0, 1), (1, 2)), (0, 1, 0), directed=True)
+        return match(tables.reply_chain(spark, sf_dir), p, model="power_law")
+
+    turns = "SELECT conv_id * 1000 + turn AS id, conv_id, turn, CAST(role = 'assistant' AS INTEGER) AS label FROM conversations"
+    add("directed_two_path", two_path, f"WITH t AS ({turns}) SELECT a.id AS v0, b.id AS v1, c.id AS v2 FROM t a JOIN t b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1 JOIN t c ON c.conv_id = b.conv_id AND c.turn = b.turn + 1 WHERE a.label = 0 AND b.label = 1 AND c.label = 0")
+
+    def edge_labels(spark, sf_dir):
+        li = tables.table(spark, sf_dir, "lineitem").where("l_linestatus = 'F'")
+        a, b = (li.select("l_orderkey", F.col("l_partkey").alias(x), F.col("l_returnflag").alias(f"f{x}")) for x in ("src", "dst"))
+        e = a.join(b, "l_orderkey").where("src < dst and fsrc = fdst").select("src", "dst", (F.col("fsrc") == "R").cast("int").alias("el"))
+        return match(G.Graph.from_edges(e, edge_label="el"), Pattern(3, ((0, 1), (0, 2), (1, 2)), elabels=(1, 1, 0)), model="power_law")
+
+    pairs = "SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst, CAST(a.l_returnflag = 'R' AS INTEGER) AS el FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey < b.l_partkey AND a.l_returnflag = b.l_returnflag WHERE a.l_linestatus = 'F' AND b.l_linestatus = 'F'"
+    p = Pattern(3, ((0, 1), (0, 2), (1, 2)), elabels=(1, 1, 0))
+    add("edge_label_triangle", edge_labels, f"WITH e AS ({pairs}), gb AS (SELECT src, dst, el, 0 AS sl, 0 AS dl FROM e UNION ALL SELECT dst, src, el, 0, 0 FROM e) {pattern_sql(p)}")
+
+    for n in (4, 5):
+        shapes = connected_patterns(n)
+
+        def battery(o: Opened, shapes=shapes) -> DataFrame:
+            out = None
+            for p in shapes:
+                one = match(o.graph, p, stats=o.stats, source=o.source, output="count").select(F.lit(" ".join(f"{a}{b}" for a, b in p.edges)).alias("shape"), "matches")
+                out = one if out is None else out.unionByName(one)
+            return out
+
+        body = " UNION ALL ".join(f"SELECT '{' '.join(f'{a}{b}' for a, b in p.edges)}' AS shape, count(*) AS matches FROM ({pattern_sql(p)})" for p in shapes)
+        add(f"all_patterns_{n}", on_graph("copurchase_open", battery), _ranked("copurchase_open", body) if n == 4 else None)
+
+
+def _baselines() -> None:
+    for how, f in baselines.BASELINES.items():
+        for name in ("uq1", "uq2", "uq3"):
+            add(f"{how}_{name}", on_graph("copurchase", lambda o, f=f, name=name: f(o.graph, unlabelled(name))), match_sql("copurchase", unlabelled(name)))
+    for how in ("edge_join", "vertex_expand", "wco_extend", "hypercube"):
+        add(f"{how}_lq2", on_graph("entity", lambda o, f=baselines.BASELINES[how]: f(o.graph, labelled("lq2"))), match_sql("entity", labelled("lq2")))
+    for name in baselines.HANDWRITTEN:
+        add(f"handwritten_{name}", on_graph("copurchase", lambda o, name=name: baselines.handwritten(o.graph, name)), match_sql("copurchase", unlabelled(name)))
+    for name in ("wedge", "star3", "triangle", "uq1", "uq2", "uq3"):
+        add(f"count_fast_{name}", on_graph("copurchase", lambda o, name=name: reductions.count_fast(o.graph, name)), match_sql("copurchase", unlabelled(name), "count"))
+
+    def filtered(o: Opened) -> DataFrame:
+        p = labelled("lq3")
+        return match(reductions.restrict(o.graph, reductions.candidate_filter(o.graph, p)), p, stats=o.stats)
+
+    add("lq3_candidate_filter", on_graph("entity", filtered), match_sql("entity", labelled("lq3")))
+    degree = "SELECT src AS id, count(*) AS d FROM gb GROUP BY src"
+    add("candidate_filter_uq3", on_graph("copurchase", lambda o: reductions.candidate_filter(o.graph, unlabelled("uq3"))), _ranked("copurchase", f", dg AS ({degree}) SELECT CAST(q AS INTEGER) AS q, id FROM dg, (SELECT unnest([0, 1, 2, 3]) AS q) WHERE d >= 3"))
+
+    add("twins", on_graph("entity", lambda o: reductions.merge_twins(o.graph)[1]), _ranked("entity", f", ls AS (SELECT src AS id, any_value(sl) AS lab, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS l FROM gb GROUP BY src) SELECT id, min(id) OVER (PARTITION BY lab, l) AS twin FROM ls"))
+
+
+    def index(o: Opened) -> DataFrame:
+        return reductions.path_index(o.graph, labelled("lq4"))
+
+    steps = "n.src AS r, n.dst AS n, c.dst AS c, o.dst AS o"
+    path = f"SELECT {steps} FROM gb n JOIN gb c ON n.dst = c.src JOIN gb o ON c.dst = o.src WHERE n.sl = 8 AND n.dl = 5 AND c.dl = 2 AND o.dl = 0"
+    add("path_index_lq4", on_graph("entity", index), _ranked("entity", f", m AS ({path}) SELECT DISTINCT 1 AS q, 0 AS parent, n AS id, r AS parent_id FROM m UNION ALL SELECT DISTINCT 2, 1, c, n FROM m UNION ALL SELECT DISTINCT 3, 2, o, c FROM m"))
+
+    shape = Pattern(4, ((0, 1), (0, 3), (1, 2), (2, 3)), (1, 3, 1, 3))
+    db = "SELECT DISTINCT l_orderkey AS graph_id, l_partkey AS p, l_suppkey AS s FROM lineitem"
+    add("contains_part_supplier", lambda s, d: reductions.contains(tables.order_graphs(s, d), shape), f"WITH e AS ({db}) SELECT DISTINCT a.graph_id FROM e a JOIN e b ON a.graph_id = b.graph_id AND a.p = b.p AND a.s <> b.s JOIN e c ON c.graph_id = a.graph_id AND c.s = a.s AND c.p <> a.p JOIN e d ON d.graph_id = a.graph_id AND d.s = b.s AND d.p = c.p")
+    add("contains_approx", lambda s, d: reductions.contains(tables.order_graphs(s, d), shape, approx=0.75).select("graph_id", F.round("share", 6).alias("share")), f"WITH e AS ({db}) SELECT graph_id, round(least(count(*), 4) / 4, 6) AS share FROM e GROUP BY graph_id HAVING least(count(*), 4) / 4 >= 0.75")
+
+
+def _planning() -> None:
+    for name in [*UNLABELLED, *LABELLED]:
+        graph = "entity" if name in LABELLED else "copurchase"
+
+        def plan(o: Opened, name=name) -> DataFrame:
+            p = pattern(name)
+            est = Estimator(p, o.stats, "labelled" if name in LABELLED else "power_law")
+            return find_plan(p, est).to_df(o.graph.edges.sparkSession, est)
+
+        add(f"plan_{name}", on_graph(graph, plan))
+    for name, models in (("uq2", ("er", "power_law", "power_law_fit")), ("uq4", ("er", "power_law")), ("lq1", ("labelled", "label_pair")), ("lq5", ("labelled", "label_pair"))):
+        graph = "entity" if name in LABELLED else "copurchase"
+
+        def report(o: Opened, name=name, models=models) -> DataFrame:
+            p = pattern(name)
+            plan = find_plan(p, Estimator(p, o.stats, models[-1]))
+            return measures.q_error(o.graph.edges.sparkSession, plan, o.graph, o.stats, models)
+
+        add(f"q_error_{name}", on_graph(graph, report))
+
+    def ablation(o: Opened) -> DataFrame:
+        """What each model's plan for lq1 would cost under the better model: the case for using labels."""
+        p, rows = labelled("lq1"), []
+        judge = Estimator(p, o.stats, "label_pair")
+        from motifjoin.plans.search import Cost
+
+        for model in ("power_law", "labelled", "label_pair"):
+            plan = find_plan(p, Estimator(p, o.stats, model))
+            rows.append((model, plan.explain().replace("\n", "; "), float(Cost(judge).total(plan.tree))))
+        return o.graph.edges.sparkSession.createDataFrame(rows, "model string, plan string, cost double")
+
+    add("ablation_labels", on_graph("entity", ablation))
+    add("rounds_uq4", on_graph("copurchase", lambda o: measures.round_metrics(o.graph.edges.sparkSession, find_plan(unlabelled("uq4"), Estimator(unlabelled("uq4"), o.stats)), o.graph)))
+
+
+def _relational() -> None:
+    add("filtered_copurchase", lambda s, d: relational.filtered_copurchase(s, d, "A", "1994-01-01"), "SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey < b.l_partkey WHERE a.l_returnflag = 'A' AND b.l_returnflag = 'A' AND a.l_shipdate < TIMESTAMP '1994-01-01' AND b.l_shipdate < TIMESTAMP '1994-01-01'")
+    members = f", t AS ({_TRI}), m AS (SELECT c0 AS id FROM t UNION ALL SELECT c1 FROM t UNION ALL SELECT c2 FROM t), vs AS (SELECT DISTINCT src AS id FROM gb)"
+    add("vertices_in_triangle", on_graph("copurchase_open", lambda o: relational.vertices_in_triangle(o.graph)), _ranked("copurchase_open", f"{members} SELECT id FROM vs WHERE id IN (SELECT id FROM m)"))
+    add("vertices_outside_triangles", on_graph("copurchase_open", lambda o: relational.vertices_outside_triangles(o.graph)), _ranked("copurchase_open", f"{members} SELECT id FROM vs WHERE id NOT IN (SELECT id FROM m)"))
+    counted = f"{members}, c AS (SELECT vs.id, count(m.id) AS triangles FROM vs LEFT JOIN m ON vs.id = m.id GROUP BY vs.id)"
+    add("triangles_per_vertex", on_graph("copurchase", lambda o: relational.triangles_per_vertex(o.graph)), _ranked("copurchase", f"{counted} SELECT * FROM c"))
+    add("top_triangle_vertices", on_graph("copurchase", lambda o: relational.top_triangle_vertices(o.graph, 20)), _ranked("copurchase", f"{counted} SELECT * FROM c ORDER BY triangles DESC, id LIMIT 20"))
+    events = lambda s, d: tables.table(s, d, "events")
+    add("coactivity_range", lambda s, d: relational.near_in_time(events(s, d), 600), "SELECT DISTINCT a.user_id AS src, b.user_id AS dst FROM events a JOIN events b ON a.user_id < b.user_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 600000000 WHERE a.event_type = 'error' AND b.event_type = 'error'")
+    add("previous_event", lambda s, d: relational.previous_event(events(s, d), "purchase"), "SELECT event_id, prev_event_id FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type <> 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS prev_event_id FROM events) WHERE event_type = 'purchase'")
+    add("label_pair_cube", on_graph("entity", lambda o: relational.label_pair_cube(o.graph)), _ranked("entity", "SELECT label_a, label_b, count(*) AS n FROM (SELECT least(sl, dl) AS label_a, greatest(sl, dl) AS label_b FROM ge) GROUP BY CUBE (label_a, label_b)"))
+    add("top_vertices_per_label", on_graph("entity", lambda o: relational.top_per_label(o.graph, 3)), _ranked("entity", ", dg AS (SELECT src AS id, any_value(sl) AS label, count(*) AS degree FROM gb GROUP BY src) SELECT label, id, degree, CAST(place AS INTEGER) AS place FROM (SELECT *, row_number() OVER (PARTITION BY label ORDER BY degree DESC, id) AS place FROM dg) WHERE place <= 3"))
+    add("edge_intersect", lambda s, d: tables.copurchase(s, d).edges.select("src", "dst").intersect(tables.copurchase(s, d, True).edges.select("src", "dst")), tables.GRAPH_SQL["copurchase_open"])
+    add("edge_except", lambda s, d: tables.copurchase(s, d).edges.select("src", "dst").exceptAll(tables.copurchase(s, d, True).edges.select("src", "dst")), f"SELECT * FROM ({tables.GRAPH_SQL['copurchase']}) EXCEPT SELECT * FROM ({tables.GRAPH_SQL['copurchase_open']})")
+    add("page_links", tables.page_links, "SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]+)\"', 1)) AS target FROM pages")
+    add("event_edge_labels", lambda s, d: relational.event_labels(events(s, d)), "SELECT user_id AS src, CAST(json_extract_string(props, '$.k') AS INTEGER) AS elabel, count(*) AS n FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL GROUP BY 1, 2")
+
+    def sql_triangle(o: Opened) -> DataFrame:
+        relational.register_views(o.graph, "mj_")
+        return o.graph.edges.sparkSession.sql("SELECT a.src AS v0, a.dst AS v1, b.dst AS v2 FROM mj_edges a JOIN mj_edges b ON a.dst = b.src JOIN mj_edges c ON c.src = a.src AND c.dst = b.dst")
+
+    add("sql_triangle", on_graph("copurchase", sql_triangle), match_sql("copurchase", unlabelled("triangle")))
+
+    def udtf_triangle(o: Opened) -> DataFrame:
+        spark = o.graph.edges.sparkSession
+        spark.udtf.register("mj_local_cliques", relational.local_cliques_udtf(3))
+        o.source.forward_maps().createOrReplaceTempView("mj_local_graphs")
+        return spark.sql("SELECT c.members[0] AS v0, c.members[1] AS v1, c.members[2] AS v2 FROM mj_local_graphs g, LATERAL mj_local_cliques(g.v, g.fwd) c")
+
+    add("udtf_triangle", on_graph("copurchase", udtf_triangle), match_sql("copurchase", unlabelled("triangle")))
+    add("similarity_edges", lambda s, d: tables.similarity(s, d).edges.select("src", "dst"), "WITH u AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS x, sqrt(list_dot_product(CAST(embedding AS DOUBLE[]), CAST(embedding AS DOUBLE[]))) AS n FROM embeddings) SELECT a.vec_id AS src, b.vec_id AS dst FROM u a JOIN u b ON a.vec_id < b.vec_id WHERE list_dot_product(a.x, b.x) / (a.n * b.n) >= 0.3")
+
+
+def _streaming() -> None:
+    def run_stream(spark: SparkSession, df: DataFrame, mode: str = "append") -> DataFrame:
+        from motifjoin.sources.files import shared_path
+
+        out = shared_path(spark, "stream-out")
+        q = df.writeStream.format("parquet").outputMode(mode).option("checkpointLocation", shared_path(spark, "stream-state")).option("path", out).trigger(availableNow=True).start()
+        q.awaitTermination()
+        return spark.read.schema(df.schema).parquet(out)
+
+    def activity(spark, sf_dir):
+        from motifjoin.sources.files import shared_path
+
+        path = shared_path(spark, "stream-events")
+        tables.table(spark, sf_dir, "events").write.parquet(path)
+        return run_stream(spark, streams.window_activity(streams.event_stream(spark, path, files_per_batch=1_000_000))).withColumn("start", F.unix_micros("start"))
+
+    def incremental(spark, sf_dir):
+        from motifjoin.sources.files import shared_path
+
+        e = tables.copurchase(spark, sf_dir, True).edges.select("src", "dst")
+        parts = shared_path(spark, "stream-in")
+        for k in range(3):  # three files, so three batches
+            e.where(F.pmod(F.xxhash64("src", "dst"), F.lit(3)) == k).coalesce(1).write.mode("append").parquet(parts)
+        stream = spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(parts)
+        edges, found = shared_path(spark, "stream-edges"), shared_path(spark, "stream-matches")
+        q = streams.incremental_match(stream, unlabelled("triangle"), edges, found, shared_path(spark, "stream-state"))
+        q.processAllAvailable()
+        q.stop()
+        return spark.read.parquet(found).select("v0", "v1", "v2")
+
+    add("stream_activity", activity, "WITH w AS (SELECT epoch_us(ts) // 1800000000 * 1800000000 AS start, event_type FROM events) SELECT start, event_type, count(*) AS n FROM w WHERE start + 1800000000 <= (SELECT max(epoch_us(ts)) - 600000000 FROM events) GROUP BY ALL")
+    raw = f"WITH raw AS ({tables.GRAPH_SQL['copurchase_open']}) SELECT a.src AS v0, a.dst AS v1, b.dst AS v2 FROM raw a JOIN raw b ON a.dst = b.src JOIN raw c ON c.src = a.src AND c.dst = b.dst"
+    add("stream_incremental_triangles", incremental, raw)
+
+
+for _group in (_preparation, _stores, _units, _matches, _baselines, _planning, _relational, _streaming):
+    _group()
+
+
+def queries() -> dict[str, Query]:
+    return dict(_queries)
+
+
+def oracle_sql() -> dict[str, str]:
+    return dict(_sql)
