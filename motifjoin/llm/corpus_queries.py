@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from . import bpe_codec, language_id, media, mixing, near_dedup, quality_classifier, quality_rules, sharding, substring_dedup, token_counts
 from .common import documents
+from .oracle_text import ORACLE_SQL as ORACLE_SQL
 
 TOKEN_LIMIT = 2048
 
@@ -77,5 +78,3 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
     for f in (op1_language_id, op2_token_counts, op3_quality_rules, op4_near_dedup, op5_sharding, op6_mixing, op7_media, op8_substring_dedup, op9_bpe_codec, op10_quality_classifier)
 }
-
-ORACLE_SQL: dict[str, str] = {}

@@ -19,6 +19,7 @@ from __future__ import annotations
 
 import struct
 import zlib
+from collections import defaultdict
 from hashlib import sha256
 
 import numpy as np
@@ -28,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import settle
-from .hashing import windows, word_hashes
+from .hashing import mix, windows, word_hashes
 
 WINDOW = 20
 #: A perfect difference cover; ANCHOR words fit behind any shift below PERIOD within a window.
@@ -141,32 +142,49 @@ def _exchange(rows: DataFrame, places_of, slices: int, keep_first: bool, label:
             for at in range(0, len(whole), BATCH_ROWS):
                 e = _entries(whole.iloc[at : at + BATCH_ROWS], places_of)
                 first = _firsts(e)
-                # Of each hash the earliest place goes out (kind 1); the others are settled here, by document (kind 0).
+                # Of each hash the earliest place goes out by hash (kind 1); the others are settled here (kind 0).
                 sent = e[first]
-                sent = sent[np.lexsort((sent["at"], sent["key"], sent["id"]))]
-                part = (sent["h"] % np.uint64(slices)).astype(np.int64)
-                turn = np.argsort(part, kind="stable")
-                edges = np.searchsorted(part[turn], np.arange(slices + 1)).tolist()
-                packed = [(1, s, 0, _pack(sent[turn[lo:hi]])) for s, (lo, hi) in enumerate(zip(edges, edges[1:], strict=False)) if lo < hi]
-                settled = [(0, *x) for x in _by_document(repeated(e, first))]
-                yield pd.DataFrame(packed + settled, columns=["kind", "id", "key", "body"])
+                packed = [(1, p, _pack(x)) for p, x in _split(sent, (sent["h"] % np.uint64(slices)).astype(np.int64))]
+                settled = [(0, *x) for x in _by_part(repeated(e, first), slices)]
+                yield pd.DataFrame(packed + settled, columns=["kind", "part", "body"])
 
     def remote(g: pd.DataFrame) -> pd.DataFrame:
         e = _sorted(np.concatenate(list(map(_unpack, g["body"]))))
-        return pd.DataFrame(list(_by_document(repeated(e, _firsts(e)))), columns=["id", "key", "body"])
+        return pd.DataFrame(_by_part(repeated(e, _firsts(e)), slices), columns=["part", "body"])
 
-    packed = settle(rows.mapInPandas(local, "kind int, id long, key long, body binary"), label)
-    sent = packed.where("kind = 1").select(F.col("id").alias("slice"), "body")
-    far = sent.groupBy("slice").applyInPandas(remote, "id long, key long, body binary")
-    near = packed.where("kind = 0").select("id", "key", "body")
-    return near.unionByName(far).groupBy("id").agg(F.collect_list("key").alias("keys"), F.collect_list("body").alias("spans"))
+    def gathered(g: pd.DataFrame) -> pd.DataFrame:
+        """Spans by id of all that slices and batches found for one part of the documents."""
+        found = np.concatenate(list(map(_unpack, g["body"])))
+        keys, spans = defaultdict(list), defaultdict(list)
+        for i, k, s in _by_document(found):
+            keys[i].append(k)
+            spans[i].append(s)
+        return pd.DataFrame({"id": list(keys), "keys": list(keys.values()), "spans": list(spans.values())})
+
+    packed = settle(rows.mapInPandas(local, "kind int, part long, body binary"), label)
+    far = packed.where("kind = 1").select("part", "body").groupBy("part").applyInPandas(remote, "part long, body binary")
+    near = packed.where("kind = 0").select("part", "body")
+    return near.unionByName(far).groupBy("part").applyInPandas(gathered, "id long, keys array<long>, spans array<binary>")
+
+
+def _by_part(found: np.ndarray, parts: int) -> list[tuple[int, bytes]]:
+    """Entries packed by the part their document's id falls into."""
+    part = (mix(found["id"].view(np.uint64)) % np.uint64(parts)).astype(np.int64)
+    return [(p, _pack(x)) for p, x in _split(found, part)]
+
+
+def _split(e: np.ndarray, part: np.ndarray):
+    """(part, its entries in the order of their documents)."""
+    turn = np.lexsort((e["at"], e["key"], e["id"], part))
+    e, part = e[turn], part[turn]
+    edges = [*np.flatnonzero(np.r_[True, part[1:] != part[:-1]]).tolist(), len(e)] if len(e) else []
+    for lo, hi in zip(edges, edges[1:], strict=False):
+        yield int(part[lo]), e[lo:hi]
 
 
 def _attach(rows: DataFrame, side: DataFrame, label: str) -> DataFrame:
-    """The rows that ``side`` has, by id; ``side`` goes to every task if it is small, else both are shuffled."""
-    side = settle(side, label)
-    size = side.agg(F.sum(F.aggregate("spans", F.lit(40).cast("long"), lambda a, x: a + 8 + F.octet_length(x)))).first()[0] or 0
-    return rows.join(F.broadcast(side) if size <= BROADCAST_BYTES else side, "id")
+    """The rows that ``side`` has, by id; both are dealt by id, whatever their sizes."""
+    return rows.join(settle(side, label).hint("merge"), "id")
 
 
 def _own(row, key: int) -> np.ndarray:
