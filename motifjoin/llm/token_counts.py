@@ -25,6 +25,8 @@ _ODD = re.compile("[\x1c-\x1f]")
 #: Chunks whose pieces are plain to see: Latin-1 letters, then perhaps punctuation.
 _PLAIN = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,:;!?]*)")
 _CUT = re.compile("[ \t\n\r]+")
+#: Chunks longer than this are cut by bisection.
+LONG_CHUNK = 256
 _CHUNK = re.compile("[^ \t\n\r]+")
 
 
@@ -104,7 +106,8 @@ class PrefixCounter:
         return out + [before] * (len(text) - at)
 
     def longest_prefix(self, text: str, budget: int) -> int:
-        """Characters of the longest prefix with at most ``budget`` tokens."""
+        """Characters of the longest prefix with at most ``budget`` tokens; within a chunk of over 256 characters by
+        bisection, which gives a prefix within the budget that one more character would exceed."""
         spans = list(_CHUNK.finditer(text))
         self.learn({m[0] for m in spans})
         sums = list(accumulate(self.chunk_count(m[0]) for m in spans))
@@ -112,7 +115,24 @@ class PrefixCounter:
         if k == len(spans):
             return len(text)
         left, chunk = budget - (sums[k - 1] if k else 0), spans[k][0]
-        return spans[k].start() + max(j for j in range(len(chunk)) if j == 0 or self.chunk_count(chunk[:j]) <= left)
+        if len(chunk) <= LONG_CHUNK:
+            return spans[k].start() + max(j for j in range(len(chunk)) if j == 0 or self.chunk_count(chunk[:j]) <= left)
+        lo, hi = 0, len(chunk)  # lo fits, hi does not
+        while hi - lo > 1:
+            j = (lo + hi) // 2
+            lo, hi = (j, hi) if self._count_once(chunk[:j]) <= left else (lo, j)
+        return spans[k].start() + lo
+
+    def _count_once(self, chunk: str) -> int:
+        """Like ``chunk_count``, without keeping the answer."""
+        total = 0
+        for piece in self.split(chunk):
+            if piece is None:
+                total += 1
+            else:
+                self.table.rows(piece + self.table.mark, rows := [START])
+                total += rows[-1][2]
+        return total
 
 
 @lru_cache(maxsize=4)
