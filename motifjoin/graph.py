@@ -9,6 +9,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from motifjoin.sources.files import settle
+
 #: Bits of a packed id below the degree; ids must stay below 2^36 and degrees below 2^27.
 ID_BITS = 36
 
@@ -85,7 +87,8 @@ def dense_rank_by(df: DataFrame, keys: list[Column], partitions: int | None = No
     n = partitions or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = df.repartitionByRange(n, *keys).withColumn("part", F.spark_partition_id())
     place = F.row_number().over(Window.partitionBy("part").orderBy(*keys))
-    placed = dealt.withColumn("place", place)
+    # Ranges come from a sample that another run of the plan may draw differently, so the places are written down.
+    placed = settle(dealt.withColumn("place", place), "places")
     sizes = {r["part"]: r["n"] for r in placed.groupBy("part").agg(F.count(F.lit(1)).alias("n")).collect()}
     base, offsets = 0, []
     for p in sorted(sizes):
