@@ -89,18 +89,24 @@ def _firsts(e: np.ndarray) -> np.ndarray:
     return np.r_[True, e["h"][1:] != e["h"][:-1]] if len(e) else np.zeros(0, dtype=bool)
 
 
-def _pack(e: np.ndarray) -> bytes:
+def _pack(e: np.ndarray, hashes: bool = True) -> bytes:
     """Entries in the order of their documents, by column: ids, keys and places nearly vanish, hashes stay as they are."""
     meta = zlib.compress(e["id"].tobytes() + e["key"].tobytes() + e["at"].tobytes(), 1)
-    return struct.pack("<II", len(e), len(meta)) + meta + e["h"].tobytes()
-
-
-def _unpack(x: bytes) -> np.ndarray:
-    n, size = struct.unpack_from("<II", x)
-    meta = zlib.decompress(x[8 : 8 + size])
-    e = np.empty(n, dtype=_ENTRY)
-    e["id"], e["key"] = np.frombuffer(meta, "<i8", n), np.frombuffer(meta, "<i8", n, 8 * n)
-    e["at"], e["h"] = np.frombuffer(meta, "<i4", n, 16 * n), np.frombuffer(x, "<u8", n, 8 + size)
+    return struct.pack("<II", len(e), len(meta)) + meta + (e["h"].tobytes() if hashes else b"")
+
+
+def _unpack(bodies: list[bytes], hashes: bool = True) -> np.ndarray:
+    """The entries of all ``bodies``, in one array; packed without hashes, they get 0 for them."""
+    sizes = [struct.unpack_from("<II", x) for x in bodies]
+    e = np.zeros(sum(n for n, _ in sizes), dtype=_ENTRY)
+    lo = 0
+    for x, (n, size) in zip(bodies, sizes, strict=True):
+        meta, own = zlib.decompress(x[8 : 8 + size]), e[lo : lo + n]
+        own["id"], own["key"] = np.frombuffer(meta, "<i8", n), np.frombuffer(meta, "<i8", n, 8 * n)
+        own["at"] = np.frombuffer(meta, "<i4", n, 16 * n)
+        if hashes:
+            own["h"] = np.frombuffer(x, "<u8", n, 8 + size)
+        lo += n
     return e
 
 
@@ -149,12 +155,12 @@ def _exchange(rows: DataFrame, places_of, slices: int, keep_first: bool, label:
                 yield pd.DataFrame(packed + settled, columns=["kind", "part", "body"])
 
     def remote(g: pd.DataFrame) -> pd.DataFrame:
-        e = _sorted(np.concatenate(list(map(_unpack, g["body"]))))
+        e = _sorted(_unpack(g["body"]))
         return pd.DataFrame(_by_part(repeated(e, _firsts(e)), slices), columns=["part", "body"])
 
     def gathered(g: pd.DataFrame) -> pd.DataFrame:
         """Spans by id of all that slices and batches found for one part of the documents."""
-        found = np.concatenate(list(map(_unpack, g["body"])))
+        found = _unpack(g["body"], hashes=False)
         keys, spans = defaultdict(list), defaultdict(list)
         for i, k, s in _by_document(found):
             keys[i].append(k)
@@ -168,9 +174,9 @@ def _exchange(rows: DataFrame, places_of, slices: int, keep_first: bool, label:
 
 
 def _by_part(found: np.ndarray, parts: int) -> list[tuple[int, bytes]]:
-    """Entries packed by the part their document's id falls into."""
+    """Entries, without their hashes, packed by the part their document's id falls into."""
     part = (mix(found["id"].view(np.uint64)) % np.uint64(parts)).astype(np.int64)
-    return [(p, _pack(x)) for p, x in _split(found, part)]
+    return [(p, _pack(x, hashes=False)) for p, x in _split(found, part)]
 
 
 def _split(e: np.ndarray, part: np.ndarray):
