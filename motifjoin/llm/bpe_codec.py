@@ -9,14 +9,13 @@ gives an empty result; other columns of the input are not looked at.
 from __future__ import annotations
 
 import re
-from functools import lru_cache
 from hashlib import sha256
 
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import resident, text_or_empty
 from .merges import BYTE_NAMES, MEMO_LIMIT, START, reader, shared
 
 #: Where cutting before every blank would change the split: a blank amid white space, or at the end after white space.
@@ -127,9 +126,8 @@ class TrieCodec:
         return out
 
 
-@lru_cache(maxsize=4)
 def codec(path: str) -> TrieCodec:
-    return TrieCodec(path)
+    return resident(("codec", path), lambda: TrieCodec(path))
 
 
 def _slices(texts, most: int = 64):
@@ -158,7 +156,7 @@ def encode_digests(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text
     def run(batches):
         c = codec(tokenizer)
         for b in batches:
-            rows = [r for part in _slices(b["text"].tolist(), 2048) for r in c.digests(part)]
+            rows = [r for part in _slices(b["text"].tolist(), 512) for r in c.digests(part)]
             yield pd.DataFrame({id_col: b[id_col].array, "n_tokens": [r[0] for r in rows], "ids_sha256": [r[1] for r in rows], "decoded_sha256": [r[2] for r in rows]})
 
     narrow = docs.select(F.col(id_col).cast("long").alias(id_col), text_or_empty(text_col).alias("text"))

@@ -44,6 +44,21 @@ def drop_table(spark: SparkSession, path: str) -> None:
     target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
+_resident: tuple[object, object] = (None, None)
+
+
+def resident(key, build):
+    """What ``build`` made for ``key``, kept by the Python worker between tasks.
+
+    Workers outlive stages, so only the state of the operator at work is kept: another key frees it first.
+    """
+    global _resident
+    if _resident[0] != key:
+        _resident = (None, None)
+        _resident = (key, build())
+    return _resident[1]
+
+
 def text_or_empty(name: str = "text"):
     return F.coalesce(F.col(name).cast("string"), F.lit(""))
 

@@ -5,18 +5,20 @@ from __future__ import annotations
 import numpy as np
 import xxhash
 
+from .common import resident
+
 MEMO_LIMIT = 300_000
-_memo: dict[bytes, int] = {}
 
 
 def word_hashes(words: list[bytes]) -> np.ndarray:
     """A 64-bit hash of each word, alike in every process."""
-    if len(_memo) >= MEMO_LIMIT:
-        _memo.clear()
+    memo: dict[bytes, int] = resident("word hashes", dict)
+    if len(memo) >= MEMO_LIMIT:
+        memo.clear()
     digest = xxhash.xxh64_intdigest
-    for w in {w for w in words if w not in _memo}:
-        _memo[w] = digest(w)
-    return np.fromiter(map(_memo.__getitem__, words), dtype=np.uint64, count=len(words))
+    for w in {w for w in words if w not in memo}:
+        memo[w] = digest(w)
+    return np.fromiter(map(memo.__getitem__, words), dtype=np.uint64, count=len(words))
 
 
 def mix(x: np.ndarray) -> np.ndarray:

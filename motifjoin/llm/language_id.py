@@ -11,13 +11,14 @@ empty results.  Other columns of the input are not looked at.
 
 from __future__ import annotations
 
-from functools import lru_cache
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import resident
+
 UNKNOWN = "und"
 DIMENSIONS = 512
 SEED = 11
@@ -83,9 +84,8 @@ class TrigramSpace:
         return out, size
 
 
-@lru_cache(maxsize=2)
 def space(dimensions: int = DIMENSIONS, seed: int = SEED) -> TrigramSpace:
-    return TrigramSpace(dimensions, seed)
+    return resident(("trigrams", dimensions, seed), lambda: TrigramSpace(dimensions, seed))
 
 
 def train(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", dimensions: int = DIMENSIONS, seed: int = SEED) -> dict[str, list[int]]:

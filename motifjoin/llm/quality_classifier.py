@@ -18,13 +18,12 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import settle, text_or_empty
+from .common import resident, settle, text_or_empty
 
 #: Labelled rows the model is fitted on at most; hashed word features; share of the odds a verdict needs.
 MOST_LABELLED, BUCKETS, THRESHOLD = 8_000, 4_096, 0.5
 EPOCHS, RATE, DECAY = 60, 0.05, 1e-4
 MEMO_LIMIT = 400_000
-_memo: dict[str, int] = {}
 
 N_SHAPE = 10
 
@@ -51,12 +50,13 @@ def shape(text: str, words: list[str]) -> list[float]:
 def features(text: str) -> tuple[np.ndarray, list[float]]:
     """Distinct word buckets and shape features."""
     words = text.split()
-    if len(_memo) >= MEMO_LIMIT:
-        _memo.clear()
+    memo: dict[str, int] = resident("buckets", dict)
+    if len(memo) >= MEMO_LIMIT:
+        memo.clear()
     distinct = set(words)
-    for w in [w for w in distinct if w not in _memo]:
-        _memo[w] = xxhash.xxh32_intdigest(w.encode("utf-8", "replace")) % BUCKETS
-    return np.unique(np.fromiter(map(_memo.__getitem__, distinct), dtype=np.int32, count=len(distinct))), shape(text, words)
+    for w in [w for w in distinct if w not in memo]:
+        memo[w] = xxhash.xxh32_intdigest(w.encode("utf-8", "replace")) % BUCKETS
+    return np.unique(np.fromiter(map(memo.__getitem__, distinct), dtype=np.int32, count=len(distinct))), shape(text, words)
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", most: int = MOST_LABELLED) -> np.ndarray | None:

@@ -10,14 +10,13 @@ from __future__ import annotations
 
 import re
 from bisect import bisect_right
-from functools import lru_cache
 from itertools import accumulate
 
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import resident, text_or_empty
 from .merges import MEMO_LIMIT, START, reader, shared
 
 #: Characters that str.split() takes for white space and the library does not.
@@ -135,9 +134,8 @@ class PrefixCounter:
         return total
 
 
-@lru_cache(maxsize=4)
 def counter(path: str) -> PrefixCounter:
-    return PrefixCounter(path)
+    return resident(("counter", path), lambda: PrefixCounter(path))
 
 
 def count_tokens(docs: DataFrame, tokenizer: str, limit: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
