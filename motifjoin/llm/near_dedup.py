@@ -1,13 +1,14 @@
 """Near-duplicate documents by MinHash with tensored banding, links confirmed on full shingle sets.
 
 Two small collections of band hashes are computed for each set; the keys of the tables are all pairs of one band from each,
-so 64 tables cost 32 minhashes.  Texts with equal sets are folded first.  Within a table key the member that shares most
+so 64 tables cost 32 minhashes.  How many bands there are, and how far sketches of linked sets may be apart, follows from the
+threshold (``tuning``): 8 bands and 26 parities at 0.85, 10 bands and 31 parities at 0.8.  Texts with equal sets are folded first.  Within a table key the member that shares most
 keys with others becomes the head, and all others are compared with it.  Of members of one key that then lie in different
 components, those are set aside whose shingles occur too rarely elsewhere for any link; the few left are compared.  Comparisons start with a 128-bit sketch of minhash parities and
 the set sizes; what passes is confirmed on the full sets of 64-bit shingle hashes.
 
-Two sets at the threshold (0.85) miss all 64 keys with a chance below 8 in 100,000, and the sketch loses them with a
-chance of some 4 in 100 million; for closer pairs both vanish.
+Two sets at the threshold miss all keys with a chance below 8 in 100,000, and the sketch loses them with a chance below 1
+in a million; for closer pairs both vanish.
 
 Null texts and texts without words have no shingles and are linked with nothing.  Repeated rows have equal sets, hence one
 component.  Null ids are one id that sorts first and come out as null.  Empty tables give empty results.
@@ -15,6 +16,8 @@ component.  Null ids are one id that sorts first and come out as null.  Empty ta
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pandas as pd
 import xxhash
@@ -26,10 +29,10 @@ from .graph_links import components
 from .hashing import mix, windows, word_hashes
 
 SHINGLE, PER_CENT = 5, 85
-#: Bands in each of the two collections, minhashes in a band, minhashes whose parity the sketch keeps.
-BANDS, BAND_ROWS, SKETCH = 8, 2, 128
-#: Parities by which the sketches of linked sets may differ.
-MOST_APART = 26
+#: Minhashes in a band, minhashes whose parity the sketch keeps.
+BAND_ROWS, SKETCH = 2, 128
+#: Chances that a pair at the threshold shares no key, and that its sketches are too far apart.
+MISSED, LOST = 8e-5, 1e-6
 #: Rows up to which a list of ids goes to every task rather than being shuffled with the texts.
 BROADCAST_ROWS = 1_000_000
 NO_ID = -(1 << 63)
@@ -48,6 +51,20 @@ def shingles(text: str | None) -> np.ndarray:
     return np.unique(windows(word_hashes(words), min(SHINGLE, len(words))))
 
 
+def tuning(per_cent: int) -> tuple[int, int]:
+    """Bands in each of the two collections, and parities by which the sketches of linked sets may differ."""
+    alike = per_cent / 100
+    n_bands = 1
+    while 1 - (1 - (1 - alike**BAND_ROWS) ** n_bands) ** 2 > MISSED and 2 * (n_bands + 1) * BAND_ROWS <= SKETCH:
+        n_bands += 1
+    # Unequal minhashes differ in parity half the time.
+    apart, p = SKETCH, (1 - alike) / 2
+    beyond = 0.0
+    while apart and (beyond := beyond + math.comb(SKETCH, apart) * p**apart * (1 - p) ** (SKETCH - apart)) <= LOST:
+        apart -= 1
+    return n_bands, apart
+
+
 def minhashes(s: np.ndarray) -> np.ndarray:
     low = np.full(SKETCH, np.iinfo(np.uint64).max, dtype=np.uint64)
     for at in range(0, len(s), 4096):
@@ -55,16 +72,16 @@ def minhashes(s: np.ndarray) -> np.ndarray:
     return mix(low)
 
 
-def bands(m: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def bands(m: np.ndarray, n_bands: int) -> tuple[np.ndarray, np.ndarray]:
     """The two collections of band hashes."""
-    rows = m[: 2 * BANDS * BAND_ROWS].reshape(2 * BANDS, BAND_ROWS)
-    out = np.arange(2 * BANDS, dtype=np.uint64)
+    rows = m[: 2 * n_bands * BAND_ROWS].reshape(2 * n_bands, BAND_ROWS)
+    out = np.arange(2 * n_bands, dtype=np.uint64)
     for k in range(BAND_ROWS):
         out = mix(out + rows[:, k])
-    return out[:BANDS].view(np.int64), out[BANDS:].view(np.int64)
+    return out[:n_bands].view(np.int64), out[n_bands:].view(np.int64)
 
 
-def sketch(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+def sketch(docs: DataFrame, id_col: str, text_col: str, n_bands: int) -> DataFrame:
     def run(batches):
         for b in batches:
             rows = []
@@ -72,7 +89,7 @@ def sketch(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
                 s = shingles(t)
                 if len(s):
                     m = minhashes(s)
-                    left, right = bands(m)
+                    left, right = bands(m, n_bands)
                     p = np.packbits((m & np.uint64(1)).astype(np.uint8)).view(np.int64)
                     rows.append((len(s), xxhash.xxh3_128_digest(s.tobytes()), left, right, int(p[0]), int(p[1])))
                 else:
@@ -85,17 +102,17 @@ def sketch(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return narrow.mapInPandas(run, "id long, n_shingles long, digest binary, left array<long>, right array<long>, p0 long, p1 long")
 
 
-def table_keys(sets: DataFrame) -> DataFrame:
+def table_keys(sets: DataFrame, n_bands: int) -> DataFrame:
     """A row for each set and table: the tensor product of its two collections of bands."""
-    each = F.flatten(F.transform("left", lambda a, i: F.transform("right", lambda b, j: F.xxhash64(a, b, i * BANDS + j))))
+    each = F.flatten(F.transform("left", lambda a, i: F.transform("right", lambda b, j: F.xxhash64(a, b, i * n_bands + j))))
     return sets.select("id", "n_shingles", "p0", "p1", F.explode(each).alias("key"))
 
 
-def _close(a: str, b: str):
+def _close(a: str, b: str, per_cent: int):
     """Conditions that hold for all linked pairs but with negligible chance: sketches and sizes are close."""
     apart = F.bit_count(F.col(f"{a}.p0").bitwiseXOR(F.col(f"{b}.p0"))) + F.bit_count(F.col(f"{a}.p1").bitwiseXOR(F.col(f"{b}.p1")))
-    sizes = 100 * F.least(f"{a}.n_shingles", f"{b}.n_shingles") >= PER_CENT * F.greatest(f"{a}.n_shingles", f"{b}.n_shingles")
-    return sizes & (apart <= MOST_APART)
+    sizes = 100 * F.least(f"{a}.n_shingles", f"{b}.n_shingles") >= per_cent * F.greatest(f"{a}.n_shingles", f"{b}.n_shingles")
+    return sizes & (apart <= tuning(per_cent)[1])
 
 
 def full_sets(ids: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -111,11 +128,11 @@ def full_sets(ids: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> Da
     return settle(texts.join(ids, "id", "left_semi").mapInPandas(run, "id long, s array<long>").dropDuplicates(["id"]), "shingle-sets")
 
 
-def confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+def confirm(pairs: DataFrame, sets: DataFrame, per_cent: int) -> DataFrame:
     """The pairs (a, b) whose full sets are similar enough."""
     both = pairs.join(sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b")
     common = F.size(F.array_intersect("sa", "sb"))
-    return both.where(100 * common >= PER_CENT * (F.size("sa") + F.size("sb") - common)).select("a", "b")
+    return both.where(100 * common >= per_cent * (F.size("sa") + F.size("sb") - common)).select("a", "b")
 
 
 def _ends(pairs: DataFrame) -> DataFrame:
@@ -128,47 +145,48 @@ def mixed_keys(rows: DataFrame) -> DataFrame:
     return rows.join(keys, "key", "left_semi")
 
 
-def can_link(rows: DataFrame, sets: DataFrame) -> DataFrame:
+def can_link(rows: DataFrame, sets: DataFrame, per_cent: int) -> DataFrame:
     """Ids that may be linked within ``rows``; for all others it is proven that they are not.
 
-    Of two linked sets of n and m shingles, 85 (n + m) / 185 at least are common.  So a set whose shingles occur nowhere
+    Of two linked sets of n and m shingles, p (n + m) / (100 + p) at least are common, for a threshold of p per cent.  So a set whose shingles occur nowhere
     else among the rows by more than that leaves room for, given the smallest partner its keys offer, has no link.  One grouped
     count of the shingles tells: a shingle that occurs once belongs to the least, and only, id that has it.
     """
     smallest = rows.groupBy("key").agg(F.min("n_shingles").alias("least"))
-    partner = F.greatest(F.col("least"), F.ceil(F.col("n_shingles") * PER_CENT / 100))
+    partner = F.greatest(F.col("least"), F.ceil(F.col("n_shingles") * per_cent / 100))
     need = rows.join(smallest, "key").groupBy("id").agg(F.first("n_shingles").alias("n"), F.min(partner).alias("m"))
     alone = sets.select("id", F.explode("s").alias("h")).groupBy("h").agg(F.count(F.lit(1)).alias("c"), F.min("id").alias("id")).where("c = 1")
     own = alone.groupBy("id").agg(F.count(F.lit(1)).alias("u"))
     common = F.col("n") - F.coalesce("u", F.lit(0))
-    return need.join(own, "id", "left").where((100 + PER_CENT) * common >= PER_CENT * (F.col("n") + F.col("m"))).select("id")
+    return need.join(own, "id", "left").where((100 + per_cent) * common >= per_cent * (F.col("n") + F.col("m"))).select("id")
 
 
-def open_pairs(rest: DataFrame, reps: DataFrame) -> DataFrame:
+def open_pairs(rest: DataFrame, reps: DataFrame, per_cent: int) -> DataFrame:
     """Pairs (a, b) of different components that share a key, each once: where their first equal left band is, if a right
     band is equal as well."""
     ends = rest.select("id", "root").distinct().join(reps.dropDuplicates(["id"]), "id").select("id", "root", "n_shingles", "p0", "p1", "left", "right", F.posexplode("left").alias("i", "band"))
     x, y = ends.alias("x"), ends.alias("y")
     first = ~F.arrays_overlap(F.slice("x.left", F.lit(1), F.col("x.i")), F.slice("y.left", F.lit(1), F.col("y.i")))
-    on = (F.col("x.band") == F.col("y.band")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.root") != F.col("y.root")) & _close("x", "y") & F.arrays_overlap("x.right", "y.right") & first
+    on = (F.col("x.band") == F.col("y.band")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.root") != F.col("y.root")) & _close("x", "y", per_cent) & F.arrays_overlap("x.right", "y.right") & first
     return x.join(y, on).select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, n_shingles, component_id and kept of every row."""
-    sets = settle(sketch(docs, id_col, text_col), "minhash")
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", per_cent: int = PER_CENT) -> DataFrame:
+    """id, n_shingles, component_id and kept of every row; sets are linked from a similarity of ``per_cent`` per cent on."""
+    n_bands = tuning(per_cent)[0]
+    sets = settle(sketch(docs, id_col, text_col, n_bands), "minhash")
     folded = settle(sets.where("n_shingles > 0").groupBy("digest").agg(F.min("id").alias("rep")), "equal-sets")
     reps = sets.join(folded.withColumnRenamed("rep", "id"), ["digest", "id"], "left_semi").dropDuplicates(["id"])
-    keys = table_keys(reps)
+    keys = table_keys(reps, n_bands)
     shared = settle(keys.join(keys.groupBy("key").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "key"), "shared-keys")
     # The head of a key is the member with most company over all its keys: the centre of a cluster rather than its rim.
     company = shared.groupBy("id").agg(F.sum("members").alias("company"))
     ranked = shared.join(company, "id")
     heads = ranked.groupBy("key").agg(F.max(F.struct("company", (-F.col("id")).alias("minus"), "n_shingles", "p0", "p1", "id")).alias("h")).select("key", "h.*").drop("company", "minus")
     x, y = shared.alias("x"), heads.alias("y")
-    stars = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.id") != F.col("y.id")) & _close("x", "y")).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
+    stars = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.id") != F.col("y.id")) & _close("x", "y", per_cent)).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
     stars = settle(stars, "star-pairs")
-    links = settle(confirm(stars, full_sets(_ends(stars), docs, id_col, text_col)), "links-1")
+    links = settle(confirm(stars, full_sets(_ends(stars), docs, id_col, text_col), per_cent), "links-1")
     roots = settle(components(links, "a", "b"), "components-1")
     # Members of a key in different components: their pairs are what the stars have not settled.
     labelled = shared.join(roots.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
@@ -178,12 +196,12 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     open_ids, before = sets_left.select("id"), -1
     while (now := open_ids.count()) not in (0, before):
         before = now
-        open_ids = settle(can_link(rest, sets_left.join(open_ids, "id", "left_semi")), "can-link")
+        open_ids = settle(can_link(rest, sets_left.join(open_ids, "id", "left_semi"), per_cent), "can-link")
         rest = settle(mixed_keys(rest.join(open_ids, "id", "left_semi")), "open-keys")
         open_ids = settle(rest.select("id").distinct(), "open-ids")
-    others = settle(open_pairs(rest, reps).join(stars, ["a", "b"], "left_anti"), "other-pairs")
+    others = settle(open_pairs(rest, reps, per_cent).join(stars, ["a", "b"], "left_anti"), "other-pairs")
     if not others.isEmpty():
-        more = confirm(others, sets_left)
+        more = confirm(others, sets_left, per_cent)
         roots = settle(components(links.unionByName(more), "a", "b"), "components-2")
     final = folded.join(roots, folded["rep"] == roots["node"], "left").select("digest", F.coalesce("root", "rep").alias("root"))
     joined = sets.select("id", "n_shingles", "digest").join(final, "digest", "left").withColumn("root", F.coalesce("root", "id"))

@@ -214,6 +214,19 @@ def test_near_duplicates(docs, rows, empty):
     assert near_dedup.near_duplicates(empty).count() == 0
 
 
+def test_pipeline_drops_pairs_between_the_two_thresholds(spark):
+    import corpus_pipeline
+
+    rows = []
+    for pair in range(20):
+        w = [f"w{pair}x{k}" for k in range(204)]
+        other = [x + "y" if k in (30, 70, 110, 150) else x for k, x in enumerate(w)]  # 180 of 220 shingles in common
+        rows += [(2 * pair, " ".join(w)), (2 * pair + 1, " ".join(other))]
+    docs = spark.createDataFrame([(i, t, "en", "a", len(t)) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    assert near_dedup.near_duplicates(docs).where("kept").count() == 40
+    assert sorted(r["doc_id"] for r in corpus_pipeline.near(spark, docs, "").collect()) == list(range(0, 40, 2))
+
+
 def test_components_of_a_chain(spark):
     links = spark.range(1, 40).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b"))
     got = {r["node"]: r["root"] for r in components(links, "a", "b").collect()}
