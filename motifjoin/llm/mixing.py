@@ -3,7 +3,8 @@
 A source's documents are counted by exact length.  Its budget is met by whole passes over the source and, for the rest, by
 a choice of how many documents of each length to take once more: a share of every length first, then the largest
 lengths that fit, and for what remains a bounded knapsack over the lengths left, solved by dynamic programming on sets of
-reachable sums.  Documents of a length are taken in the order of a seeded hash, so that reruns agree.
+reachable sums.  Where that ends below the budget, the knapsack is solved over the whole source if its table is of bearable
+size; if not, the sum may stay below the nearest one.  Documents of a length are taken in the order of a seeded hash, so that reruns agree.
 
 Null texts have size 0 and are never repeated beyond the passes; a null source is a source of its own and comes last.
 Repeated rows are rows like any other (rows alike in id and text rank together: they are told apart by a running number).
@@ -29,6 +30,8 @@ SEED = 7
 BUCKETS = 64
 #: The knapsack takes sums up to this; larger remainders are filled by length first.
 KNAPSACK_SUM = 1 << 16
+#: Bits of all sets of sums a knapsack over a whole source may take (64 MB), and lots up to which sets are kept sparse.
+TABLE_BITS, SPARSE_LOTS = 1 << 29, 14
 
 
 def targets(sizes: list[int], weights: list[float], share: float = SHARE, most: int = MOST) -> list[float]:
@@ -48,15 +51,23 @@ def targets(sizes: list[int], weights: list[float], share: float = SHARE, most:
     return out
 
 
-def reach(lengths: list[int], counts: list[int], goal: int) -> list[int]:
-    """How many of each length to take so that the sum comes nearest to ``goal`` without passing it (bounded knapsack)."""
-    items: list[tuple[int, int]] = []  # (place, number of documents taken together)
+def lots(lengths: list[int], counts: list[int], goal: int) -> list[tuple[int, int]]:
+    """(place, number of documents taken together), from which all counts up to those given, and to the goal, can be made."""
+    items: list[tuple[int, int]] = []
     for k, n in enumerate(counts):
         n, part = min(n, goal // lengths[k] if lengths[k] else 0), 1
         while n > 0:
             items.append((k, min(part, n)))
             n -= part
             part *= 2
+    return items
+
+
+def reach(lengths: list[int], counts: list[int], goal: int) -> list[int]:
+    """How many of each length to take so that the sum comes nearest to ``goal`` without passing it (bounded knapsack)."""
+    items = lots(lengths, counts, goal)
+    if len(items) <= SPARSE_LOTS:
+        return _reach_sparse(lengths, items, goal)
     mask, sums = (1 << (goal + 1)) - 1, [1]
     for k, m in items:
         sums.append((sums[-1] | (sums[-1] << (lengths[k] * m))) & mask)
@@ -68,6 +79,18 @@ def reach(lengths: list[int], counts: list[int], goal: int) -> list[int]:
     return take
 
 
+def _reach_sparse(lengths: list[int], items: list[tuple[int, int]], goal: int) -> list[int]:
+    sums, take = [{0}], [0] * len(lengths)
+    for k, m in items:
+        sums.append(sums[-1] | {s + lengths[k] * m for s in sums[-1] if s + lengths[k] * m <= goal})
+    at = max(sums[-1])
+    for (k, m), before in zip(reversed(items), reversed(sums[:-1]), strict=True):
+        if at not in before:
+            take[k] += m
+            at -= lengths[k] * m
+    return take
+
+
 def choose(lengths: list[int], counts: list[int], goal: int) -> list[int]:
     """Documents of each length to take for a sum as near below ``goal`` as the lengths allow."""
     total = sum(n * m for n, m in zip(lengths, counts, strict=True))
@@ -88,9 +111,20 @@ def choose(lengths: list[int], counts: list[int], goal: int) -> list[int]:
         hi -= 1
     # Lengths nearest to the remainder matter least; a few hundred short ones give every sum there is to get.
     spare = [(n, k) for n, k in order if n <= left and take[k] < counts[k]]
-    extra = reach([n for n, _ in spare], [counts[k] - take[k] for _, k in spare], min(left, 4 * KNAPSACK_SUM))
-    for (_, k), m in zip(spare, extra, strict=True):
+    if left > KNAPSACK_SUM:
+        # The loop has left lengths above left - KNAPSACK_SUM / 2 only, hence above half of what is left: one document fits.
+        extra = [0] * len(spare)
+        if spare:
+            extra[-1] = 1
+    else:
+        extra = reach([n for n, _ in spare], [counts[k] - take[k] for _, k in spare], left)
+    for (n, k), m in zip(spare, extra, strict=True):
         take[k] += m
+        left -= m * n
+    if left:
+        items = len(lots(lengths, counts, goal))
+        if items <= SPARSE_LOTS or items * goal <= TABLE_BITS:
+            return reach(lengths, counts, goal)
     return take
 
 

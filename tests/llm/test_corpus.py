@@ -299,6 +299,25 @@ def test_knapsack_is_exact():
         assert sum(t * n for t, n in zip(take, lengths, strict=True)) == max(s for s in sums if s <= goal)
 
 
+def test_documents_beyond_the_table_are_used():
+    total = lambda lengths, take: sum(n * t for n, t in zip(lengths, take, strict=True))
+    assert mixing.choose([1_000_000, 1_000_001], [1, 1], 1_000_000) == [1, 0]
+    assert mixing.choose([300_000, 500_000, 700_000], [1, 2, 1], 1_000_000) in ([1, 0, 1], [0, 2, 0])
+    rng = random.Random(6)
+    for n in (4, 10, 25):
+        lengths = rng.sample(range(262_145, 900_000), n)
+        counts, goal = [1] * n, 2_500_000
+        sums = {0}
+        for x in lengths:
+            sums |= {s + x for s in sums if s + x <= goal}
+        take = mixing.choose(lengths, counts, goal)
+        assert all(0 <= t <= 1 for t in take)
+        assert total(lengths, take) == (max(sums) if goal < sum(lengths) else sum(lengths))
+    # A table over the whole source would be too large; one more document of those that fit is taken.
+    lengths = [10_000_000 + k for k in range(100)]
+    assert total(lengths, mixing.choose(lengths, [1] * 100, 50_000_000)) > 40_000_000
+
+
 def test_mix(docs, rows, empty):
     got = mixing.mix(docs).collect()
     assert len(got) == len(rows)
