@@ -12,6 +12,8 @@ everywhere.  Repeated rows count repeatedly and get equal results; empty tables
 
 from __future__ import annotations
 
+from collections import Counter
+
 import numpy as np
 import pandas as pd
 import xxhash
@@ -42,7 +44,7 @@ def shape(text: str, words: list[str]) -> list[float]:
         min(1.0, 10 * sum(map(text.count, "0123456789")) / size),
         min(1.0, 10 * sum(map(text.count, ".!?")) / n),
         min(1.0, 5 * text.count("\n") / n),
-        max(map(words.count, words[:3]), default=0) / n if len(words) < 2000 else 0.0,
+        max(Counter(words).values(), default=0) / n,
         1.0,
     ]
 

@@ -172,6 +172,12 @@ def test_quality_classifier(spark, sf, docs, empty):
     assert quality_classifier.classify(empty, labels, F.col("source"), F.col("lang")).count() == 0
 
 
+def test_shape_does_not_change_with_length():
+    share = lambda t: quality_classifier.shape(t, t.split())[8]
+    assert share("a b c x x x x x") == 5 / 8
+    assert share(" ".join(["buy", "now"] * 999)) == share(" ".join(["buy", "now"] * 5000)) == 0.5
+
+
 def test_sparse_sites_shrink_to_the_mean(spark):
     rows = [("big", "big/a", 0.9)] * 200 + [("low", "low/a", 0.1)] * 200 + [("new", "new/a", 1.0)]
     s = {r["path"]: r for r in quality_classifier.posteriors(spark.createDataFrame([(i, *r) for i, r in enumerate(rows)], "id long, host string, path string, p_text double")).collect()}
