@@ -52,6 +52,8 @@ class MergeTable:
         self.finder.make_automaton()
         self.mark = MARK if self.suffix else ""
         self._border: dict[int, bool] = {}
+        #: Characters of the longest token that ends a piece; None until asked for.
+        self.longest: int | None = None
 
     def _spine(self, token: str, side: int) -> list[tuple[str, int]]:
         """What stands at one edge of the token over time, each with the rank of the merge that swallows it."""
@@ -117,6 +119,24 @@ class MergeTable:
         if have != len(piece) + 1:
             raise ValueError(f"no token ends at {have} of {piece!r}")
 
+    def closings(self, piece: str) -> list[int]:
+        """Tokens of piece[:0], piece[:1], ... piece, each taken as a whole piece, from one pass over the piece."""
+        self.rows(piece, rows := [START])
+        if not self.mark:
+            return [r[2] for r in rows]
+        if self.longest is None:
+            self.longest = max(len(t) for t in self.live if t.endswith(self.suffix)) - len(self.suffix)
+        counts = [0]
+        for end in range(1, len(piece) + 1):
+            for start in range(max(0, end - self.longest), end):
+                token = self.live.get(piece[start:end] + self.suffix)
+                if token is not None and (not start or self.border(rows[start][0], token)):
+                    counts.append(rows[start][2] + 1)
+                    break
+            else:
+                raise ValueError(f"no token closes {piece[:end]!r}")
+        return counts
+
     @staticmethod
     def unwind(last: list[tuple[int, int, int]]) -> list[int]:
         """Token ids of a piece from the rows of its prefixes."""

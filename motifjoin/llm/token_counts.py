@@ -1,7 +1,9 @@
 """Token counts at every prefix of a text, without re-encoding.
 
 ``PrefixCounter`` keeps, for a piece, one row of dynamic programming per prefix (see ``merges``), from which it reads the
-exact number of tokens of the piece cut there.  Texts add the counts of their chunks up, so truncation and budget
+exact number of tokens of the piece cut there.  A stretch without blanks is parted where pieces begin however it is cut;
+what lies between, if letters or symbols only, is one piece at every cut.  Stretches with marks that may combine with what
+stands before are counted cut by cut.  Texts add the counts of their chunks up, so truncation and budget
 questions are look-ups in sums.  Null texts count as empty; empty texts have no tokens; repeated rows give repeated
 results; an empty table gives an empty result; other columns of the input are not looked at.
 """
@@ -9,7 +11,9 @@ results; an empty table gives an empty result; other columns of the input are no
 from __future__ import annotations
 
 import re
+import unicodedata
 from bisect import bisect_right
+from functools import lru_cache
 from itertools import accumulate
 
 import pandas as pd
@@ -24,11 +28,20 @@ _ODD = re.compile("[\x1c-\x1f]")
 #: Chunks whose pieces are plain to see: Latin-1 letters, then perhaps punctuation.
 _PLAIN = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,:;!?]*)")
 _CUT = re.compile("[ \t\n\r]+")
-#: Chunks longer than this are cut by bisection.
-LONG_CHUNK = 256
+_SHORT_FORM = re.compile("'(?:s|t|re|ve|m|ll|d)", re.IGNORECASE)
 _CHUNK = re.compile("[^ \t\n\r]+")
 
 
+@lru_cache(maxsize=70_000)
+def kind(c: str) -> str:
+    """L letter, N number, S symbol; O for characters whose neighbours may change them, or that are none of these."""
+    k = unicodedata.category(c)[0]
+    jamo = 0x1100 <= ord(c) < 0x1200 or 0xA960 <= ord(c) < 0xA980
+    if ord(c) >= 0xD7A4 or jamo or c == "Σ" or len(c.lower()) != 1 or not unicodedata.is_normalized("NFC", c):
+        return "O"
+    return k if k in "LN" else "S" if k in "PS" else "O"
+
+
 class PrefixCounter:
     def __init__(self, path: str):
         self.reader = reader(path)
@@ -38,11 +51,7 @@ class PrefixCounter:
 
     def piece_prefix_counts(self, piece: str) -> list[int]:
         """Tokens of piece[:0], piece[:1], ... piece, each taken as a whole piece."""
-        counts = [0]
-        for end in range(1, len(piece) + 1):
-            self.table.rows(piece[:end] + self.table.mark, rows := [START])
-            counts.append(rows[-1][2])
-        return counts
+        return self.table.closings(piece)
 
     def learn_pieces(self, pieces) -> None:
         """Count new pieces in sorted order, so that a piece starts from the rows it shares with the one before."""
@@ -100,13 +109,12 @@ class PrefixCounter:
         for m in _CHUNK.finditer(text):
             out += [before] * (m.start() - at)
             chunk = m[0]
-            out += [before + self.chunk_count(chunk[: k + 1]) for k in range(len(chunk))]
+            out += [before + n for n in self.cut_counts(chunk)[1:]]
             before, at = out[-1], m.end()
         return out + [before] * (len(text) - at)
 
     def longest_prefix(self, text: str, budget: int) -> int:
-        """Characters of the longest prefix with at most ``budget`` tokens; within a chunk of over 256 characters by
-        bisection, which gives a prefix within the budget that one more character would exceed."""
+        """Characters of the longest prefix with at most ``budget`` tokens."""
         spans = list(_CHUNK.finditer(text))
         self.learn({m[0] for m in spans})
         sums = list(accumulate(self.chunk_count(m[0]) for m in spans))
@@ -114,16 +122,54 @@ class PrefixCounter:
         if k == len(spans):
             return len(text)
         left, chunk = budget - (sums[k - 1] if k else 0), spans[k][0]
-        if len(chunk) <= LONG_CHUNK:
-            return spans[k].start() + max(j for j in range(len(chunk)) if j == 0 or self.chunk_count(chunk[:j]) <= left)
-        lo, hi = 0, len(chunk)  # lo fits, hi does not
-        while hi - lo > 1:
-            j = (lo + hi) // 2
-            lo, hi = (j, hi) if self._count_once(chunk[:j]) <= left else (lo, j)
-        return spans[k].start() + lo
+        return spans[k].start() + max(j for j, n in enumerate(self.cut_counts(chunk)) if n <= left)
+
+    def anchors(self, chunk: str, kinds: str) -> list[int]:
+        """Places where a piece begins in every prefix that reaches beyond them, from 0 to the end of the chunk."""
+        inside, ends, at = set(), set(), 0
+        for part, special in self.reader.segments(chunk):
+            if special is not None:
+                inside.update(range(at + 1, at + len(part)))
+                ends.add(at + len(part))
+            at += len(part)
+        out = [0]
+        for a in range(1, len(chunk)):
+            x, y = kinds[a - 1], kinds[a]
+            if a in inside or a < out[-1]:
+                continue
+            if a in ends:
+                out.append(a)
+            elif "O" in (x, y) or x == y != "N":
+                continue
+            elif x + y == "SL" and chunk[a - 1] == "'" and (a - 1 in ends or a == 1 or kinds[a - 2] != "S"):
+                # A lone apostrophe may draw letters to itself; where it may not be alone nothing is known.
+                if out[-1] == a - 1:
+                    short = _SHORT_FORM.match(chunk, a - 1)
+                    end = short.end() if short else a
+                    if not kinds.startswith("O", end):
+                        out.append(end)
+            else:
+                out.append(a)
+        return out if out[-1] == len(chunk) else [*out, len(chunk)]
+
+    def cut_counts(self, chunk: str) -> list[int]:
+        """Tokens of chunk[:0], chunk[:1], ... chunk, a stretch without blanks."""
+        kinds = "".join(map(kind, chunk))
+        places = self.anchors(chunk, kinds)
+        out = [0]
+        for a, b in zip(places, places[1:], strict=False):
+            before, part = out[-1], chunk[a:b]
+            pieces = self.split(part) if len(set(kinds[a:b])) == 1 and kinds[a] in "LS" else []
+            ends = list(accumulate(len(c.lower().encode()) for c in part))
+            if len(pieces) == 1 and pieces[0] is not None and len(pieces[0]) == ends[-1]:
+                closed = self.table.closings(pieces[0])
+                out += [before + closed[e] for e in ends]
+            else:
+                out += [before + self._count_once(part[:j]) for j in range(1, len(part) + 1)]
+        return out
 
     def _count_once(self, chunk: str) -> int:
-        """Like ``chunk_count``, without keeping the answer."""
+        """Tokens of a stretch without blanks, without keeping the answer."""
         total = 0
         for piece in self.split(chunk):
             if piece is None:

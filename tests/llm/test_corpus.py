@@ -85,6 +85,23 @@ def test_prefix_counts_equal_the_library():
     assert own.piece_prefix_counts(piece) == [count(piece[:k]) for k in range(len(piece) + 1)]
 
 
+def test_longest_prefix_of_long_chunks():
+    from tokenizers import Tokenizer
+
+    path = tokenizer_path("word_bpe_49k.json")
+    library, own = Tokenizer.from_file(path), token_counts.counter(path)
+    count = lambda t: len(library.encode(t, add_special_tokens=False).ids)
+    rng = random.Random(8)
+    plain = ["inter", "nation", "ally", "the", "con", "fu", "tion", "zz", "pre", "un", "ing", "ability"]
+    odd = [*plain, "'", "'s", "'re", "e\u0301", "\u0301", "!?", "7", "日本", "。", "<|endoftext|>", "<|end", "Σ", "İ", "한", "\u1161", "😀"]
+    for kinds in (plain, plain, plain, odd, odd, odd):
+        t = "".join(rng.choice(kinds) for _ in range(120))
+        want = [count(t[:k]) for k in range(len(t) + 1)]
+        assert own.prefix_counts(t) == want
+        for budget in range(want[-1] + 1):
+            assert own.longest_prefix(t, budget) == max(k for k, n in enumerate(want) if n <= budget)
+
+
 def test_count_tokens(docs, rows, empty):
     from tokenizers import Tokenizer
 
