@@ -152,6 +152,9 @@ def _matches() -> None:
     for name in ("uq1", "uq2", "uq4", "cycle5", "tailed_triangle", "bow_tie", "bipartite23", "clique5_less_edge", "wheel4", "strip6", "cycle6"):
         graph = "copurchase_open" if name in ("cycle6", "bow_tie", "strip6") else "copurchase"
         add(f"count_{name}", matching(graph, name, output="count"), match_sql(graph, unlabelled(name), "count"))
+    # The thinned graph above keeps SQL quick; these count on the whole one, without SQL, as DuckDB was not timed there.
+    for name in ("cycle6", "bow_tie", "strip6"):
+        add(f"copurchase_{name}_count", matching("copurchase", name, output="count"))
     for graph in ("coactivity", "shared_line"):
         for name in ("triangle", "uq2", "uq5"):
             add(f"{graph}_{name}_count", matching(graph, name, output="count"), match_sql(graph, unlabelled(name), "count"))
@@ -216,6 +219,7 @@ def _matches() -> None:
 
         body = " UNION ALL ".join(f"SELECT '{' '.join(f'{a}{b}' for a, b in p.edges)}' AS shape, count(*) AS matches FROM ({pattern_sql(p)})" for p in shapes)
         add(f"all_patterns_{n}", on_graph("copurchase_open", battery), _ranked("copurchase_open", body) if n == 4 else None)
+        add(f"copurchase_all_patterns_{n}", on_graph("copurchase", battery))
 
 
 def _baselines() -> None:
@@ -293,6 +297,8 @@ def _relational() -> None:
     members = f", t AS ({_TRI}), m AS (SELECT c0 AS id FROM t UNION ALL SELECT c1 FROM t UNION ALL SELECT c2 FROM t), vs AS (SELECT DISTINCT src AS id FROM gb)"
     add("vertices_in_triangle", on_graph("copurchase_open", lambda o: relational.vertices_in_triangle(o.graph)), _ranked("copurchase_open", f"{members} SELECT id FROM vs WHERE id IN (SELECT id FROM m)"))
     add("vertices_outside_triangles", on_graph("copurchase_open", lambda o: relational.vertices_outside_triangles(o.graph)), _ranked("copurchase_open", f"{members} SELECT id FROM vs WHERE id NOT IN (SELECT id FROM m)"))
+    add("copurchase_vertices_in_triangle", on_graph("copurchase", lambda o: relational.vertices_in_triangle(o.graph)), _ranked("copurchase", f"{members} SELECT id FROM vs WHERE id IN (SELECT id FROM m)"))
+    add("copurchase_vertices_outside_triangles", on_graph("copurchase", lambda o: relational.vertices_outside_triangles(o.graph)), _ranked("copurchase", f"{members} SELECT id FROM vs WHERE id NOT IN (SELECT id FROM m)"))
     counted = f"{members}, c AS (SELECT vs.id, count(m.id) AS triangles FROM vs LEFT JOIN m ON vs.id = m.id GROUP BY vs.id)"
     add("triangles_per_vertex", on_graph("copurchase", lambda o: relational.triangles_per_vertex(o.graph)), _ranked("copurchase", f"{counted} SELECT * FROM c"))
     add("top_triangle_vertices", on_graph("copurchase", lambda o: relational.top_triangle_vertices(o.graph, 20)), _ranked("copurchase", f"{counted} SELECT * FROM c ORDER BY triangles DESC, id LIMIT 20"))
@@ -338,10 +344,10 @@ def _streaming() -> None:
         tables.table(spark, sf_dir, "events").write.parquet(path)
         return run_stream(spark, streams.window_activity(streams.event_stream(spark, path, files_per_batch=1_000_000))).withColumn("start", F.unix_micros("start"))
 
-    def incremental(spark, sf_dir):
+    def incremental(spark, sf_dir, only_open=True):
         from motifjoin.sources.files import shared_path
 
-        e = tables.copurchase(spark, sf_dir, True).edges.select("src", "dst")
+        e = tables.copurchase(spark, sf_dir, only_open).edges.select("src", "dst")
         parts = shared_path(spark, "stream-in")
         for k in range(3):  # three files, so three batches
             e.where(F.pmod(F.xxhash64("src", "dst"), F.lit(3)) == k).coalesce(1).write.mode("append").parquet(parts)
@@ -355,6 +361,7 @@ def _streaming() -> None:
     add("stream_activity", activity, "WITH w AS (SELECT epoch_us(ts) // 1800000000 * 1800000000 AS start, event_type FROM events) SELECT start, event_type, count(*) AS n FROM w WHERE start + 1800000000 <= (SELECT max(epoch_us(ts)) - 600000000 FROM events) GROUP BY ALL")
     raw = f"WITH raw AS ({tables.GRAPH_SQL['copurchase_open']}) SELECT a.src AS v0, a.dst AS v1, b.dst AS v2 FROM raw a JOIN raw b ON a.dst = b.src JOIN raw c ON c.src = a.src AND c.dst = b.dst"
     add("stream_incremental_triangles", incremental, raw)
+    add("copurchase_incremental_triangles", lambda s, d: incremental(s, d, False), raw.replace(tables.GRAPH_SQL["copurchase_open"], tables.GRAPH_SQL["copurchase"]))
 
 
 for _group in (_preparation, _stores, _units, _matches, _baselines, _planning, _relational, _streaming):

@@ -4,6 +4,7 @@ import duckdb
 import pytest
 
 from motifjoin import workloads
+from motifjoin.functions.oracles import backtrack
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations"
 GOLDEN = {"uq1": 4327, "uq2": 2557, "uq3": 180, "uq4": 36212, "uq5": 35, "lq1": 137693, "lq2": 22649, "lq3": 194, "lq4": 1500, "lq5": 3521, "lq6": 22649}
@@ -41,3 +42,13 @@ def test_label_blind_plans_are_dearer(spark, sf):
 
 def test_q_error_is_at_least_one(spark, sf):
     assert min(r["q_error"] for r in workloads.queries()["q_error_uq2"](spark, sf).collect()) >= 1
+
+
+def test_whole_copurchase_graph_against_backtracking(spark, sf):
+    edges = [(r["src"], r["dst"]) for r in workloads.open_graph(spark, sf, "copurchase").graph.edges.collect()]
+    q = workloads.queries()
+    for name in ("bow_tie", "strip6"):
+        assert q[f"copurchase_{name}_count"](spark, sf).first()["matches"] == len(backtrack(edges, workloads.pattern(name)))
+    triangles = backtrack(edges, workloads.pattern("triangle"))
+    assert {r["id"] for r in q["copurchase_vertices_in_triangle"](spark, sf).collect()} == {v for t in triangles for v in t}
+    assert q["copurchase_incremental_triangles"](spark, sf).count() == len(triangles)
