@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
+from itertools import product
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from motifjoin.graph import Graph, adjacency, degrees, forward_triangles
 from motifjoin.plans.pattern import Pattern
+from motifjoin.sources.files import settle
+from motifjoin.sources.tables import pairs_within
 
 from .baselines import _edge_order
-from .engine import _all
+from .engine import Source, _all, clique_tuples
 
 # --- counts -----------------------------------------------------------------------------------------------------------
 
@@ -42,6 +46,31 @@ def count_fast(g: Graph, name: str) -> DataFrame:
     raise ValueError(f"no short cut for {name!r}")
 
 
+def count_group_cliques(members: DataFrame, group: str, member: str, k: int) -> DataFrame:
+    """``matches`` of the k-clique in the graph of members that share a group, exact for groups of any size.
+
+    Members of the same groups are neighbours of each other and of the same others, so they become one weighted vertex; a
+    clique of such vertices stands for all ways to draw k members from them, at least one from each.
+    """
+    each = members.select(group, member).distinct().groupBy(member).agg(F.sort_array(F.collect_list(group)).alias("groups"))
+    classes = settle(each.groupBy("groups").agg(F.min(member).cast("long").alias("id"), F.count(F.lit(1)).alias("w")), "classes")
+    weights = classes.select("id", "w")
+    src = Source(Graph.from_edges(pairs_within(classes.select("id", F.explode("groups").alias("g")), "g", "id"), weights))
+
+    def ways(w: str, a: int) -> str:
+        return "1L" if a == 0 else f"({ways(w, a - 1)} * ({w} - {a - 1}) div {a})"
+
+    out = None
+    for s in range(1, k + 1):
+        rows = weights.select(F.col("id").alias("c0")) if s == 1 else clique_tuples(src, s)
+        for i in range(s):
+            rows = rows.join(weights.select(F.col("id").alias(f"c{i}"), F.col("w").alias(f"w{i}")), f"c{i}")
+        draws = [d for d in product(range(1, k + 1), repeat=s) if sum(d) == k]
+        total = rows.agg(F.sum(F.expr(" + ".join(" * ".join(ways(f"w{i}", a) for i, a in enumerate(d)) for d in draws))).alias("n"))
+        out = total if out is None else out.unionByName(total)
+    return out.agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("matches"))
+
+
 # --- candidates -------------------------------------------------------------------------------------------------------
 
 

@@ -46,6 +46,19 @@ def shared_line(spark: SparkSession, sf_dir: str) -> Graph:
     return Graph.from_edges(pairs_within(lines.join(common, "line"), "line", "doc_id"))
 
 
+def shared_line_members(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(line, doc_id) of all trimmed lines of 20 characters or more that several documents have, however many; lines as digests."""
+    docs = table(spark, sf_dir, "documents").where(F.col("text").isNotNull())
+    lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.char_length("line") >= 20)
+    lines = lines.select("doc_id", F.sha2("line", 256).alias("line")).distinct()
+    return lines.join(lines.groupBy("line").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("line"), "line")
+
+
+def shared_line_all(spark: SparkSession, sf_dir: str) -> Graph:
+    """Like ``shared_line``, without a bound on the documents that have a line."""
+    return Graph.from_edges(pairs_within(shared_line_members(spark, sf_dir), "line", "doc_id"))
+
+
 def similarity(spark: SparkSession, sf_dir: str, least: float = 0.3) -> Graph:
     """Vectors with a cosine of at least ``least``, compared block by block; label is the vector's label."""
     v = table(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"), "label")

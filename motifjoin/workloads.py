@@ -158,6 +158,11 @@ def _matches() -> None:
     for graph in ("coactivity", "shared_line"):
         for name in ("triangle", "uq2", "uq5"):
             add(f"{graph}_{name}_count", matching(graph, name, output="count"), match_sql(graph, unlabelled(name), "count"))
+    # Lines of any number of documents: the graphs above leave out lines of more than 50.
+    for k, name in ((3, "triangle"), (5, "uq5")):
+        add(f"shared_line_all_{name}_count", lambda s, d, k=k: reductions.count_group_cliques(tables.shared_line_members(s, d), "line", "doc_id", k))
+    add("shared_line_all_uq2_count", lambda s, d: reductions.count_fast(tables.shared_line_all(s, d).prepare(), "uq2"))
+    add("graph_stats_shared_line_all", lambda s, d: G.graph_stats(tables.shared_line_all(s, d)))
     add("uq3_per_vertex", matching("copurchase", "uq3", output="per_vertex"), match_sql("copurchase", unlabelled("uq3"), "per_vertex"))
     members = "list_aggregate(list_transform(list_sort([v0, v1, v2, v3]), lambda x: CAST(x AS VARCHAR)), 'string_agg', ',')"
     as_text = lambda df: df.select(F.concat_ws(",", F.col("members").cast("array<string>")).alias("members"))

@@ -1,5 +1,7 @@
 """A choice of registered queries against their SQL, and the golden counts."""
 
+from math import comb
+
 import duckdb
 import pytest
 
@@ -52,3 +54,13 @@ def test_whole_copurchase_graph_against_backtracking(spark, sf):
     triangles = backtrack(edges, workloads.pattern("triangle"))
     assert {r["id"] for r in q["copurchase_vertices_in_triangle"](spark, sf).collect()} == {v for t in triangles for v in t}
     assert q["copurchase_incremental_triangles"](spark, sf).count() == len(triangles)
+
+
+def test_lines_of_many_documents_count(spark, tmp_path):
+    line, other = "a line that sixty documents have", "a line that only four documents have"
+    texts = [f"{line}\nx{k}" + (f"\n{other}" if k < 2 else "") for k in range(60)] + [f"{other}\ny{k}" for k in range(2)]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    q = workloads.queries()
+    assert q["shared_line_all_triangle_count"](spark, str(tmp_path)).first()["matches"] == comb(60, 3) + comb(4, 3)
+    assert q["shared_line_all_uq5_count"](spark, str(tmp_path)).first()["matches"] == comb(60, 5)
+    assert q["graph_stats_shared_line_all"](spark, str(tmp_path)).first()["n_edges"] == comb(60, 2) + 5
