@@ -3,7 +3,9 @@
 Each text gets a few whole-number measures.  Measures of texts that pass the base rule go into quantile sketches: counts
 of a measure's values rounded down to six significant bits, so that a quantile is at most a thirty-second too low.
 Sketches merge by adding counts, whence they are a grouped aggregation with partial sums.  From quartiles come fences, by
-language and source where a group has enough texts and overall where not, and a join applies them.  Everything runs as
+language and source where a group has enough texts and overall where not, and a join applies them.  Where most texts of a group have 0
+in a measure, as with symbols, repeated lines and repeated words, both quartiles are 0 and the fence is the slack alone: a
+fixed cutoff.  Everything runs as
 built-in expressions.
 
 Null texts have no words; null language and source are groups of their own; texts fail the base rule with fewer than 20
