@@ -19,7 +19,11 @@ NEAR_PER_CENT = 80
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in which a language was found; ``lang`` is filled in where it is null."""
+    """Documents in which a language was found; ``lang`` is filled in where it is null.
+
+    Only null texts and texts without any letter are rejected.  How sure the prediction is, and whether it contradicts a
+    given ``lang``, rejects nothing.
+    """
     held = language_id.held_out("doc_id")
     model = language_id.train(docs.where(~held))
     found = language_id.predict(docs, model, carry=[F.col("text").alias("whole"), "lang", "source", "n_chars"])
