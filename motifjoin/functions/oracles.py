@@ -10,6 +10,9 @@ from motifjoin.sources.tables import ranked_sql
 
 def pattern_sql(p: Pattern, order=None, semantics: str = "iso", induced: bool = False, edges: str = "gb") -> str:
     """SELECT of v0, v1, ... from a table of both directions of all edges (src, dst, sl, dl)."""
+    triangle = any(p.neighbours(a) & p.neighbours(b) for a, b in p.edges)
+    if triangle or p.n > 4 and all(x is None for x in p.labels):
+        return stepwise_sql(p, order, semantics, induced, edges)
     order = p.order if order is None else order
     at: dict[int, str] = {}
     joins, conds = [], []
@@ -38,6 +41,51 @@ def pattern_sql(p: Pattern, order=None, semantics: str = "iso", induced: bool =
     return f"SELECT {cols} FROM {' '.join(joins)}" + (f" WHERE {' AND '.join(conds)}" if conds else "")
 
 
+def stepwise_sql(p: Pattern, order=None, semantics: str = "iso", induced: bool = False, edges: str = "gb") -> str:
+    """Like ``pattern_sql``, one step per query vertex, each written down before the next, so that DuckDB cannot put off an
+    edge that closes a cycle: a step joins the new vertex along one edge and looks the others up.
+    """
+    order = p.order if order is None else order
+    turn = [max(range(p.n), key=lambda v: (len(p.neighbours(v)), p.labels[v] is not None, -v))]
+    while len(turn) < p.n:
+        turn.append(max((v for v in range(p.n) if v not in turn and p.neighbours(v) & set(turn)), key=lambda v: (len(p.neighbours(v) & set(turn)), p.labels[v] is not None, -v)))
+
+    def ends(k: int, v: int) -> tuple[str, str, str]:
+        """Columns of edge k at the new vertex, at the bound one, and the label at the new one."""
+        away = p.edges[k][1] == v
+        return ("dst", "src", "dl") if away or not p.directed else ("src", "dst", "sl")
+
+    steps, root = [], turn[0]
+    first = f"SELECT DISTINCT src AS v{root} FROM {edges}" + (f" WHERE sl = {p.labels[root]}" if p.labels[root] is not None else "")
+    if p.directed:
+        first = f"SELECT DISTINCT id AS v{root} FROM (SELECT src AS id, sl AS l FROM {edges} UNION ALL SELECT dst, dl FROM {edges})" + (f" WHERE l = {p.labels[root]}" if p.labels[root] is not None else "")
+    steps.append(f"s0 AS MATERIALIZED ({first})")
+    for i, v in enumerate(turn[1:], 1):
+        bound, joins, conds, at = turn[:i], [], [], ""
+        for k, e in enumerate(p.edges):
+            if v not in e or not set(e) - {v} <= set(bound):
+                continue
+            w = e[0] if e[1] == v else e[1]
+            new, old, label = ends(k, v)
+            mine = [f"{label} = {p.labels[v]}"] if p.labels[v] is not None else []
+            mine += [f"el = {p.elabels[k]}"] if p.elabels[k] is not None else []
+            if at:
+                conds.append(f"(s.v{w}, {at}) IN (SELECT ({old}, {new}) FROM {edges}{' WHERE ' if mine else ''}{' AND '.join(mine)})")
+                continue
+            joins.append(f"JOIN {edges} e{k} ON e{k}.{old} = s.v{w}")
+            at = f"e{k}.{new}"
+            conds += [f"e{k}.{x}" for x in mine]
+        if semantics == "iso":
+            conds += [f"s.v{a} < {at}" if b == v else f"{at} < s.v{b}" for a, b in sorted(order) if v in (a, b) and {a, b} - {v} <= set(bound)]
+            conds += [f"s.v{u} <> {at}" for u in bound]
+        if induced:
+            conds += [f"NOT EXISTS (SELECT 1 FROM {edges} x WHERE x.src = s.v{u} AND x.dst = {at})" for u in bound if frozenset((u, v)) not in p.pairs]
+        where = f" WHERE {' AND '.join(conds)}" if conds else ""
+        steps.append(f"s{i} AS MATERIALIZED (SELECT {', '.join(f's.v{u}' for u in bound)}, {at} AS v{v} FROM s{i - 1} s {' '.join(joins)}{where})")
+    cols = ", ".join(f"v{v}" for v in range(p.n))
+    return f"SELECT {cols} FROM (WITH {', '.join(steps)} SELECT {cols} FROM s{p.n - 1})"
+
+
 def match_sql(graph: str, p: Pattern, output: str = "tuples", **kw) -> str:
     body = pattern_sql(p, **kw)
     if output == "count":

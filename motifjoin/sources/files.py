@@ -13,9 +13,12 @@ EDGE_SCHEMA = T.StructType([T.StructField("src", T.LongType()), T.StructField("d
 
 
 def shared_path(spark: SparkSession, label: str) -> str:
-    """A new path in the folder that driver and executors share; a private folder only where the session names none."""
+    """A new path in the folder that driver and executors share.  Only a session whose tasks run within the driver may name
+    none: it gets a private one."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         folder = f"file://{tempfile.mkdtemp(prefix='motifjoin-')}"
         spark.conf.set("spark.checkpoint.dir", folder)
     return f"{folder}/{label}-{uuid.uuid4().hex}"

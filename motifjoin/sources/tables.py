@@ -167,11 +167,11 @@ def ranked_sql(graph: str) -> str:
     """CTEs: ``ge`` edges with packed ids (src < dst), ``gb`` both directions; labels from the ids of the entity graph."""
     labels = (f", CAST((src & {(1 << ID_BITS) - 1}) >> {KEY_BITS} AS INTEGER) AS sl, CAST((dst & {(1 << ID_BITS) - 1}) >> {KEY_BITS} AS INTEGER) AS dl") if graph == "entity" else ", 0 AS sl, 0 AS dl"
     return (
-        f"WITH raw AS ({GRAPH_SQL[graph]}), "
+        f"WITH raw AS MATERIALIZED ({GRAPH_SQL[graph]}), "
         "deg AS (SELECT id, count(*) AS d FROM (SELECT src AS id FROM raw UNION ALL SELECT dst FROM raw) GROUP BY id), "
-        f"ids AS (SELECT id, d * {1 << ID_BITS} + id AS rank FROM deg), "
+        f"ids AS MATERIALIZED (SELECT id, d * {1 << ID_BITS} + id AS rank FROM deg), "
         "moved AS (SELECT a.rank AS x, b.rank AS y FROM raw JOIN ids a ON raw.src = a.id JOIN ids b ON raw.dst = b.id), "
         "plain AS (SELECT least(x, y) AS src, greatest(x, y) AS dst FROM moved), "
-        f"ge AS (SELECT src, dst{labels} FROM plain), "
-        "gb AS (SELECT src, dst, sl, dl FROM ge UNION ALL SELECT dst, src, dl, sl FROM ge)"
+        f"ge AS MATERIALIZED (SELECT src, dst{labels} FROM plain), "
+        "gb AS MATERIALIZED (SELECT src, dst, sl, dl FROM ge UNION ALL SELECT dst, src, dl, sl FROM ge)"
     )
