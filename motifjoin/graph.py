@@ -28,6 +28,10 @@ class Graph:
     directed: bool = False
     labelled: bool = False
     edge_labelled: bool = False
+    #: Ids carry the degree above the original id (see ``rank_by_degree``).
+    packed: bool = False
+    #: (id, rank) where ids are dense positions: the way back to original ids.
+    mapping: DataFrame | None = None
 
     @staticmethod
     def from_edges(edges: DataFrame, vertices: DataFrame | None = None, directed: bool = False, vertex_label: str | None = None, edge_label: str | None = None) -> Graph:
@@ -123,7 +127,7 @@ def rank_by_degree(g: Graph, direction: str = "asc", method: str = "packed") ->
         pick = lambda a, b, name: F.when(up, F.col(a)).otherwise(F.col(b)).alias(name)
         e = moved.select(pick("src_rank", "dst_rank", "src"), pick("dst_rank", "src_rank", "dst"), pick("slabel", "dlabel", "slabel"), pick("dlabel", "slabel", "dlabel"), "elabel")
     v = g.vertices.join(mapping.select("id", "rank"), "id").select(F.col("rank").alias("id"), "label")
-    return replace(g, edges=e, vertices=v), mapping
+    return replace(g, edges=e, vertices=v, packed=method == "packed", mapping=None if method == "packed" else mapping.select("id", "rank")), mapping
 
 
 def unpack(column: str) -> Column:
@@ -131,11 +135,33 @@ def unpack(column: str) -> Column:
     return F.col(column).bitwiseAND(F.lit((1 << ID_BITS) - 1))
 
 
+def packed_degree(column: str) -> Column:
+    """The degree within an ascending packed id."""
+    return F.shiftrightunsigned(F.col(column), ID_BITS)
+
+
+def decode_ids(rows: DataFrame, g: Graph, columns: list[str]) -> DataFrame:
+    """The rows with original ids in these columns: cut out of packed ids, looked up for dense ones."""
+    if g.packed:
+        return rows.withColumns({c: unpack(c) for c in columns})
+    if g.mapping is None:
+        return rows
+    names = rows.columns
+    for c in columns:
+        rows = rows.join(g.mapping.select(F.col("rank").alias(c), F.col("id").alias(f"{c}_id")), c).drop(c).withColumnRenamed(f"{c}_id", c)
+    return rows.select(*names)
+
+
 def encode_labels(vertices: DataFrame, column: str) -> tuple[DataFrame, DataFrame]:
-    """Vertices with ``label`` as small integers, and the dictionary (name, label); label sets are small."""
+    """Vertices with ``label`` as small integers in the order of names, and the dictionary (name, label)."""
     names = vertices.select(F.col(column).alias("name")).distinct()
-    dictionary = names.withColumn("label", (F.row_number().over(Window.orderBy("name")) - 1).cast("int"))
-    return vertices.join(F.broadcast(dictionary), F.col(column).eqNullSafe(F.col("name"))).drop("name"), dictionary
+    dictionary = dense_rank_by(names, [F.col("name")]).select("name", F.col("rank").cast("int").alias("label"))
+    return vertices.join(dictionary, F.col(column).eqNullSafe(F.col("name"))).drop("name"), dictionary
+
+
+def decode_labels(vertices: DataFrame, dictionary: DataFrame, column: str = "label") -> DataFrame:
+    """The way back: ``name`` beside each label code."""
+    return vertices.join(dictionary.withColumnRenamed("label", column), column, "left")
 
 
 def adjacency(g: Graph, side: str = "both") -> DataFrame:
@@ -161,11 +187,12 @@ def graph_stats(g: Graph) -> DataFrame:
 def forward_triangles(g: Graph) -> DataFrame:
     """src, dst, thirds: for each edge the sorted common neighbours larger than both ends.
 
-    Edges meet the forward lists of their two ends; no wedge is ever a row, and ids by degree keep the lists short.
+    Edges meet the forward lists of their two ends; no wedge is ever a row, and ids by degree keep the lists short.  Of the
+    first list only what lies beyond the edge travels on, and edges with nothing there travel no further.
     """
     out = adjacency(g, "forward")
-    e = g.edges.select("src", "dst")
-    both = e.join(out.select(F.col("v").alias("src"), F.col("out").alias("a")), "src").join(out.select(F.col("v").alias("dst"), F.col("out").alias("b")), "dst")
+    beyond = out.select(F.col("v").alias("src"), F.posexplode("out").alias("at", "dst"), "out").select("src", "dst", F.expr("slice(out, at + 2, size(out))").alias("a")).where(F.size("a") > 0)
+    both = beyond.join(out.select(F.col("v").alias("dst"), F.col("out").alias("b")), "dst")
     return both.select("src", "dst", F.sort_array(F.array_intersect("a", "b")).alias("thirds")).where(F.size("thirds") > 0)
 
 
@@ -213,6 +240,10 @@ class Stats:
     edge_share: dict[int, float] = field(default_factory=dict)
     #: (label, sorted neighbour labels) to the sum over the label's vertices of the product of their degrees to these labels.
     pair: dict[tuple[int, tuple[int, ...]], float] = field(default_factory=dict)
+    #: Largest number of neighbours that ``pair`` covers.
+    pair_arity: int = 0
+    #: Share of a label that a sample did not meet; 0 after a scan, which meets all.
+    unseen: float = 0.0
 
     def fitted(self, k: int) -> float:
         """k-th moment of a power law with the fitted exponent, cut at the largest degree."""
@@ -226,16 +257,30 @@ class Stats:
 
 
 def label_shares(g: Graph, how: str = "scan", fraction: float = 0.1, seed: int = 42) -> DataFrame:
-    """kind (vertex or edge), label, n, pr: relative frequencies from a scan, or add-a-half ones from a sample by hash."""
-    v = g.vertices.select(F.lit("vertex").alias("kind"), "label", F.col("id").alias("h"))
-    e = g.edges.select(F.lit("edge").alias("kind"), F.col("elabel").alias("label"), F.xxhash64("src", "dst").alias("h"))
-    rows = v.unionByName(e)
-    extra = 0.0
+    """kind (vertex or edge), label, n, pr: relative frequencies from a scan, or add-a-half ones from a sample.
+
+    ``sample`` draws by a hash of ids, alike in every run; ``stratified`` draws the same fraction of each label by Spark's
+    own sampler.  A sample also has a row with label null: the share of any label it did not meet.
+    """
+    v = g.vertices.select(F.lit("vertex").alias("kind"), "label", F.col("id").cast("string").alias("h"))
+    e = g.edges.select(F.lit("edge").alias("kind"), F.col("elabel").alias("label"), F.concat_ws("-", "src", "dst").alias("h"))
+    rows, extra = v.unionByName(e), 0.0
     if how == "sample":
-        rows, extra = rows.where(F.pmod(F.xxhash64("h", F.lit(seed)), F.lit(1_000_000)) < int(fraction * 1_000_000)), 0.5
+        draw = F.conv(F.substring(F.md5(F.concat_ws("-", F.lit(str(seed)), "h")), 1, 8), 16, 10).cast("long")
+        rows, extra = rows.where(draw < int(fraction * (1 << 32))), 0.5
+    elif how == "stratified":
+        strata = [r["label"] for r in rows.select("label").distinct().collect()]  # the label set
+        rows, extra = rows.sampleBy("label", {x: fraction for x in strata}, seed), 0.5
+    elif how != "scan":
+        raise ValueError(f"unknown way {how!r}")
     counts = rows.groupBy("kind", "label").agg(F.count(F.lit(1)).alias("n"))
     total = counts.groupBy("kind").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("k"))
-    return counts.join(F.broadcast(total), "kind").select("kind", "label", "n", ((F.col("n") + extra) / (F.col("total") + extra * F.col("k"))).alias("pr"))
+    seen = counts.join(F.broadcast(total), "kind")  # two rows at most
+    share = lambda n: (n + extra) / (F.col("total") + extra * (F.col("k") + (1 if extra else 0)))
+    out = seen.select("kind", "label", "n", share(F.col("n")).alias("pr"))
+    if not extra:
+        return out
+    return out.unionByName(total.select("kind", F.lit(None).cast("int").alias("label"), F.lit(0).cast("long").alias("n"), share(F.lit(0)).alias("pr")))
 
 
 def moments(g: Graph, upto: int) -> DataFrame:
@@ -251,8 +296,12 @@ def collect_stats(g: Graph, upto: int = 6, how: str = "scan", fraction: float =
     row = d.agg(*powers, F.max("degree").alias("top"), F.sum(F.log(F.col("degree") / F.lit(0.5))).alias("logs"), F.count(F.lit(1)).alias("n")).first()
     n, m = g.vertices.count(), (row["s1"] or 0) / 2
     share: dict[str, dict[int, float]] = {"vertex": {}, "edge": {}}
+    unseen = 0.0
     for r in label_shares(g, how, fraction, seed).collect():
-        share[r["kind"]][r["label"]] = r["pr"]
+        if r["label"] is not None:
+            share[r["kind"]][r["label"]] = r["pr"]
+        elif r["kind"] == "vertex":
+            unseen = r["pr"]
     pair: dict[tuple[int, tuple[int, ...]], float] = {}
     if pairs:
         by = g.arcs().groupBy("v", "vlabel", "nlabel").agg(F.count(F.lit(1)).cast("double").alias("d"))
@@ -269,4 +318,4 @@ def collect_stats(g: Graph, upto: int = 6, how: str = "scan", fraction: float =
             for r in rows.groupBy("vlabel", *(F.col(f"c{j}.nlabel").alias(f"l{j}") for j in range(k))).agg(F.sum(product).alias("s")).collect():
                 pair[r["vlabel"], tuple(r[f"l{j}"] for j in range(k))] = r["s"]
     beta = 1 + row["n"] / row["logs"] if row["logs"] else None
-    return Stats(n, m, {k: row[f"s{k}"] or 0.0 for k in range(1, upto + 1)}, row["top"] or 0, beta, share["vertex"], share["edge"], pair)
+    return Stats(n, m, {k: row[f"s{k}"] or 0.0 for k in range(1, upto + 1)}, row["top"] or 0, beta, share["vertex"], share["edge"], pair, pair_arity if pairs else 0, unseen)
