@@ -1,4 +1,7 @@
-"""The other ways to match: each returns v0, v1, ... like ``engine.match``."""
+"""The other ways to match: each returns v0, v1, ... like ``engine.match``.
+
+All take the opened graph's ``source`` and ``stats``, as the engine does, so that times differ by method alone.
+"""
 
 from __future__ import annotations
 
@@ -8,7 +11,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from motifjoin.graph import Graph, adjacency, collect_stats
+from motifjoin.graph import Graph, Stats, collect_stats, degrees
 from motifjoin.plans.estimate import Estimator
 from motifjoin.plans.pattern import Pattern, unlabelled
 from motifjoin.plans.search import Unit, find_plan
@@ -20,10 +23,10 @@ def _columns(df: DataFrame, p: Pattern) -> DataFrame:
     return df.select(*(f"v{v}" for v in range(p.n)))
 
 
-def disk_rounds(g: Graph, p: Pattern) -> DataFrame:
+def disk_rounds(g: Graph, p: Pattern, source: Source | None = None, stats: Stats | None = None, copies: int = 1) -> DataFrame:
     """The predecessor: same units and bushy plans, label-blind cost with input and output between rounds, each round
-    through the file system."""
-    return match(g, p, model="power_law", cost="rounds_io", materialize="disk")
+    through the file system, ``copies`` times where it replicates."""
+    return match(g, p, model="power_law", cost="rounds_io", materialize="disk", source=source, stats=stats, copies=copies)
 
 
 def _edge_order(p: Pattern) -> list[int]:
@@ -35,9 +38,9 @@ def _edge_order(p: Pattern) -> list[int]:
     return out
 
 
-def edge_join(g: Graph, p: Pattern) -> DataFrame:
+def edge_join(g: Graph, p: Pattern, source: Source | None = None, stats: Stats | None = None) -> DataFrame:
     """The edge relation joined once for every query edge, in a connected order."""
-    src, out, bound = Source(g), None, []
+    src, out, bound = source or Source(g), None, []
     for k in _edge_order(p):
         a, b = p.edges[k]
         one = star_matches(src, p, Unit(1 << k, "star", a, tuple(sorted((a, b)))), p.order)
@@ -46,16 +49,16 @@ def edge_join(g: Graph, p: Pattern) -> DataFrame:
     return _columns(out, p)
 
 
-def star_join(g: Graph, p: Pattern) -> DataFrame:
+def star_join(g: Graph, p: Pattern, source: Source | None = None, stats: Stats | None = None) -> DataFrame:
     """Stars only, joined one after another."""
-    return match(g, p, store="star", shape="left_deep", overlap=False)
+    return match(g, p, store="star", shape="left_deep", overlap=False, source=source, stats=stats)
 
 
-def twin_star_join(g: Graph, p: Pattern) -> DataFrame:
+def twin_star_join(g: Graph, p: Pattern, source: Source | None = None, stats: Stats | None = None) -> DataFrame:
     """Stars of at most two edges, joined one after another in the order that the uniform model finds cheapest."""
-    est = Estimator(p, collect_stats(g, upto=max(2, p.n)), "er")
+    est = Estimator(p, stats or collect_stats(g, upto=max(2, p.n)), "er")
     plan = find_plan(p, est, shape="left_deep", overlap=False, store="star", most_leaves=2)
-    return _columns(compile_plan(plan, Source(g), p.order), p)
+    return _columns(compile_plan(plan, source or Source(g), p.order), p)
 
 
 def _vertex_order(p: Pattern) -> list[int]:
@@ -70,9 +73,9 @@ def _start(g: Graph, p: Pattern, v: int) -> DataFrame:
     return rows.select(F.col("id").alias(f"v{v}"))
 
 
-def vertex_expand(g: Graph, p: Pattern) -> DataFrame:
+def vertex_expand(g: Graph, p: Pattern, source: Source | None = None, stats: Stats | None = None) -> DataFrame:
     """Partial matches grow by one vertex at a time along the arcs of one bound neighbour; the other edges are looked up."""
-    turn, src = _vertex_order(p), Source(g)
+    turn, src = _vertex_order(p), source or Source(g)
     out, bound = _start(g, p, turn[0]), [turn[0]]
     for v in turn[1:]:
         first, *others = sorted(p.neighbours(v) & set(bound), key=bound.index)
@@ -90,41 +93,39 @@ def _look_up(df: DataFrame, g: Graph, v: int, w: int) -> DataFrame:
     return df.join(e, (F.least(f"v{v}", f"v{w}") == F.col("src")) & (F.greatest(f"v{v}", f"v{w}") == F.col("dst")), "left_semi")
 
 
-def wco_extend(g: Graph, p: Pattern) -> DataFrame:
-    """Worst-case optimal extension: the next vertex comes from the shortest list of a bound neighbour, cut with the others."""
-    turn = _vertex_order(p)
-    lists = adjacency(g)
-    label = g.vertices.select(F.col("id").alias("x"), "label")
+def wco_extend(g: Graph, p: Pattern, source: Source | None = None, stats: Stats | None = None) -> DataFrame:
+    """Worst-case optimal extension: the next vertex comes from the bound neighbour with the fewest arcs, and is looked up
+    at the others.  Only degrees travel to the partial matches, and then the shortest list; no other list is attached."""
+    turn, src = _vertex_order(p), source or Source(g)
+    arcs = src.arcs().select("v", "n").distinct() if g.edge_labelled else src.arcs().select("v", "n")
+    label, size = g.vertices.select(F.col("id").alias("x"), "label"), degrees(g)
     out, bound = _start(g, p, turn[0]), [turn[0]]
     for v in turn[1:]:
         near = sorted(p.neighbours(v) & set(bound))
-        for w in near:
-            out = out.join(lists.select(F.col("v").alias(f"v{w}"), F.col("out").alias(f"l{w}")), f"v{w}")
-        # The shortest list first, so that each cut goes over as few members as there can be.
         if len(near) == 1:
-            cand = F.col(f"l{near[0]}")
+            out = out.withColumn("by", F.col(f"v{near[0]}"))
         else:
-            turn_lists = F.array_sort(F.array(*(F.struct(F.size(f"l{w}").alias("n"), F.col(f"l{w}").alias("x")) for w in near)))
-            out = out.withColumn("by_size", turn_lists)
-            cand = F.col("by_size")[0]["x"]
-            for i in range(1, len(near)):
-                cand = F.array_intersect(cand, F.col("by_size")[i]["x"])
-        out = out.select(*(f"v{u}" for u in bound), F.explode(cand).alias(f"v{v}"))
+            for w in near:
+                out = out.join(size.select(F.col("id").alias(f"v{w}"), F.col("degree").alias(f"d{w}")), f"v{w}")
+            out = out.withColumn("by", F.array_min(F.array(*(F.struct(F.col(f"d{w}").alias("d"), F.col(f"v{w}").alias("v")) for w in near)))["v"])
+        out = out.join(arcs.select(F.col("v").alias("by"), F.col("n").alias(f"v{v}")), "by").select(*(f"v{u}" for u in bound), f"v{v}")
         for c in checks(p, p.order, "iso", bound, (v,)):
             out = out.where(c)
+        for w in near if len(near) > 1 else ():
+            out = _look_up(out, g, v, w)
         if p.labels[v] is not None:
             out = out.join(label.where(F.col("label") == p.labels[v]).select(F.col("x").alias(f"v{v}")), f"v{v}", "left_semi")
         bound.append(v)
     return _columns(out, p)
 
 
-def hypercube(g: Graph, p: Pattern, shares: tuple[int, ...] | None = None) -> DataFrame:
+def hypercube(g: Graph, p: Pattern, source: Source | None = None, stats: Stats | None = None, shares: tuple[int, ...] | None = None) -> DataFrame:
     """One round: every edge goes to all cells of a grid that agree with its ends' hashes, and each cell matches alone."""
     shares = shares or (2,) * p.n
     cells = [1]
     for s in shares:
         cells.append(cells[-1] * s)
-    arcs = g.arcs().select("v", "n", "vlabel", "nlabel")
+    arcs = (source or Source(g)).arcs().select("v", "n", "vlabel", "nlabel")
     parts = []
     for k, (a, b) in enumerate(p.edges):
         free = [sum(c * cells[i] for i, c in zip([i for i in range(p.n) if i not in (a, b)], combo, strict=True)) for combo in product(*(range(shares[i]) for i in range(p.n) if i not in (a, b)))]
@@ -168,7 +169,7 @@ def hypercube(g: Graph, p: Pattern, shares: tuple[int, ...] | None = None) -> Da
 # --- fixed plans, one per query ---------------------------------------------------------------------------------------
 
 
-def _square(g: Graph) -> DataFrame:
+def _square(g: Graph, src: Source) -> DataFrame:
     """Two 2-stars between the same opposite corners, v0 the smallest corner."""
     a = g.arcs().select("v", "n")
     up = a.where("n > v").select(F.col("v").alias("v0"), "n")
@@ -176,18 +177,18 @@ def _square(g: Graph) -> DataFrame:
     return half.withColumnRenamed("m", "v1").join(half.withColumnRenamed("m", "v3"), ["v0", "v2"]).where("v1 < v3").select("v0", "v1", "v2", "v3")
 
 
-def _chordal(g: Graph) -> DataFrame:
+def _chordal(g: Graph, src: Source) -> DataFrame:
     """Two triangles on an edge."""
-    t = clique_tuples(Source(g), 3)
+    t = clique_tuples(src, 3)
     corner = t.select(F.explode(F.array(F.struct(F.col("c0").alias("v1"), F.col("c1").alias("v3"), F.col("c2").alias("x")), F.struct(F.col("c0").alias("v1"), F.col("c2").alias("v3"), F.col("c1").alias("x")), F.struct(F.col("c1").alias("v1"), F.col("c2").alias("v3"), F.col("c0").alias("x")))).alias("t")).select("t.*")
     return corner.withColumnRenamed("x", "v0").join(corner.withColumnRenamed("x", "v2"), ["v1", "v3"]).where("v0 < v2").select("v0", "v1", "v2", "v3")
 
 
 def _clique(k: int):
-    return lambda g: clique_tuples(Source(g), k).toDF(*(f"v{i}" for i in range(k)))
+    return lambda g, src: clique_tuples(src, k).toDF(*(f"v{i}" for i in range(k)))
 
 
-def _house(g: Graph) -> DataFrame:
+def _house(g: Graph, src: Source) -> DataFrame:
     """A triangle on the edge (v1, v4) and a path of three edges between its ends."""
     a = g.arcs().select("v", "n")
     roof = a.select(F.col("v").alias("v1"), F.col("n").alias("v4")).where("v1 < v4").join(a.select(F.col("v").alias("v1"), F.col("n").alias("v0")), "v1").join(a.select(F.col("v").alias("v4"), F.col("n").alias("v0")), ["v4", "v0"])
@@ -202,5 +203,5 @@ HANDWRITTEN = {"uq1": _square, "uq2": _chordal, "uq3": _clique(4), "uq4": _house
 BASELINES = {"disk_rounds": disk_rounds, "edge_join": edge_join, "star_join": star_join, "twin_star_join": twin_star_join, "vertex_expand": vertex_expand, "wco_extend": wco_extend, "hypercube": hypercube}
 
 
-def handwritten(g: Graph, name: str) -> DataFrame:
-    return _columns(HANDWRITTEN[name](g), unlabelled(name))
+def handwritten(g: Graph, name: str, source: Source | None = None) -> DataFrame:
+    return _columns(HANDWRITTEN[name](g, source or Source(g)), unlabelled(name))

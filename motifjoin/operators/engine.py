@@ -7,25 +7,32 @@ graphs (cliques); a plan becomes one DataFrame of nested joins, which Spark runs
 from __future__ import annotations
 
 import math
+import tempfile
 import uuid
-from collections.abc import Iterable
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 from itertools import permutations
 
+import numpy as np
+import pyarrow as pa
 from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from motifjoin.graph import Graph, Stats, collect_stats, forward_triangles
+from motifjoin.graph import Graph, Stats, collect_stats, decode_ids, forward_triangles, packed_degree
 from motifjoin.plans.estimate import Estimator
 from motifjoin.plans.pattern import Pattern
 from motifjoin.plans.search import Join, Node, Plan, Unit, find_plan
-from motifjoin.sources.files import shared_path
+from motifjoin.sources.files import settle, shared_path
+
+#: Degree from which a star's root is a hub, whose arcs are dealt over so many salts when stars are opened.
+HUB_DEGREE, HUB_SALTS = 10_000, 32
 
 
 @dataclass(frozen=True)
 class BatchParams:
-    """Rows a reader hands on at once, and rows a join's partition should hold at most before it spills."""
+    """Rows that a batched join holds of a side at once, and rows of one key it keeps in memory before it spills; also how
+    many rows a partition should have."""
 
     batch_rows: int = 10_000
     spill_threshold: int = 10_000_000
@@ -36,6 +43,8 @@ class Source:
     """What units are computed from; arcs and local graphs are shared by all units of a query."""
 
     graph: Graph
+    #: Degree from which roots are hubs; None where no vertex is one.
+    hubs: int | None = None
     _kept: dict = field(default_factory=dict)
 
     def arcs(self) -> DataFrame:
@@ -111,11 +120,26 @@ def star_matches(src: Source, p: Pattern, u: Unit, order=frozenset(), semantics:
         one = arcs.select(F.col("v").alias(f"v{u.root}"), F.col("n").alias(f"v{leaf}"))
         if src.graph.edge_labelled and p.elabels[k] is None:
             one = one.distinct()
-        out = one if out is None else _join_on(out, one, [u.root], checks(p, order, semantics, bound, [u.root, leaf]))
+        conditions = checks(p, order, semantics, bound, [u.root, leaf])
+        if out is None:
+            out = one
+        elif src.hubs is None:
+            out = _join_on(out, one, [u.root], conditions)
+        else:
+            out = _salted_join(out, one, f"v{u.root}", f"v{bound[-1]}", conditions, src.hubs)
         bound.append(leaf)
     return out.select(*(f"v{v}" for v in u.vertices))
 
 
+def _salted_join(left: DataFrame, right: DataFrame, root: str, by: str, conditions: list[Column], hub: int) -> DataFrame:
+    """Join on the root, where a hub's rows on the left are dealt by a leaf over salts and its arcs on the right go to all of
+    them; the root's degree is read off its id.  Other roots have one salt, so nothing of them is copied."""
+    heavy = packed_degree(root) >= hub
+    left = left.withColumn("salt", F.when(heavy, F.pmod(F.xxhash64(by), F.lit(HUB_SALTS))).otherwise(0).cast("int"))
+    right = right.withColumn("salt_r", F.explode(F.when(heavy, F.sequence(F.lit(0), F.lit(HUB_SALTS - 1))).otherwise(F.array(F.lit(0))))).withColumnRenamed(root, f"{root}_r")
+    return left.join(right, _all([F.col(root) == F.col(f"{root}_r"), F.col("salt") == F.col("salt_r"), *conditions])).drop("salt", "salt_r", f"{root}_r")
+
+
 def clique_tuples(src: Source, k: int) -> DataFrame:
     """Each k-clique once, c0 < c1 < ..., found in the local graph of its smallest vertex.  No shuffle after the store."""
     rows = src.forward_maps()
@@ -195,36 +219,174 @@ def join_matches(left: DataFrame, right: DataFrame, node: Join, p: Pattern, orde
     return out.select(*(f"v{v}" for v in node.vertices))
 
 
-def batched_join(left: DataFrame, right: DataFrame, node: Join, p: Pattern, params: BatchParams, rows: float, order=frozenset(), semantics: str = "iso", passes: int = 1) -> DataFrame:
-    """A join in bounded memory: both sides dealt by key over so many partitions that each holds at most the threshold,
-    sorted there with spilling, and merged key by key.  With ``passes`` the key space is cut once more and its parts
-    are joined one after another into the shared folder."""
+class Run:
+    """Rows of one key, read back batch by batch; what exceeds ``limit`` rows waits in a scratch file of the task."""
+
+    def __init__(self, batch: int, limit: int):
+        self.batch, self.limit, self.held, self.parts, self.file, self.spilled = batch, limit, 0, [], None, 0
+
+    def add(self, rows: np.ndarray) -> None:
+        if not len(rows):
+            return
+        self.parts.append(rows)
+        self.held += len(rows)
+        if self.held > self.limit:
+            self.file = self.file or tempfile.TemporaryFile()  # gone with the task
+            for x in self.parts:
+                np.save(self.file, x)
+                self.spilled += 1
+            self.parts, self.held = [], 0
+
+    def __iter__(self) -> Iterator[np.ndarray]:
+        if self.file is not None:
+            self.file.seek(0)
+            for _ in range(self.spilled):
+                yield from self._cut(np.load(self.file))
+            self.file.seek(0, 2)
+        for x in self.parts:
+            yield from self._cut(x)
+
+    def _cut(self, x: np.ndarray) -> Iterator[np.ndarray]:
+        for at in range(0, len(x), self.batch):
+            yield x[at : at + self.batch]
+
+
+def merge_sorted(chunks: Iterable[np.ndarray], keys: int, params: BatchParams) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of left and right rows with equal keys, about ``batch_rows`` at a time.
+
+    Rows come sorted, in chunks of any size: side (0 left, 1 right) in the first column, then the key, then the rest; of a key
+    the left side comes first.  Keys that fit into a batch are paired many at a time; of a larger one the left side becomes
+    a ``Run``, and every batch of its right side goes over it.  So one batch of either side is at hand, whatever a key holds.
+    """
+    size = params.batch_rows
+
+    def spread(rows: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """All pairs of whole keys, in slices of about a batch."""
+        if not len(rows):
+            return
+        edge = np.flatnonzero(np.r_[True, (rows[1:, 1 : keys + 1] != rows[:-1, 1 : keys + 1]).any(axis=1)])
+        ends = np.r_[edge[1:], len(rows)]
+        lefts = np.add.reduceat(rows[:, 0] == 0, edge)
+        rights = ends - edge - lefts
+        made = np.cumsum(lefts * rights)
+        lo = 0
+        while lo < len(edge):
+            hi = max(lo + 1, int(np.searchsorted(made, (made[lo - 1] if lo else 0) + size, side="right")))
+            start, nl, nr = edge[lo:hi], lefts[lo:hi], rights[lo:hi]
+            each = np.repeat(nr, nl)  # partners of every left row
+            left = np.repeat(start, nl) + np.arange(nl.sum()) - np.repeat(np.cumsum(nl) - nl, nl)
+            first = np.repeat(start + nl, nl)
+            right = np.repeat(first, each) + np.arange(each.sum()) - np.repeat(np.cumsum(each) - each, each)
+            if len(right):
+                yield rows[np.repeat(left, each)], rows[right]
+            lo = hi
+
+    def feed(run: Run, own: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """More rows of a run's key: left ones are kept, right ones meet all of them."""
+        run.add(own[own[:, 0] == 0])
+        right = own[own[:, 0] == 1]
+        for left in run if len(right) else ():
+            step = max(1, size // len(left))
+            for k in range(0, len(right), step):
+                part = right[k : k + step]
+                yield np.repeat(left, len(part), axis=0), np.tile(part, (len(left), 1))
+
+    buffer, run, key = None, None, None
+    for chunk in chunks:
+        for at in range(0, len(chunk), size):
+            buffer = chunk[at : at + size] if buffer is None or not len(buffer) else np.concatenate([buffer, chunk[at : at + size]])
+            if run is not None:
+                mine = (buffer[:, 1 : keys + 1] == key).all(axis=1)
+                yield from feed(run, buffer[mine])
+                buffer = buffer[~mine]
+                if not len(buffer):
+                    continue
+                run = None
+            cut = int(np.argmax((buffer[:, 1 : keys + 1] == buffer[-1, 1 : keys + 1]).all(axis=1)))
+            yield from spread(buffer[:cut])
+            buffer = buffer[cut:]
+            if len(buffer) >= size:
+                run, key = Run(size, params.spill_threshold), buffer[0, 1 : keys + 1].copy()
+                yield from feed(run, buffer)
+                buffer = buffer[:0]
+    if buffer is not None:
+        yield from spread(buffer)
+
+
+def batched_join(left: DataFrame, right: DataFrame, node: Join, p: Pattern, params: BatchParams, rows: float, order=frozenset(), semantics: str = "iso", passes: int = 1, tally=None) -> DataFrame:
+    """A join in bounded memory: both sides dealt by key over so many partitions that each holds about the threshold, sorted
+    there by Spark (which spills), and merged batch by batch (``merge_sorted``).  With ``passes`` the key space is cut once
+    more: both sides are written once by pass, and each pass reads only its own part.  ``tally``, an accumulator, counts
+    the batches handed on."""
     names = [f"v{k}" for k in node.key]
-    parts = max(1, min(100_000, math.ceil(max(rows, 1) / params.spill_threshold)))
-    deal = lambda df: df.repartition(parts, *names) if parts > 1 else df
+    only_left, only_right = ([f"v{v}" for v in side.vertices if v not in node.key] for side in (node.left, node.right))
+    columns = [*names, *only_left, *only_right]
+    blank = lambda cs: [F.lit(0).cast("long").alias(c) for c in cs]
+    both = left.select(F.lit(0).cast("long").alias("side"), *names, *only_left, *blank(only_right)).unionByName(right.select(F.lit(1).cast("long").alias("side"), *names, *blank(only_left), *only_right))
+    parts = max(int(left.sparkSession.conf.get("spark.sql.shuffle.partitions")), min(100_000, math.ceil(max(rows, 1) / params.spill_threshold)))
+    apart = _apart(p, order, semantics, node)
+    k, at = len(names), {c: i for i, c in enumerate(["side", *columns])}
+
+    def merge(batches):
+        def chunks():
+            for b in batches:
+                yield np.column_stack([b.column(i).to_numpy(zero_copy_only=False) for i in range(b.num_columns)]).astype(np.int64)
+
+        for x, y in merge_sorted(chunks(), k, params):
+            out = np.concatenate([x[:, 1 : 1 + k + len(only_left)], y[:, 1 + k + len(only_left) :]], axis=1)
+            keep = np.ones(len(out), dtype=bool)
+            for a, sign, b in apart:
+                u, v = out[:, at[a] - 1], out[:, at[b] - 1]
+                keep &= u < v if sign == "<" else u != v
+            if tally is not None:
+                tally.add(1)
+            out = out[keep]
+            if len(out):
+                yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(out[:, i])) for i in range(out.shape[1])], columns)
+
+    def joined(rows_: DataFrame) -> DataFrame:
+        return rows_.repartition(parts, *names).sortWithinPartitions(*names, "side").mapInArrow(merge, ", ".join(f"{c} long" for c in columns)).select(*(f"v{v}" for v in node.vertices))
+
     if passes <= 1:
-        return join_matches(deal(left), deal(right), node, p, order, semantics, "merge")
-    path = shared_path(left.sparkSession, "passes")
-    which = F.pmod(F.xxhash64(*names), F.lit(passes))
-    for k in range(passes):
-        join_matches(deal(left.where(which == k)), deal(right.where(which == k)), node, p, order, semantics, "merge").write.mode("append").parquet(path)
-    return left.sparkSession.read.parquet(path)
+        return joined(both)
+    spark, path, out = left.sparkSession, shared_path(left.sparkSession, "pass-input"), shared_path(left.sparkSession, "passes")
+    both.withColumn("pass", F.pmod(F.xxhash64(*names), F.lit(passes))).write.partitionBy("pass").parquet(path)
+    stored = spark.read.parquet(path)
+    for k_pass in range(passes):
+        joined(stored.where(F.col("pass") == k_pass).drop("pass")).write.mode("append").parquet(out)
+    return spark.read.parquet(out)
+
+
+def _apart(p: Pattern, order, semantics: str, node: Join) -> list[tuple[str, str, str]]:
+    """The conditions of ``checks`` as (column, < or !=, column)."""
+    left, right = set(node.left.vertices), set(node.right.vertices)
+    pairs = [(a, b) for a in sorted(left - right) for b in sorted(right - left)]
+    out = [(f"v{a}", "<", f"v{b}") for a, b in sorted(order) if (a, b) in pairs or (b, a) in pairs]
+    if semantics == "iso":
+        out += [(f"v{a}", "!=", f"v{b}") for a, b in pairs if (a, b) not in order and (b, a) not in order]
+    return out
 
 
-def settle_round(df: DataFrame, policy: str) -> DataFrame:
-    """memory: nothing; cache: kept by executors; checkpoint and disk: written to the shared folder and read again."""
+def settle_round(df: DataFrame, policy: str, copies: int = 1) -> DataFrame:
+    """memory: nothing; cache: kept by executors; checkpoint and disk: written to the shared folder and read again; ``copies``
+    writes as many times as a replicating file system would, and without compression."""
     if policy == "memory":
         return df
     if policy == "cache":
         return df.persist(StorageLevel.MEMORY_AND_DISK)
     if policy in ("disk", "checkpoint"):
         path = shared_path(df.sparkSession, policy)
-        df.write.parquet(path)
+        if copies > 1:
+            df.write.option("compression", "none").parquet(path)
+            for k in range(copies - 1):
+                df.sparkSession.read.schema(df.schema).parquet(path).write.option("compression", "none").parquet(f"{path}-copy{k}")
+        else:
+            df.write.parquet(path)
         return df.sparkSession.read.schema(df.schema).parquet(path)
     raise ValueError(f"unknown policy {policy!r}")
 
 
-def compile_plan(plan: Plan, src: Source, order=frozenset(), semantics: str = "iso", materialize: str = "memory", batch: BatchParams | None = None, estimate: Estimator | None = None, hint: str | None = None, passes: int = 1, observed: dict | None = None) -> DataFrame:
+def compile_plan(plan: Plan, src: Source, order=frozenset(), semantics: str = "iso", materialize: str = "memory", batch: BatchParams | None = None, estimate: Estimator | None = None, hint: str | None = None, passes: int = 1, observed: dict | None = None, copies: int = 1, tally=None) -> DataFrame:
     """The plan as one DataFrame.  Units of equal shape read equal subplans, whose exchanges Spark reuses."""
     p = plan.pattern
 
@@ -234,11 +396,11 @@ def compile_plan(plan: Plan, src: Source, order=frozenset(), semantics: str = "i
         left, right = build(node.left, False), build(node.right, False)
         if batch is not None:
             rows = max(estimate(node.left.mask), estimate(node.right.mask)) if estimate else 0
-            out = batched_join(left, right, node, p, batch, rows, order, semantics, passes)
+            out = batched_join(left, right, node, p, batch, rows, order, semantics, passes, tally)
         else:
             out = join_matches(left, right, node, p, order, semantics, hint)
         out = watch(out, node)
-        return out if top else settle_round(out, materialize)
+        return out if top else settle_round(out, materialize, copies)
 
     def watch(df: DataFrame, node: Node) -> DataFrame:
         if observed is None:
@@ -262,32 +424,51 @@ def apply_induced(df: DataFrame, g: Graph, p: Pattern) -> DataFrame:
     return df
 
 
-def match(graph: Graph, p: Pattern, plan: Plan | None = None, *, order="auto", semantics: str = "iso", induced: bool = False, output: str = "tuples", materialize: str = "memory", batch: BatchParams | None = None, join_hint: str | None = None, limit: int | None = None, model: str | None = None, shape: str = "bushy", overlap: bool = True, store: str = "clique", cost: str = "tuples", stats: Stats | None = None, passes: int = 1, star: str = "combos", observed: dict | None = None, source: Source | None = None) -> DataFrame:
+def match(graph: Graph, p: Pattern, plan: Plan | None = None, *, order="auto", semantics: str = "iso", induced: bool = False, output: str = "tuples", materialize: str = "memory", batch: BatchParams | None = None, join_hint: str | None = None, limit: int | None = None, model: str | None = None, shape: str = "bushy", overlap: bool = True, store: str = "clique", cost: str = "tuples", stats: Stats | None = None, passes: int = 1, star: str = "combos", observed: dict | None = None, source: Source | None = None, decode: bool = False, shortcut: bool = True, copies: int = 1, hub_degree: int = HUB_DEGREE, tally=None) -> DataFrame:
     """All subgraphs isomorphic to the pattern, each once.
 
     ``order`` is "auto" (symmetry breaking), a set of pairs, or None.  ``semantics`` "homo" lets vertices coincide.
-    ``output`` is tuples, count, per_vertex or sets.
+    ``output`` is tuples, count, per_vertex or sets.  ``decode`` gives original ids in place of ranks.  Counts of small shapes
+    that degrees or common neighbours tell are not enumerated, unless ``shortcut`` is off or an option asks for a plan.
+    ``star`` "lazy" has a schedule of its own and takes no option of plans' joins.
     """
     if semantics == "homo":
         order, store = frozenset(), "star"
-    order = p.order if order == "auto" else frozenset(order or ())
+    auto = order == "auto"
+    order = p.order if auto else frozenset(order or ())
+    lazy = star == "lazy"
+    if lazy and (batch is not None or passes > 1 or join_hint or materialize != "memory" or observed is not None):
+        raise ValueError("lazy stars take no batch, passes, join_hint, materialize or observed")
+    planned = plan is not None or batch is not None or passes > 1 or join_hint or materialize != "memory" or observed is not None or lazy
+    if output == "count" and shortcut and auto and semantics == "iso" and not induced and limit is None and not planned and not (graph.directed or graph.edge_labelled):
+        from .reductions import count_fast, counted_shape
+
+        if (name := counted_shape(p)) is not None:
+            return count_fast(graph, name)
     estimate = None
     if plan is None or batch is not None:
         model = model or ("labelled" if any(x is not None for x in p.labels) else "power_law")
-        stats = stats or collect_stats(graph, upto=max(2, p.n), pairs=model == "label_pair")
+        widest = max(len(p.neighbours(v)) for v in range(p.n))
+        stats = stats or collect_stats(graph, upto=max(2, p.n), pairs=model == "label_pair", pair_arity=widest)
         estimate = Estimator(p, stats, model, ordered=bool(order))
         plan = plan or find_plan(p, estimate, cost, shape, overlap, store)
     src = source or Source(graph)
-    if star == "lazy":
+    if stats is not None and graph.packed and stats.max_degree >= hub_degree:
+        src = Source(src.graph, hub_degree, src._kept)
+    if lazy:
         out = lazy_star_match(src, plan, order, semantics)
     else:
-        out = compile_plan(plan, src, order, semantics, materialize, batch, estimate, join_hint, passes, observed)
-    out = out.select(*(f"v{v}" for v in range(p.n)))
+        out = compile_plan(plan, src, order, semantics, materialize, batch, estimate, join_hint, passes, observed, copies, tally)
+    columns = [f"v{v}" for v in range(p.n)]
+    out = out.select(*columns)
     if induced:
         out = apply_induced(out, graph, p)
     if limit is not None:
         out = out.limit(limit)
-    return shape_output(out, p, output)
+    if decode and output in ("tuples", "sets"):
+        out = decode_ids(out, graph, columns)
+    out = shape_output(out, p, output)
+    return decode_ids(out, graph, ["id"]) if decode and output == "per_vertex" else out
 
 
 def shape_output(out: DataFrame, p: Pattern, output: str) -> DataFrame:
@@ -331,10 +512,10 @@ def _edges_of(p: Pattern, u: Unit) -> list[int]:
 
 
 def match_many(graph: Graph, patterns: dict[str, Pattern], **options) -> dict[str, DataFrame]:
-    """Several queries over one set of arcs and local graphs, which are kept and shared."""
+    """Several queries over one set of arcs and local graphs, which are written once and shared."""
     shared = Source(graph)
-    shared._kept["arcs"] = graph.arcs().persist()
-    shared._kept["fwd"] = shared.forward_maps().persist()
+    shared._kept["arcs"] = settle(graph.arcs(), "arcs")
+    shared._kept["fwd"] = settle(shared.forward_maps(), "local-graphs")
     stats = collect_stats(graph, upto=max(max(p.n for p in patterns.values()), 2))
     out = {}
     for name, p in patterns.items():

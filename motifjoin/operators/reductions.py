@@ -2,19 +2,32 @@
 
 from __future__ import annotations
 
-from itertools import product
+from itertools import permutations, product
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from motifjoin.graph import Graph, adjacency, degrees, forward_triangles
-from motifjoin.plans.pattern import Pattern
+from motifjoin.plans.pattern import Pattern, unlabelled
 from motifjoin.sources.files import settle
 from motifjoin.sources.tables import pairs_within
 
 from .baselines import _edge_order
 from .engine import Source, _all, clique_tuples
 
+#: Shapes whose count needs no tuples.
+COUNTED = ("wedge", "star3", "triangle", "uq1", "uq2", "uq3")
+
+
+def counted_shape(p: Pattern) -> str | None:
+    """The name of the unlabelled shape in ``COUNTED`` that the pattern has, if any."""
+    if p.n > 4 or p.directed or any(x is not None for x in (*p.labels, *p.elabels)):
+        return None
+    form = lambda q: min(tuple(sorted(tuple(sorted((m[a], m[b]))) for a, b in q.edges)) for m in permutations(range(q.n)))
+    mine = form(p)
+    return next((name for name in COUNTED if (q := unlabelled(name)).n == p.n and form(q) == mine), None)
+
+
 # --- counts -----------------------------------------------------------------------------------------------------------
 
 
@@ -101,10 +114,13 @@ def restrict(g: Graph, candidates: DataFrame) -> Graph:
 
 
 def merge_twins(g: Graph) -> tuple[Graph, DataFrame]:
-    """Vertices of equal label and equal neighbours become the smallest of them; also (id, twin) for all vertices."""
-    lists = adjacency(g).join(g.vertices.withColumnRenamed("id", "v"), "v")
-    first = lists.groupBy("label", "out").agg(F.min("v").alias("twin"))
-    twin = lists.join(first, ["label", "out"]).select(F.col("v").alias("id"), "twin")
+    """Vertices of equal label and equal neighbours become the smallest of them; also (id, twin) for all vertices.
+
+    Lists of neighbours are told apart by their SHA-256, so that none of them is a key.
+    """
+    lists = adjacency(g).select("v", F.sha2(F.concat_ws(",", F.col("out").cast("array<string>")), 256).alias("near")).join(g.vertices.withColumnRenamed("id", "v"), "v")
+    first = lists.groupBy("label", "near").agg(F.min("v").alias("twin"))
+    twin = lists.join(first, ["label", "near"]).select(F.col("v").alias("id"), "twin")
     keep = twin.where("id = twin").select("id")
     return restrict(g, keep), twin
 
@@ -116,14 +132,14 @@ def count_with_twins(matches: DataFrame, twin: DataFrame, p: Pattern) -> DataFra
     c (c - 1) ... (c - k + 1) choices.  Twins are never adjacent, so only unjoined query vertices can share a class.
     """
     size = twin.groupBy("twin").agg(F.count(F.lit(1)).alias("c"))
-    rows, total = matches, F.lit(1.0)
+    rows, total = matches, F.lit(1).cast("long")  # whole numbers, whose overflow raises
     for v in range(p.n):
         rows = rows.join(size.select(F.col("twin").alias(f"v{v}"), F.col("c").alias(f"c{v}")), f"v{v}")
         taken = F.lit(0)
         for u in range(v):
             taken = taken + (F.col(f"v{u}") == F.col(f"v{v}")).cast("int")
-        total = total * (F.col(f"c{v}") - taken)
-    return rows.agg(F.coalesce(F.sum(F.when(total > 0, total).otherwise(0)), F.lit(0)).cast("long").alias("matches"))
+        total = total * F.greatest(F.col(f"c{v}") - taken, F.lit(0).cast("long"))
+    return rows.agg(F.coalesce(F.sum(total.cast("decimal(38,0)")), F.lit(0)).cast("long").alias("matches"))
 
 
 def path_index(g: Graph, p: Pattern) -> DataFrame:

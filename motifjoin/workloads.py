@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -41,7 +41,7 @@ def open_graph(spark: SparkSession, sf_dir: str, name: str) -> Opened:
     key = (spark.sparkContext.applicationId, sf_dir, name)
     if key not in _opened:
         g = _BUILD[name](spark, sf_dir).prepare()
-        g = G.Graph(settle(g.edges, f"{name}-edges"), settle(g.vertices, f"{name}-vertices"), g.directed, g.labelled, g.edge_labelled)
+        g = replace(g, edges=settle(g.edges, f"{name}-edges"), vertices=settle(g.vertices, f"{name}-vertices"))
         src = Source(g)
         src._kept["fwd"] = settle(src.forward_maps(), f"{name}-local-graphs")
         _opened[key] = Opened(g, src, G.collect_stats(g, upto=6, pairs=g.labelled))
@@ -230,11 +230,11 @@ def _matches() -> None:
 def _baselines() -> None:
     for how, f in baselines.BASELINES.items():
         for name in ("uq1", "uq2", "uq3"):
-            add(f"{how}_{name}", on_graph("copurchase", lambda o, f=f, name=name: f(o.graph, unlabelled(name))), match_sql("copurchase", unlabelled(name)))
+            add(f"{how}_{name}", on_graph("copurchase", lambda o, f=f, name=name: f(o.graph, unlabelled(name), source=o.source, stats=o.stats)), match_sql("copurchase", unlabelled(name)))
     for how in ("edge_join", "vertex_expand", "wco_extend", "hypercube"):
-        add(f"{how}_lq2", on_graph("entity", lambda o, f=baselines.BASELINES[how]: f(o.graph, labelled("lq2"))), match_sql("entity", labelled("lq2")))
+        add(f"{how}_lq2", on_graph("entity", lambda o, f=baselines.BASELINES[how]: f(o.graph, labelled("lq2"), source=o.source, stats=o.stats)), match_sql("entity", labelled("lq2")))
     for name in baselines.HANDWRITTEN:
-        add(f"handwritten_{name}", on_graph("copurchase", lambda o, name=name: baselines.handwritten(o.graph, name)), match_sql("copurchase", unlabelled(name)))
+        add(f"handwritten_{name}", on_graph("copurchase", lambda o, name=name: baselines.handwritten(o.graph, name, o.source)), match_sql("copurchase", unlabelled(name)))
     for name in ("wedge", "star3", "triangle", "uq1", "uq2", "uq3"):
         add(f"count_fast_{name}", on_graph("copurchase", lambda o, name=name: reductions.count_fast(o.graph, name)), match_sql("copurchase", unlabelled(name), "count"))
 
@@ -256,10 +256,12 @@ def _baselines() -> None:
     path = f"SELECT {steps} FROM gb n JOIN gb c ON n.dst = c.src JOIN gb o ON c.dst = o.src WHERE n.sl = 8 AND n.dl = 5 AND c.dl = 2 AND o.dl = 0"
     add("path_index_lq4", on_graph("entity", index), _ranked("entity", f", m AS ({path}) SELECT DISTINCT 1 AS q, 0 AS parent, n AS id, r AS parent_id FROM m UNION ALL SELECT DISTINCT 2, 1, c, n FROM m UNION ALL SELECT DISTINCT 3, 2, o, c FROM m"))
 
-    shape = Pattern(4, ((0, 1), (0, 3), (1, 2), (2, 3)), (1, 3, 1, 3))
+    # Two parts of an order from the same supplier: a path, which orders do contain, and a 4-cycle by its features only.
+    path = Pattern(3, ((0, 1), (1, 2)), (1, 3, 1))
+    ring = Pattern(4, ((0, 1), (0, 3), (1, 2), (2, 3)), (1, 3, 1, 3))
     db = "SELECT DISTINCT l_orderkey AS graph_id, l_partkey AS p, l_suppkey AS s FROM lineitem"
-    add("contains_part_supplier", lambda s, d: reductions.contains(tables.order_graphs(s, d), shape), f"WITH e AS ({db}) SELECT DISTINCT a.graph_id FROM e a JOIN e b ON a.graph_id = b.graph_id AND a.p = b.p AND a.s <> b.s JOIN e c ON c.graph_id = a.graph_id AND c.s = a.s AND c.p <> a.p JOIN e d ON d.graph_id = a.graph_id AND d.s = b.s AND d.p = c.p")
-    add("contains_approx", lambda s, d: reductions.contains(tables.order_graphs(s, d), shape, approx=0.75).select("graph_id", F.round("share", 6).alias("share")), f"WITH e AS ({db}) SELECT graph_id, round(least(count(*), 4) / 4, 6) AS share FROM e GROUP BY graph_id HAVING least(count(*), 4) / 4 >= 0.75")
+    add("contains_part_supplier", lambda s, d: reductions.contains(tables.order_graphs(s, d), path), f"WITH e AS ({db}) SELECT graph_id FROM (SELECT graph_id, s, count(DISTINCT p) AS n FROM e GROUP BY ALL) WHERE n > 1 GROUP BY graph_id")
+    add("contains_approx", lambda s, d: reductions.contains(tables.order_graphs(s, d), ring, approx=0.75).select("graph_id", F.round("share", 6).alias("share")), f"WITH e AS ({db}) SELECT graph_id, round(least(count(*), 4) / 4, 6) AS share FROM e GROUP BY graph_id HAVING least(count(*), 4) / 4 >= 0.75")
 
 
 def _planning() -> None:
