@@ -19,9 +19,11 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors share; a private one only where the session names none (tests)."""
+    """The folder all executors share.  Only a session whose tasks run within the driver may name none: it gets a private one."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if not named:
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         named = f"file://{tempfile.mkdtemp(prefix='motifjoin-')}"
         spark.conf.set("spark.checkpoint.dir", named)
     return named
@@ -39,6 +41,22 @@ def settle(df: DataFrame, label: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(write_table(df, label))
 
 
+class Workspace:
+    """Tables an operator writes on its way; ``release`` deletes them once nothing reads them any more."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.paths = spark, []
+
+    def settle(self, df: DataFrame, label: str) -> DataFrame:
+        path = write_table(df, label)
+        self.paths.append(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def release(self) -> None:
+        while self.paths:
+            drop_table(self.spark, self.paths.pop())
+
+
 def drop_table(spark: SparkSession, path: str) -> None:
     target = spark._jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
@@ -59,6 +77,11 @@ def resident(key, build):
     return _resident[1]
 
 
+def text_key(name: str = "text"):
+    """A hash of the text: rows with equal id and equal key are one document, rows with equal id and different keys are two."""
+    return F.xxhash64(F.col(name).cast("string"))
+
+
 def text_or_empty(name: str = "text"):
     return F.coalesce(F.col(name).cast("string"), F.lit(""))
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import drop_table, write_table
+from .common import Workspace, drop_table, write_table
 
 
 def _print(df: DataFrame) -> tuple:
@@ -13,12 +13,12 @@ def _print(df: DataFrame) -> tuple:
     return r["n"], r["h"]
 
 
-def components(links: DataFrame, a: str, b: str, most_rounds: int = 60) -> DataFrame:
+def components(links: DataFrame, a: str, b: str, most_rounds: int = 60, ws: Workspace | None = None) -> DataFrame:
     """(node, root): every node of a link with the smallest node it can reach.
 
     Each round hangs a node's larger neighbours, then its smaller ones, onto its smallest; both are a grouped minimum
     with partial sums and a join that adaptive execution may split.  Rounds are written to the shared folder, and their
-    number grows with the logarithm of the longest chain.
+    number grows with the logarithm of the longest chain.  The last round's table goes with ``ws``.
     """
     spark = links.sparkSession
     # Every link as (larger, smaller).
@@ -43,5 +43,7 @@ def components(links: DataFrame, a: str, b: str, most_rounds: int = 60) -> DataF
             break
     else:
         raise RuntimeError("components did not settle")
+    if ws is not None:
+        ws.paths.append(path)
     members = edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
     return members.unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
