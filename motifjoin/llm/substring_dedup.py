@@ -6,63 +6,55 @@ any two places in equal windows some shift below 13 brings both onto such a plac
 anchor.  Places near an anchor that occurs twice are extended to whole windows, and the earliest place of each window is
 the one that stays.
 
+Anchors only propose places, for which 64 bits do.  Whole windows are told apart by 128 bits, made of 128-bit hashes of
+their words: among 10^13 different windows two would be taken for equal with a chance of about 10^-12.
+
 Tasks settle among themselves what repeats within their batch and send on one place per hash, packed by slices of the
-hash space; so a passage that a third of the texts share costs one entry per batch, not one per text.  Texts with equal words are folded
-first: in all but the earliest, every window occurred before.
+hash space; so a passage, or a whole text, that a third of the rows share costs one entry per batch, not one per row.
+Texts are dealt by id twice, to be extended and to be stripped; what is found about them travels packed.
 
-Null texts have no words; texts under 20 words lose none.  Rows with equal id and equal words are one document and get
-equal results; rows with equal id and different words are ordered by a hash of their words.  Null ids sort first.
-Empty tables give empty results.
+Null texts have no words; texts under 20 words lose none.  Rows with equal id and equal text are one document and get
+equal results; rows with equal id and different text are documents ordered by a hash of their text.  Null ids sort first.
+Empty tables give empty results.  Texts of any length are taken whole.  Columns of the input other than id, text and those
+carried are not looked at, so that their names may clash with any of ours.
 """
 
 from __future__ import annotations
 
 import struct
 import zlib
-from collections import defaultdict
 from hashlib import sha256
 
 import numpy as np
 import pandas as pd
-import xxhash
-from pyspark.sql import DataFrame
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import settle
-from .hashing import mix, windows, word_hashes
+from .common import Workspace, settle, text_key
+from .hashing import mix, wide_windows, windows, word_hashes
 
 WINDOW = 20
 #: A perfect difference cover; ANCHOR words fit behind any shift below PERIOD within a window.
 PERIOD, COVER = 13, (0, 1, 3, 9)
 ANCHOR = WINDOW - PERIOD + 1
-#: Words of the corpus to one slice of the hash space; slices are what the packed exchange is dealt by.
-SLICE_WORDS = 2_000_000
+#: Bytes of text to one slice of the hash space at most; there are as many slices as shuffle partitions at least.
+SLICE_BYTES = 12_000_000
 #: Texts whose entries a task holds at once.
 BATCH_ROWS = 2_500
-#: Bytes up to which a list of spans goes to every task rather than being shuffled with the texts.
-BROADCAST_BYTES = 48 << 20
 NO_ID = -(1 << 63)
 _IN_COVER = np.isin(np.arange(PERIOD), COVER)
-_ENTRY = np.dtype([("h", "<u8"), ("id", "<i8"), ("key", "<i8"), ("at", "<i4")])
+#: A place with the hash of what starts there; ``g`` is the second half of a window's hash.
+_PLACE = [("id", "<i8"), ("key", "<i8"), ("at", "<i4")]
+_ENTRY, _WIDE = np.dtype([("h", "<u8"), *_PLACE]), np.dtype([("h", "<u8"), ("g", "<u8"), *_PLACE])
 
 
 def _words(text: str | None) -> list[bytes]:
     return (text or "").encode("utf-8", "replace").split()
 
 
-def _rows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    return docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), F.col(text_col).cast("string").alias("text"))
-
-
-def outline(rows: DataFrame) -> DataFrame:
-    """id, key (a hash of the words), n_words and the digest of all words."""
-
-    def run(batches):
-        for b in batches:
-            joined = [(len(w), b" ".join(w)) for w in map(_words, b["text"])]
-            yield pd.DataFrame({"id": b["id"].array, "key": [xxhash.xxh64_intdigest(j) - (1 << 63) for _, j in joined], "n_words": [n for n, _ in joined], "full": [sha256(j).digest() for _, j in joined]})
-
-    return rows.mapInPandas(run, "id long, key long, n_words long, full binary")
+def _rows(docs: DataFrame, id_col: str, text_col: str, *more: Column) -> DataFrame:
+    return docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), text_key(text_col).alias("key"), F.col(text_col).cast("string").alias("text"), *more)
 
 
 def _spans(at: np.ndarray) -> bytes:
@@ -73,39 +65,45 @@ def _spans(at: np.ndarray) -> bytes:
     return np.stack([at[np.r_[0, cut + 1]], at[np.r_[cut, len(at) - 1]] + 1], axis=1).astype("<i4").tobytes()
 
 
-def _places(spans: list[bytes]) -> np.ndarray:
-    pairs = [p for s in spans for p in np.frombuffer(s, dtype="<i4").reshape(-1, 2)]
-    return np.unique(np.concatenate([np.arange(a, b) for a, b in pairs])) if pairs else np.zeros(0, dtype=np.int64)
+def _places(spans: bytes | None) -> np.ndarray:
+    pairs = np.frombuffer(spans or b"", dtype="<i4").reshape(-1, 2)
+    return np.concatenate([np.arange(a, b) for a, b in pairs]) if len(pairs) else np.zeros(0, dtype=np.int64)
+
+
+def _hash_columns(e: np.ndarray) -> list[str]:
+    return [c for c in ("h", "g") if c in e.dtype.names]
 
 
 def _sorted(e: np.ndarray) -> np.ndarray:
     """Entries by hash and then place; entries of repeated rows fall together."""
-    e = e[np.lexsort((e["at"], e["key"], e["id"], e["h"]))]
+    e = e[np.lexsort([e[c] for c in ("at", "key", "id", *_hash_columns(e)[::-1])])]
     return e[np.r_[True, e[1:] != e[:-1]]] if len(e) else e
 
 
 def _firsts(e: np.ndarray) -> np.ndarray:
     """Which sorted entries are the earliest of their hash."""
-    return np.r_[True, e["h"][1:] != e["h"][:-1]] if len(e) else np.zeros(0, dtype=bool)
+    if not len(e):
+        return np.zeros(0, dtype=bool)
+    return np.r_[True, np.logical_or.reduce([e[c][1:] != e[c][:-1] for c in _hash_columns(e)])]
 
 
 def _pack(e: np.ndarray, hashes: bool = True) -> bytes:
     """Entries in the order of their documents, by column: ids, keys and places nearly vanish, hashes stay as they are."""
-    meta = zlib.compress(e["id"].tobytes() + e["key"].tobytes() + e["at"].tobytes(), 1)
-    return struct.pack("<II", len(e), len(meta)) + meta + (e["h"].tobytes() if hashes else b"")
+    meta = zlib.compress(b"".join(e[c].tobytes() for c, _ in _PLACE), 1)
+    return struct.pack("<II", len(e), len(meta)) + meta + (b"".join(e[c].tobytes() for c in _hash_columns(e)) if hashes else b"")
 
 
-def _unpack(bodies: list[bytes], hashes: bool = True) -> np.ndarray:
+def _unpack(bodies, kind: np.dtype, hashes: bool = True) -> np.ndarray:
     """The entries of all ``bodies``, in one array; packed without hashes, they get 0 for them."""
     sizes = [struct.unpack_from("<II", x) for x in bodies]
-    e = np.zeros(sum(n for n, _ in sizes), dtype=_ENTRY)
+    e = np.zeros(sum(n for n, _ in sizes), dtype=kind)
     lo = 0
     for x, (n, size) in zip(bodies, sizes, strict=True):
         meta, own = zlib.decompress(x[8 : 8 + size]), e[lo : lo + n]
         own["id"], own["key"] = np.frombuffer(meta, "<i8", n), np.frombuffer(meta, "<i8", n, 8 * n)
         own["at"] = np.frombuffer(meta, "<i4", n, 16 * n)
-        if hashes:
-            own["h"] = np.frombuffer(x, "<u8", n, 8 + size)
+        for k, c in enumerate(_hash_columns(e) if hashes else ()):
+            own[c] = np.frombuffer(x, "<u8", n, 8 + size + 8 * n * k)
         lo += n
     return e
 
@@ -118,25 +116,36 @@ def _by_document(found: np.ndarray):
             yield int(found["id"][lo]), int(found["key"][lo]), _spans(np.unique(found["at"][lo:hi]))
 
 
-def _key(words: list[bytes]) -> int:
-    return xxhash.xxh64_intdigest(b" ".join(words)) - (1 << 63)
-
-
-def _entries(b: pd.DataFrame, places_of) -> np.ndarray:
+def _entries(b: pd.DataFrame, places_of, kind: np.dtype) -> np.ndarray:
     out = []
     for row in b.itertuples(index=False):
-        words = _words(row.text)
-        key = _key(words)
-        h, at = places_of(row, words, key)
+        at, *hashes = places_of(row, _words(row.text))
         if len(at):
-            e = np.empty(len(at), dtype=_ENTRY)
-            e["h"], e["id"], e["key"], e["at"] = h, row.id, key, at
+            e = np.empty(len(at), dtype=kind)
+            e["id"], e["key"], e["at"] = row.id, row.key, at
+            for c, h in zip(_hash_columns(e), hashes, strict=True):
+                e[c] = h
             out.append(e)
-    return _sorted(np.concatenate(out)) if out else np.zeros(0, dtype=_ENTRY)
+    return _sorted(np.concatenate(out)) if out else np.zeros(0, dtype=kind)
+
 
+def _split(e: np.ndarray, part: np.ndarray):
+    """(part, its entries in the order of their documents)."""
+    turn = np.lexsort((e["at"], e["key"], e["id"], part))
+    e, part = e[turn], part[turn]
+    edges = [*np.flatnonzero(np.r_[True, part[1:] != part[:-1]]).tolist(), len(e)] if len(e) else []
+    for lo, hi in zip(edges, edges[1:], strict=False):
+        yield int(part[lo]), e[lo:hi]
+
+
+def _by_part(found: np.ndarray, parts: int) -> list[tuple[int, bytes]]:
+    """Entries, without their hashes, packed by the part their document falls into."""
+    part = (mix(found["id"].view(np.uint64) ^ found["key"].view(np.uint64)) % np.uint64(parts)).astype(np.int64)
+    return [(p, _pack(x, hashes=False)) for p, x in _split(found, part)]
 
-def _exchange(rows: DataFrame, places_of, slices: int, keep_first: bool, label: str) -> DataFrame:
-    """(id, keys, spans): the places of hashes that occur more than once, with ``keep_first`` without each hash's earliest."""
+
+def _exchange(rows: DataFrame, places_of, kind: np.dtype, slices: int, keep_first: bool, label: str, ws: Workspace) -> DataFrame:
+    """(id, key, spans): the places of hashes that occur more than once, with ``keep_first`` without each hash's earliest."""
 
     def repeated(e: np.ndarray, first: np.ndarray) -> np.ndarray:
         again = np.zeros(len(e), dtype=bool)
@@ -146,7 +155,7 @@ def _exchange(rows: DataFrame, places_of, slices: int, keep_first: bool, label:
     def local(batches):
         for whole in batches:
             for at in range(0, len(whole), BATCH_ROWS):
-                e = _entries(whole.iloc[at : at + BATCH_ROWS], places_of)
+                e = _entries(whole.iloc[at : at + BATCH_ROWS], places_of, kind)
                 first = _firsts(e)
                 # Of each hash the earliest place goes out by hash (kind 1); the others are settled here (kind 0).
                 sent = e[first]
@@ -155,116 +164,76 @@ def _exchange(rows: DataFrame, places_of, slices: int, keep_first: bool, label:
                 yield pd.DataFrame(packed + settled, columns=["kind", "part", "body"])
 
     def remote(g: pd.DataFrame) -> pd.DataFrame:
-        e = _sorted(_unpack(g["body"]))
+        e = _sorted(_unpack(g["body"], kind))
         return pd.DataFrame(_by_part(repeated(e, _firsts(e)), slices), columns=["part", "body"])
 
     def gathered(g: pd.DataFrame) -> pd.DataFrame:
-        """Spans by id of all that slices and batches found for one part of the documents."""
-        found = _unpack(g["body"], hashes=False)
-        keys, spans = defaultdict(list), defaultdict(list)
-        for i, k, s in _by_document(found):
-            keys[i].append(k)
-            spans[i].append(s)
-        return pd.DataFrame({"id": list(keys), "keys": list(keys.values()), "spans": list(spans.values())})
-
-    packed = settle(rows.mapInPandas(local, "kind int, part long, body binary"), label)
+        """Spans by document of all that slices and batches found for one part of the documents."""
+        return pd.DataFrame(list(_by_document(_unpack(g["body"], _ENTRY, hashes=False))), columns=["id", "key", "spans"])
+
+    packed = ws.settle(rows.mapInPandas(local, "kind int, part long, body binary"), label)
     far = packed.where("kind = 1").select("part", "body").groupBy("part").applyInPandas(remote, "part long, body binary")
     near = packed.where("kind = 0").select("part", "body")
-    return near.unionByName(far).groupBy("part").applyInPandas(gathered, "id long, keys array<long>, spans array<binary>")
-
-
-def _by_part(found: np.ndarray, parts: int) -> list[tuple[int, bytes]]:
-    """Entries, without their hashes, packed by the part their document's id falls into."""
-    part = (mix(found["id"].view(np.uint64)) % np.uint64(parts)).astype(np.int64)
-    return [(p, _pack(x, hashes=False)) for p, x in _split(found, part)]
-
-
-def _split(e: np.ndarray, part: np.ndarray):
-    """(part, its entries in the order of their documents)."""
-    turn = np.lexsort((e["at"], e["key"], e["id"], part))
-    e, part = e[turn], part[turn]
-    edges = [*np.flatnonzero(np.r_[True, part[1:] != part[:-1]]).tolist(), len(e)] if len(e) else []
-    for lo, hi in zip(edges, edges[1:], strict=False):
-        yield int(part[lo]), e[lo:hi]
-
-
-def _attach(rows: DataFrame, side: DataFrame, label: str) -> DataFrame:
-    """The rows that ``side`` has, by id; both are dealt by id, whatever their sizes."""
-    return rows.join(settle(side, label).hint("merge"), "id")
+    return near.unionByName(far).groupBy("part").applyInPandas(gathered, "id long, key long, spans binary")
 
 
-def _own(row, key: int) -> np.ndarray:
-    """Places noted for a row's own words; other rows may have its id."""
-    return _places([s for k, s in zip(row.keys, row.spans, strict=True) if k == key])
-
-
-def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Outline of all rows; copies of earlier rows by id and key; (id, keys, spans): starts of windows that occurred before."""
+def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, key, spans): the starts of windows that occurred before; documents without any are absent."""
+    spark = docs.sparkSession
+    ws = Workspace(spark)
     rows = _rows(docs, id_col, text_col)
-    lines = settle(outline(rows), "outline")
-    total = lines.agg(F.sum("n_words").alias("n")).first()["n"] or 0
-    slices = 1 + total // SLICE_WORDS
-    firsts = lines.where(F.col("n_words") >= WINDOW).groupBy("full").agg(F.min("id").alias("first_id"))
-    copies = settle(lines.join(firsts, "full").where("id > first_id").select("id", "key", "n_words").distinct(), "copies")
-    by_id = copies.groupBy("id").agg(F.collect_list("key").alias("copied"))
-    first_rows = rows.join(F.broadcast(by_id) if copies.count() <= BROADCAST_BYTES // 48 else by_id, "id", "left")
-
-    def anchors(row, words, key):
-        if row.copied is not None and key in row.copied:
+    total = docs.agg(F.sum(F.octet_length(F.col(text_col).cast("string"))).alias("n")).first()["n"] or 0
+    slices = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1 + total // SLICE_BYTES)
+
+    def anchors(row, words):
+        if len(words) < WINDOW:
             return (), ()
-        h = windows(word_hashes(words), ANCHOR) if len(words) >= WINDOW else np.zeros(0, dtype=np.uint64)
+        h = windows(word_hashes(words), ANCHOR)
         at = np.flatnonzero(_IN_COVER[np.arange(len(h)) % PERIOD])
-        return h[at], at
+        return at, h[at]
 
-    def extended(row, words, key):
-        h = windows(word_hashes(words), WINDOW)
+    def extended(row, words):
+        h, g = wide_windows(words, WINDOW)
         edge = np.zeros(len(h) + 1, dtype=np.int64)
-        a = _own(row, key)
-        lo, hi = np.clip(a - (WINDOW - ANCHOR), 0, len(h)), np.clip(a + 1, 0, len(h))
-        np.add.at(edge, lo, 1)
-        np.add.at(edge, hi, -1)
+        a = _places(row.spans)
+        np.add.at(edge, np.clip(a - (WINDOW - ANCHOR), 0, len(h)), 1)
+        np.add.at(edge, np.clip(a + 1, 0, len(h)), -1)
         at = np.flatnonzero(np.cumsum(edge[:-1]) > 0)
-        return h[at], at
+        return at, h[at], g[at]
 
-    candidates = _exchange(first_rows, anchors, slices, False, "anchors")
-    before = _exchange(_attach(rows, candidates, "candidates"), extended, slices, True, "windows")
-    return lines, copies, before
+    candidates = ws.settle(_exchange(rows, anchors, _ENTRY, slices, False, "anchors", ws), "candidates")
+    before = settle(_exchange(rows.join(candidates, ["id", "key"]), extended, _WIDE, slices, True, "windows", ws), "before")
+    ws.release()
+    return before
 
 
-def strip_text(text: str, starts: np.ndarray) -> tuple[int, list[bytes]]:
-    """How many words the windows at ``starts`` cover, and the words that stay."""
-    words = _words(text)
+def strip_text(words: list[bytes], starts: np.ndarray) -> list[bytes]:
+    """The words that no window at ``starts`` covers."""
     edge = np.zeros(len(words) + 1, dtype=np.int64)
     np.add.at(edge, starts, 1)
     np.add.at(edge, np.minimum(starts + WINDOW, len(words)), -1)
-    gone = np.cumsum(edge[:-1]) > 0
-    return int(gone.sum()), [w for w, g in zip(words, gone.tolist(), strict=True) if not g]
+    return [w for w, over in zip(words, np.cumsum(edge[:-1]).tolist(), strict=True) if not over]
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
-    """id, n_words, n_removed and kept_sha256 of every row; with ``with_text`` also key and the kept text (null if untouched)."""
-    lines, copies, before = repeated_windows(docs, id_col, text_col)
-    rows = _rows(docs, id_col, text_col)
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None, with_text: bool = False) -> DataFrame:
+    """id, n_words, n_removed and kept_sha256 of every row; ``carry`` adds columns of the input in a struct of that name, and
+    ``with_text`` the text: as it was where nothing goes, else the kept words joined by blanks."""
+    before = repeated_windows(docs, id_col, text_col)
+    carried = F.struct(*carry) if carry else F.lit(True)
+    rows = _rows(docs, id_col, text_col, carried.alias("carry")).join(before, ["id", "key"], "left")
+    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema if f.name == "carry"]
 
     def run(batches):
         for b in batches:
-            out = []
-            for row in b.itertuples(index=False):
-                key = _key(_words(row.text))
-                n, kept = strip_text(row.text, _own(row, key))
+            found = []
+            for text, spans in zip(b.column("text").to_pylist(), b.column("spans").to_pylist(), strict=True):
+                words = _words(text)
+                kept = strip_text(words, _places(spans)) if spans else words
                 joined = b" ".join(kept)
-                out.append((row.id, key, n, sha256(joined).digest(), joined.decode() if with_text else None))
-            yield pd.DataFrame(out, columns=["id", "key", "n_removed", "sha", "kept_text"])
-
-    touched = _attach(rows, before, "before").mapInPandas(run, "id long, key long, n_removed long, sha binary, kept_text string").where("n_removed > 0").dropDuplicates(["id", "key"])
-    empty = F.lit(sha256(b"").digest())
-    whole = copies.select("id", "key", F.col("n_words").alias("n_removed"), empty.alias("sha"), F.lit("").alias("kept_text"))
-    changed = touched.unionByName(whole)
-    joined = lines.join(changed, ["id", "key"], "left")
-    return joined.select(
-        F.nullif(F.col("id"), F.lit(NO_ID)).alias(id_col),
-        "n_words",
-        F.coalesce("n_removed", F.lit(0).cast("long")).alias("n_removed"),
-        F.lower(F.hex(F.coalesce("sha", "full"))).alias("kept_sha256"),
-        *(["key", "kept_text"] if with_text else []),
-    )
+                changed = len(kept) < len(words)
+                found.append((len(words), len(words) - len(kept), sha256(joined).hexdigest(), (joined.decode() if changed else text) if with_text else None))
+            n, gone, sha, texts = zip(*found, strict=True) if found else ((), (), (), ())
+            yield pa.RecordBatch.from_arrays([b.column("id"), b.column("carry"), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(sha, pa.string()), pa.array(texts, pa.string())], ["id", "carry", "n_words", "n_removed", "kept_sha256", "kept_text"])
+
+    done = rows.select("id", "text", "spans", "carry").mapInArrow(run, f"id long, {fields[0]}, n_words long, n_removed long, kept_sha256 string, kept_text string")
+    return done.select(F.nullif(F.col("id"), F.lit(NO_ID)).alias(id_col), "n_words", "n_removed", "kept_sha256", *(["carry"] if carry else []), *(["kept_text"] if with_text else []))
