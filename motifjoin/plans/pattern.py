@@ -7,6 +7,7 @@ from collections.abc import Iterable
 from dataclasses import dataclass, field
 from functools import cached_property
 from itertools import combinations, permutations
+from math import factorial
 
 
 @dataclass(frozen=True)
@@ -134,9 +135,14 @@ def order_share(vertices: Iterable[int], order: Iterable[tuple[int, int]]) -> fl
     if not rules:
         return 1.0
     touched = sorted({x for r in rules for x in r})
-    all_of = list(permutations(range(len(touched))))
-    at = {v: k for k, v in enumerate(touched)}
-    return sum(all(p[at[a]] < p[at[b]] for a, b in rules) for p in all_of) / len(all_of)
+    below = [sum(1 << touched.index(a) for a, b in rules if b == v) for v in touched]
+    # Ways to lay the vertices down one after another, each behind those that must stand before it.
+    ways = [1] + [0] * ((1 << len(touched)) - 1)
+    for laid, n in enumerate(ways):
+        for k, need in enumerate(below) if n else ():
+            if not laid >> k & 1 and need & ~laid == 0:
+                ways[laid | 1 << k] += ways[laid]
+    return ways[-1] / factorial(len(touched))
 
 
 @dataclass(frozen=True)
