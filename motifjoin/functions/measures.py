@@ -19,32 +19,42 @@ MEASURES = "run string, query string, graph string, metric string, value double"
 
 
 def run_timed(spark: SparkSession, work: Callable[[], DataFrame], run: str, query: str, graph: str, repeats: int = 3) -> DataFrame:
-    """Mean wall seconds, and the slowest task's seconds, over some runs; the work is computed whole and thrown away."""
-    wall, slowest = [], []
+    """Means over some runs: wall seconds, the slowest task's seconds, MB shuffled and spilled, and the peak of a task's
+    execution memory in MB; the work is computed whole and thrown away."""
+    totals: dict[str, float] = {}
     for k in range(repeats):
         group = f"{run}-{query}-{graph}-{k}-{time.time_ns()}"
         spark.sparkContext.setJobGroup(group, group)
         began = time.time()
         work().write.format("noop").mode("overwrite").save()
-        wall.append(time.time() - began)
-        slowest.append(_slowest_task(spark, group))
+        found = {"wall_s": time.time() - began, **_stage_totals(spark, group)}
+        totals = {m: totals.get(m, 0.0) + v / repeats for m, v in found.items()}
     spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
-    rows = [(run, query, graph, "wall_s", sum(wall) / repeats), (run, query, graph, "slowest_task_s", sum(slowest) / repeats)]
-    return spark.createDataFrame(rows, MEASURES)
+    return spark.createDataFrame([(run, query, graph, m, v) for m, v in totals.items()], MEASURES)
 
 
-def _slowest_task(spark: SparkSession, group: str) -> float:
+def _stage_totals(spark: SparkSession, group: str) -> dict[str, float]:
+    """What Spark's own bookkeeping has of the stages of a job group; skipped stages have nothing."""
     tracker, store = spark.sparkContext.statusTracker(), spark.sparkContext._jsc.sc().statusStore()
-    worst = 0.0
-    for job in tracker.getJobIdsForGroup(group):
-        info = tracker.getJobInfo(job)
-        for stage in info.stageIds if info else ():
-            try:
-                tasks = store.taskList(stage, 0, 100_000)
-                worst = max([worst, *(tasks.apply(i).duration().get() / 1000 for i in range(tasks.size()) if tasks.apply(i).duration().isDefined())])
-            except Exception:  # noqa: BLE001 - a skipped stage has no attempt
-                continue
-    return worst
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    out = {"slowest_task_s": 0.0, "shuffle_mb": 0.0, "spill_mb": 0.0, "peak_task_mb": 0.0}
+    stages = {s for job in tracker.getJobIdsForGroup(group) if (info := tracker.getJobInfo(job)) for s in info.stageIds}
+    for stage in stages:
+        if tracker.getStageInfo(stage) is None:  # skipped
+            continue
+        last = store.lastStageAttempt(stage)
+        if str(last.status()) != "COMPLETE":
+            continue
+        out["shuffle_mb"] += last.shuffleWriteBytes() / 1e6
+        out["spill_mb"] += last.diskBytesSpilled() / 1e6
+        tasks = store.taskList(stage, last.attemptId(), 1_000_000)
+        for i in range(tasks.size()):
+            t = tasks.apply(i)
+            if t.duration().isDefined():
+                out["slowest_task_s"] = max(out["slowest_task_s"], t.duration().get() / 1000)
+            if t.taskMetrics().isDefined():
+                out["peak_task_mb"] = max(out["peak_task_mb"], t.taskMetrics().get().peakExecutionMemory() / 1e6)
+    return out
 
 
 def speedup(times: DataFrame, base: str) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -56,6 +57,42 @@ def label_pair_cube(g: Graph) -> DataFrame:
     return g.edges.select(lo, hi).cube("label_a", "label_b").agg(F.count(F.lit(1)).alias("n"))
 
 
+def label_pair_rollup(g: Graph) -> DataFrame:
+    """Edges by the labels of both ends, with totals by the smaller label and in all."""
+    lo, hi = F.least("slabel", "dlabel").alias("label_a"), F.greatest("slabel", "dlabel").alias("label_b")
+    return g.edges.select(lo, hi).rollup("label_a", "label_b").agg(F.count(F.lit(1)).alias("n"))
+
+
+def label_margins(g: Graph) -> DataFrame:
+    """Edges by the label of either end alone: grouping sets without pairs and total."""
+    lo, hi = F.least("slabel", "dlabel").alias("label_a"), F.greatest("slabel", "dlabel").alias("label_b")
+    return g.edges.select(lo, hi).groupingSets([["label_a"], ["label_b"]], "label_a", "label_b").agg(F.count(F.lit(1)).alias("n"))
+
+
+def median_degree(g: Graph) -> DataFrame:
+    """label, median: the lower median of the degrees of each label, by an aggregate function of our own."""
+    from pyspark.sql.functions import pandas_udf
+
+    @pandas_udf("long")
+    def lower_median(x: pd.Series) -> int:
+        return int(x.sort_values(ignore_index=True)[(len(x) - 1) // 2])
+
+    return degrees(g).join(g.vertices, "id").groupBy("label").agg(lower_median("degree").alias("median"))
+
+
+def above_average(g: Graph) -> DataFrame:
+    """Vertices whose degree is above the mean of all: a scalar subquery."""
+    degrees(g).createOrReplaceTempView("mj_degrees")
+    return g.edges.sparkSession.sql("SELECT id, degree FROM mj_degrees WHERE degree > (SELECT avg(degree) FROM mj_degrees)")
+
+
+def approximate_neighbours(g: Graph, rsd: float = 0.02) -> DataFrame:
+    """label, exact, near: how many different vertices the label's vertices are joined to, and whether the sketch's figure lies
+    within four of its standard deviations."""
+    d = g.arcs().groupBy("vlabel").agg(F.count_distinct("n").alias("exact"), F.approx_count_distinct("n", rsd).alias("about"))
+    return d.select(F.col("vlabel").alias("label"), "exact", (F.abs(F.col("about") - F.col("exact")) <= 4 * rsd * F.col("exact") + 1).alias("near"))
+
+
 def top_per_label(g: Graph, k: int) -> DataFrame:
     """The k vertices of highest degree of each label."""
     d = degrees(g).join(g.vertices, "id")

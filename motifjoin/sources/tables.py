@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -59,18 +61,33 @@ def shared_line_all(spark: SparkSession, sf_dir: str) -> Graph:
     return Graph.from_edges(pairs_within(shared_line_members(spark, sf_dir), "line", "doc_id"))
 
 
+#: Vectors that are compared with as many others at once.
+SIMILARITY_BLOCK = 2_048
+
+
 def similarity(spark: SparkSession, sf_dir: str, least: float = 0.3) -> Graph:
-    """Vectors with a cosine of at least ``least``, compared block by block; label is the vector's label."""
+    """Vectors with a cosine of at least ``least``; label is the vector's label.
+
+    So low a bound lets no index leave pairs out, so all are compared: as products of blocks of vectors, each block packed
+    into one row, each pair of blocks met once.  Only the pairs found become rows.  Null vectors have no edges.
+    """
     v = table(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"), "label")
-    norm = F.sqrt(F.aggregate("x", F.lit(0.0), lambda a, t: a + t * t))
-    unit = v.select("vec_id", "label", F.transform("x", lambda t: t / norm).alias("x"))
-    blocks = 8
-    block = F.pmod(F.col("vec_id"), F.lit(blocks)).cast("int")
-    left = unit.select(F.col("vec_id").alias("src"), F.col("x").alias("a"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
-    right = unit.select(F.col("vec_id").alias("dst"), F.col("x").alias("b"), block.alias("block"))
-    dot = F.aggregate(F.zip_with("a", "b", lambda s, t: s * t), F.lit(0.0), lambda acc, t: acc + t)
-    e = left.join(right, "block").where((F.col("src") < F.col("dst")) & (dot >= least)).select("src", "dst")
-    return Graph.from_edges(e, unit.select(F.col("vec_id").alias("id"), "label"), vertex_label="label")
+    blocks = max(1, -(-v.count() // SIMILARITY_BLOCK))
+    packed = v.where("x is not null").withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")).groupBy("block").agg(F.collect_list("vec_id").alias("ids"), F.collect_list("x").alias("xs"))
+    left = packed.select("*", F.explode(F.sequence(F.col("block"), F.lit(blocks - 1))).alias("other"))
+    right = packed.select(F.col("block").alias("other"), F.col("ids").alias("ids_b"), F.col("xs").alias("xs_b"))
+
+    def products(batches):
+        for b in batches:
+            for row in b.itertuples(index=False):
+                unit = lambda xs: (m := np.array([np.asarray(x) for x in xs])) / np.linalg.norm(m, axis=1, keepdims=True)
+                i, j = np.nonzero(unit(row.xs) @ unit(row.xs_b).T >= least)
+                one, two = np.asarray(row.ids)[i], np.asarray(row.ids_b)[j]
+                keep = one < two if row.block == row.other else one != two
+                yield pd.DataFrame({"src": np.minimum(one, two)[keep], "dst": np.maximum(one, two)[keep]})
+
+    e = left.join(right, "other").mapInPandas(products, "src long, dst long")
+    return Graph.from_edges(e, v.select(F.col("vec_id").alias("id"), "label"), vertex_label="label")
 
 
 def page_links(spark: SparkSession, sf_dir: str) -> DataFrame:

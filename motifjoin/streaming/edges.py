@@ -67,8 +67,21 @@ def delta_matches(old: DataFrame, new: DataFrame, p: Pattern) -> DataFrame:
     return total
 
 
+def _batches(spark: SparkSession, path: str) -> list[int]:
+    """Numbers of the batches that have a folder below ``path``."""
+    folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+    files = folder.getFileSystem(spark._jsc.hadoopConfiguration())
+    names = [x.getPath().getName() for x in files.listStatus(folder)] if files.exists(folder) else []
+    return sorted(int(n.removeprefix("batch=")) for n in names if n.startswith("batch="))
+
+
+def distinct_events(events: DataFrame, late: str = "10 minutes") -> DataFrame:
+    """Events once each: repeats of an id that come within the watermark are dropped, and ids beyond it forgotten."""
+    return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
+
+
 def incremental_match(edges: DataFrame, p: Pattern, edge_path: str, match_path: str, checkpoint: str):
-    """Starts a query that takes a stream of edges (src < dst), and appends their new matches and then the edges.
+    """Starts a query that takes a stream of edges (src < dst), and appends the new ones and then their matches.
 
     Each batch goes to a folder of its own number and is overwritten when a batch is repeated, so results are exact
     after failures; a batch reads only the folders of earlier batches.
@@ -76,17 +89,12 @@ def incremental_match(edges: DataFrame, p: Pattern, edge_path: str, match_path:
 
     def step(batch: DataFrame, number: int) -> None:
         spark = batch.sparkSession
-        empty = spark.createDataFrame([], "src long, dst long")
-        try:
-            past = spark.read.parquet(edge_path).where(F.col("batch") < number).select("src", "dst") if number else empty
-        except Exception as e:
-            if "PATH_NOT_FOUND" not in str(e) and "UNABLE_TO_INFER" not in str(e):
-                raise
-            past = empty
-        fresh = batch.select("src", "dst").distinct().join(past, ["src", "dst"], "left_anti").persist()
+        earlier = [x for x in _batches(spark, edge_path) if x < number]
+        past = spark.read.schema("src long, dst long").parquet(*(f"{edge_path}/batch={x}" for x in earlier)) if earlier else spark.createDataFrame([], "src long, dst long")
+        # Written first, so that the joins read it back rather than work it out for every place of the pattern.
+        batch.select("src", "dst").distinct().join(past, ["src", "dst"], "left_anti").write.mode("overwrite").parquet(f"{edge_path}/batch={number}")
+        fresh = spark.read.schema("src long, dst long").parquet(f"{edge_path}/batch={number}")
         delta_matches(past, fresh, p).write.mode("overwrite").parquet(f"{match_path}/batch={number}")
-        fresh.write.mode("overwrite").parquet(f"{edge_path}/batch={number}")
-        fresh.unpersist()
 
     return edges.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).start()
 

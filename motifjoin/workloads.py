@@ -32,7 +32,7 @@ class Opened:
     stats: G.Stats
 
 
-_BUILD = {"copurchase": tables.copurchase, "copurchase_open": lambda s, d: tables.copurchase(s, d, True), "coactivity": tables.coactivity, "shared_line": tables.shared_line, "entity": tables.entity}
+_BUILD = {"copurchase": tables.copurchase, "copurchase_open": lambda s, d: tables.copurchase(s, d, True), "coactivity": tables.coactivity, "coactivity_fine": lambda s, d: tables.coactivity(s, d, 3), "shared_line": tables.shared_line, "entity": tables.entity}
 _opened: dict[tuple[str, str, str], Opened] = {}
 
 
@@ -109,7 +109,10 @@ def _preparation() -> None:
         add(f"graph_stats_{name}", on_graph(name, lambda o: G.graph_stats(o.graph)), _raw(name, f", d AS ({_DEG}) SELECT {n} AS n_vertices, {m} AS n_edges, round(2 * {m} / {n}, 4) AS avg_degree, round({m} / {n}, 4) AS edge_vertex_ratio, max(degree) AS max_degree, {labels} AS n_labels FROM d"))
     shares = f"SELECT 'vertex' AS kind, CAST(id >> {tables.KEY_BITS} AS INTEGER) AS label FROM d"
     add("label_counts", on_graph("entity", lambda o: G.label_shares(o.graph).where("kind = 'vertex'").select("label", "n", F.round("pr", 9).alias("pr"))), _raw("entity", f", d AS ({_DEG}), l AS ({shares}) SELECT label, count(*) AS n, round(count(*) / (SELECT count(*) FROM l), 9) AS pr FROM l GROUP BY label"))
-    add("label_sample", on_graph("entity", lambda o: G.label_shares(o.graph, "sample", 0.1)))
+    # Ids of the prepared graph are drawn, in Spark and in SQL by the same digest.
+    draw = lambda h: f"CAST('0x' || substr(md5('42-' || {h}), 1, 8) AS BIGINT) < {int(0.1 * (1 << 32))}"
+    sampled = f", r AS (SELECT 'vertex' AS kind, CAST((id & {(1 << G.ID_BITS) - 1}) >> {tables.KEY_BITS} AS INTEGER) AS label FROM (SELECT DISTINCT src AS id FROM gb) WHERE {draw('id')} UNION ALL SELECT 'edge', 0 FROM ge WHERE {draw("src || '-' || dst")}), c AS (SELECT kind, label, count(*) AS n FROM r GROUP BY ALL), t AS (SELECT kind, sum(n) AS total, count(*) AS k FROM c GROUP BY kind)"
+    add("label_sample", on_graph("entity", lambda o: G.label_shares(G.Graph(o.graph.edges.withColumn("elabel", F.lit(0)), o.graph.vertices, labelled=True), "sample", 0.1).withColumn("pr", F.round("pr", 9))), _ranked("entity", f"{sampled} SELECT c.kind, label, n, round((n + 0.5) / (total + 0.5 * (k + 1)), 9) AS pr FROM c JOIN t ON c.kind = t.kind UNION ALL SELECT kind, NULL, 0, round(0.5 / (total + 0.5 * (k + 1)), 9) FROM t"))
     add("degree_moments", on_graph("copurchase", lambda o: G.moments(o.graph, 4).select("k", F.col("s").cast("long").alias("s"))), _raw("copurchase", f", d AS ({_DEG}) SELECT CAST(k AS INTEGER) AS k, CAST(sum(degree ** k) AS BIGINT) AS s FROM d, (SELECT unnest([1, 2, 3, 4]) AS k) GROUP BY k"))
     add("labels_only", on_graph("entity", lambda o: o.graph.labels_only().edges.select("src", "dst", "slabel", "dlabel")), _ranked("entity", "SELECT src, dst, sl AS slabel, dl AS dlabel FROM ge"))
 
@@ -152,9 +155,9 @@ def _matches() -> None:
     for name in ("uq1", "uq2", "uq4", "cycle5", "tailed_triangle", "bow_tie", "bipartite23", "clique5_less_edge", "wheel4", "strip6", "cycle6"):
         graph = "copurchase_open" if name in ("cycle6", "bow_tie", "strip6") else "copurchase"
         add(f"count_{name}", matching(graph, name, output="count"), match_sql(graph, unlabelled(name), "count"))
-    # The thinned graph above keeps SQL quick; these count on the whole one, without SQL, as DuckDB was not timed there.
+    # The thinned graph above has few of them; these count on the whole one.
     for name in ("cycle6", "bow_tie", "strip6"):
-        add(f"copurchase_{name}_count", matching("copurchase", name, output="count"))
+        add(f"copurchase_{name}_count", matching("copurchase", name, output="count"), match_sql("copurchase", unlabelled(name), "count"))
     for graph in ("coactivity", "shared_line"):
         for name in ("triangle", "uq2", "uq5"):
             add(f"{graph}_{name}_count", matching(graph, name, output="count"), match_sql(graph, unlabelled(name), "count"))
@@ -195,6 +198,26 @@ def _matches() -> None:
     for name, kw in {"lq1_label_pair_plan": {"model": "label_pair"}, "lq3_unlabelled_plan": {"model": "power_law"}, "lq4_unlabelled_plan": {"model": "power_law"}, "lq5_label_pair_plan": {"model": "label_pair"}, "lq1_lazy_star": {"star": "lazy"}, "lq6_disk": {"materialize": "disk"}}.items():
         add(name, matching("entity", name[:3], **kw), match_sql("entity", labelled(name[:3])))
 
+    plain = f"WITH raw AS MATERIALIZED ({tables.GRAPH_SQL['copurchase']}), gb AS MATERIALIZED (SELECT src, dst, 0 AS sl, 0 AS dl FROM raw UNION ALL SELECT dst, src, 0, 0 FROM raw)"
+    triples = lambda cols: f"list_aggregate(list_transform(list_sort([{cols}]), lambda x: CAST(x AS VARCHAR)), 'string_agg', ',') AS members"
+    add("uq3_decoded", lambda s, d: as_text(match((o := open_graph(s, d, "copurchase")).graph, pattern("uq3"), stats=o.stats, source=o.source, decode=True).select(F.sort_array(F.array("v0", "v1", "v2", "v3")).alias("members"))), f"{plain} SELECT {triples('v0, v1, v2, v3')} FROM ({pattern_sql(unlabelled('uq3'))})")
+    add("uq1_salted_hubs", matching("copurchase", "uq1", hub_degree=20), match_sql("copurchase", unlabelled("uq1")))
+    add("uq4_three_copies", on_graph("copurchase", lambda o: baselines.disk_rounds(o.graph, pattern("uq4"), o.source, o.stats, copies=3)), match_sql("copurchase", unlabelled("uq4")))
+    add("count_uq2_enumerated", matching("copurchase", "uq2", output="count", shortcut=False), match_sql("copurchase", unlabelled("uq2"), "count"))
+
+    def batches(o: Opened) -> DataFrame:
+        """Batches handed on and rows found by a batched join, for small batches and for the default."""
+        spark, rows = o.graph.edges.sparkSession, []
+        for name, params in (("small", BatchParams(50, 200)), ("default", BatchParams())):
+            tally = spark.sparkContext.accumulator(0)
+            found = match(o.graph, pattern("uq2"), stats=o.stats, source=o.source, batch=params, tally=tally)
+            n = found.agg(F.count(F.lit(1)).alias("n")).first()["n"]
+            rows.append((name, n, tally.value >= n // params.batch_rows))
+        return spark.createDataFrame(rows, "batches string, n long, bounded boolean")
+
+    uq2 = f"(SELECT count(*) AS n FROM ({pattern_sql(unlabelled('uq2'))}))"
+    add("batched_join_sizes", on_graph("copurchase", batches), _ranked("copurchase", f"SELECT b AS batches, n, true AS bounded FROM {uq2}, (SELECT unnest(['small', 'default']) AS b)"))
+
     def two_path(spark, sf_dir):
         p = Pattern(3, ((0, 1), (1, 2)), (0, 1, 0), directed=True)
         return match(tables.reply_chain(spark, sf_dir), p, model="power_law")
@@ -223,8 +246,8 @@ def _matches() -> None:
             return out
 
         body = " UNION ALL ".join(f"SELECT '{' '.join(f'{a}{b}' for a, b in p.edges)}' AS shape, count(*) AS matches FROM ({pattern_sql(p)})" for p in shapes)
-        add(f"all_patterns_{n}", on_graph("copurchase_open", battery), _ranked("copurchase_open", body) if n == 4 else None)
-        add(f"copurchase_all_patterns_{n}", on_graph("copurchase", battery))
+        add(f"all_patterns_{n}", on_graph("copurchase_open", battery), _ranked("copurchase_open", body))
+        add(f"copurchase_all_patterns_{n}", on_graph("copurchase", battery), _ranked("copurchase", body))
 
 
 def _baselines() -> None:
@@ -265,15 +288,17 @@ def _baselines() -> None:
 
 
 def _planning() -> None:
-    for name in [*UNLABELLED, *LABELLED]:
-        graph = "entity" if name in LABELLED else "copurchase"
+    for kind, names, graph, model in (("unlabelled", UNLABELLED, "copurchase", "power_law"), ("labelled", LABELLED, "entity", "labelled")):
 
-        def plan(o: Opened, name=name) -> DataFrame:
-            p = pattern(name)
-            est = Estimator(p, o.stats, "labelled" if name in LABELLED else "power_law")
-            return find_plan(p, est).to_df(o.graph.edges.sparkSession, est)
+        def plans(o: Opened, names=names, model=model) -> DataFrame:
+            out = []
+            for name in names:
+                p = pattern(name)
+                est = Estimator(p, o.stats, model)
+                out += [(name, *row) for row in find_plan(p, est).rows(est)]
+            return o.graph.edges.sparkSession.createDataFrame(out, "query string, node int, kind string, edges string, key string, est double")
 
-        add(f"plan_{name}", on_graph(graph, plan))
+        add(f"plans_{kind}", on_graph(graph, plans))
     for name, models in (("uq2", ("er", "power_law", "power_law_fit")), ("uq4", ("er", "power_law")), ("lq1", ("labelled", "label_pair")), ("lq5", ("labelled", "label_pair"))):
         graph = "entity" if name in LABELLED else "copurchase"
 
@@ -296,6 +321,19 @@ def _planning() -> None:
         return o.graph.edges.sparkSession.createDataFrame(rows, "model string, plan string, cost double")
 
     add("ablation_labels", on_graph("entity", ablation))
+
+    def choices(o: Opened) -> DataFrame:
+        """Rows of all parts of the plan for uq4 under each choice of store, shape, overlap and cost."""
+        spark, out = o.graph.edges.sparkSession, []
+        p = unlabelled("uq4")
+        for name, kw in {"all": {}, "stars only": {"store": "star"}, "left-deep": {"shape": "left_deep"}, "disjoint": {"overlap": False}, "uniform model": {"model": "er"}, "cost of rounds": {"cost": "rounds_io"}, "cost of bytes": {"cost": "spark"}}.items():
+            kw = dict(kw)
+            plan = find_plan(p, Estimator(p, o.stats, kw.pop("model", "power_law")), **kw)
+            rows = measures.round_metrics(spark, plan, o.graph).collect()
+            out.append((name, len(plan.units), len(plan.rounds()), sum(r["rows"] for r in rows), rows[-1]["rows"]))
+        return spark.createDataFrame(out, "choice string, units int, rounds int, rows_in_all long, matches long")
+
+    add("ablation_choices", on_graph("copurchase", choices))
     add("rounds_uq4", on_graph("copurchase", lambda o: measures.round_metrics(o.graph.edges.sparkSession, find_plan(unlabelled("uq4"), Estimator(unlabelled("uq4"), o.stats)), o.graph)))
 
 
@@ -313,6 +351,13 @@ def _relational() -> None:
     add("coactivity_range", lambda s, d: relational.near_in_time(events(s, d), 600), "SELECT DISTINCT a.user_id AS src, b.user_id AS dst FROM events a JOIN events b ON a.user_id < b.user_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 600000000 WHERE a.event_type = 'error' AND b.event_type = 'error'")
     add("previous_event", lambda s, d: relational.previous_event(events(s, d), "purchase"), "SELECT event_id, prev_event_id FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type <> 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS prev_event_id FROM events) WHERE event_type = 'purchase'")
     add("label_pair_cube", on_graph("entity", lambda o: relational.label_pair_cube(o.graph)), _ranked("entity", "SELECT label_a, label_b, count(*) AS n FROM (SELECT least(sl, dl) AS label_a, greatest(sl, dl) AS label_b FROM ge) GROUP BY CUBE (label_a, label_b)"))
+    pairs = "(SELECT least(sl, dl) AS label_a, greatest(sl, dl) AS label_b FROM ge)"
+    add("label_pair_rollup", on_graph("entity", lambda o: relational.label_pair_rollup(o.graph)), _ranked("entity", f"SELECT label_a, label_b, count(*) AS n FROM {pairs} GROUP BY ROLLUP (label_a, label_b)"))
+    add("label_margins", on_graph("entity", lambda o: relational.label_margins(o.graph)), _ranked("entity", f"SELECT label_a, label_b, count(*) AS n FROM {pairs} GROUP BY GROUPING SETS ((label_a), (label_b))"))
+    per_vertex = ", dg AS (SELECT src AS id, any_value(sl) AS label, count(*) AS degree FROM gb GROUP BY src)"
+    add("median_degree", on_graph("entity", lambda o: relational.median_degree(o.graph)), _ranked("entity", f"{per_vertex} SELECT label, CAST(quantile_disc(degree, 0.5) AS BIGINT) AS median FROM dg GROUP BY label"))
+    add("above_average_degree", on_graph("copurchase", lambda o: relational.above_average(o.graph)), _ranked("copurchase", f"{per_vertex} SELECT id, degree FROM dg WHERE degree > (SELECT avg(degree) FROM dg)"))
+    add("approximate_neighbours", on_graph("entity", lambda o: relational.approximate_neighbours(o.graph)), _ranked("entity", "SELECT sl AS label, count(DISTINCT dst) AS exact, true AS near FROM gb GROUP BY sl"))
     add("top_vertices_per_label", on_graph("entity", lambda o: relational.top_per_label(o.graph, 3)), _ranked("entity", ", dg AS (SELECT src AS id, any_value(sl) AS label, count(*) AS degree FROM gb GROUP BY src) SELECT label, id, degree, CAST(place AS INTEGER) AS place FROM (SELECT *, row_number() OVER (PARTITION BY label ORDER BY degree DESC, id) AS place FROM dg) WHERE place <= 3"))
     add("edge_intersect", lambda s, d: tables.copurchase(s, d).edges.select("src", "dst").intersect(tables.copurchase(s, d, True).edges.select("src", "dst")), tables.GRAPH_SQL["copurchase_open"])
     add("edge_except", lambda s, d: tables.copurchase(s, d).edges.select("src", "dst").exceptAll(tables.copurchase(s, d, True).edges.select("src", "dst")), f"SELECT * FROM ({tables.GRAPH_SQL['copurchase']}) EXCEPT SELECT * FROM ({tables.GRAPH_SQL['copurchase_open']})")
@@ -365,6 +410,33 @@ def _streaming() -> None:
         q.stop()
         return spark.read.parquet(found).select("v0", "v1", "v2")
 
+    def events_stream(spark, sf_dir, copies=1):
+        from motifjoin.sources.files import shared_path
+
+        path = shared_path(spark, "stream-events")
+        for _ in range(copies):
+            tables.table(spark, sf_dir, "events").write.mode("append").parquet(path)
+        return streams.event_stream(spark, path, files_per_batch=1_000_000)
+
+    late = "(SELECT max(epoch_us(ts)) - 600000000 FROM events)"
+    add("stream_sliding", lambda s, d: run_stream(s, streams.window_activity(events_stream(s, d), slide="10 minutes")).withColumn("start", F.unix_micros("start")), f"WITH w AS (SELECT (epoch_us(ts) // 600000000 - k) * 600000000 AS start, event_type FROM events, (SELECT unnest([0, 1, 2]) AS k)) SELECT start, event_type, count(*) AS n FROM w WHERE start + 1800000000 <= {late} GROUP BY ALL")
+    add("stream_distinct_events", lambda s, d: run_stream(s, streams.distinct_events(events_stream(s, d, 2))).groupBy("event_type").agg(F.count(F.lit(1)).alias("n")), "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
+    gaps = "SELECT user_id, us, CASE WHEN us - lag(us) OVER (PARTITION BY user_id ORDER BY us) < 1800000000 THEN 0 ELSE 1 END AS fresh FROM (SELECT user_id, epoch_us(ts) AS us FROM events)"
+    add("stream_sessions", lambda s, d: run_stream(s, streams.sessions(events_stream(s, d))).withColumn("start", F.unix_micros("start")), f"WITH g AS ({gaps}), s AS (SELECT user_id, us, sum(fresh) OVER (PARTITION BY user_id ORDER BY us ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT min(us) AS start, user_id, count(*) AS n FROM s GROUP BY user_id, k HAVING max(us) + 1800000000 <= {late}")
+
+    def degrees_so_far(spark, sf_dir):
+        from motifjoin.sources.files import shared_path
+
+        parts, out = shared_path(spark, "stream-in"), shared_path(spark, "stream-degrees")
+        e = tables.copurchase(spark, sf_dir).edges.select("src", "dst")
+        for k in range(2):
+            e.where(F.pmod(F.xxhash64("src", "dst"), F.lit(2)) == k).coalesce(1).write.mode("append").parquet(parts)
+        running = streams.running_degree(spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(parts))
+        q = running.writeStream.outputMode("update").option("checkpointLocation", shared_path(spark, "stream-state")).trigger(availableNow=True).foreachBatch(lambda df, n: df.write.mode("overwrite").parquet(f"{out}/batch={n}")).start()
+        q.awaitTermination()
+        return spark.read.parquet(out).groupBy("id").agg(F.max("degree").alias("degree"))
+
+    add("stream_running_degree", degrees_so_far, _raw("copurchase", _DEG))
     add("stream_activity", activity, "WITH w AS (SELECT epoch_us(ts) // 1800000000 * 1800000000 AS start, event_type FROM events) SELECT start, event_type, count(*) AS n FROM w WHERE start + 1800000000 <= (SELECT max(epoch_us(ts)) - 600000000 FROM events) GROUP BY ALL")
     raw = f"WITH raw AS ({tables.GRAPH_SQL['copurchase_open']}) SELECT a.src AS v0, a.dst AS v1, b.dst AS v2 FROM raw a JOIN raw b ON a.dst = b.src JOIN raw c ON c.src = a.src AND c.dst = b.dst"
     add("stream_incremental_triangles", incremental, raw)
