@@ -144,7 +144,8 @@ def count_with_twins(matches: DataFrame, twin: DataFrame, p: Pattern) -> DataFra
 
 def path_index(g: Graph, p: Pattern) -> DataFrame:
     """(q, parent, id, parent_id): candidate edges along a spanning tree of the query, pruned upwards and then downwards."""
-    cand = candidate_filter(g, p)
+    # Every step is written down: each reads the one before twice, and plans would double with each.
+    cand = settle(candidate_filter(g, p), "candidates")
     parent, turn = {}, [0]
     for k in _edge_order(p):
         for a, b in (p.edges[k], p.edges[k][::-1]):
@@ -155,10 +156,10 @@ def path_index(g: Graph, p: Pattern) -> DataFrame:
     of = {q: cand.where(F.col("q") == q).select("id") for q in range(p.n)}
     for q in reversed(turn[1:]):  # a parent needs a candidate below in each of its children
         below = arcs.join(of[q], "id", "left_semi").select(F.col("parent_id").alias("id")).distinct()
-        of[parent[q]] = of[parent[q]].join(below, "id", "left_semi")
+        of[parent[q]] = settle(of[parent[q]].join(below, "id", "left_semi"), "candidates")
     out = None
     for q in turn[1:]:  # a child needs a candidate above
-        e = arcs.join(of[q], "id", "left_semi").join(of[parent[q]].withColumnRenamed("id", "parent_id"), "parent_id", "left_semi")
+        e = settle(arcs.join(of[q], "id", "left_semi").join(of[parent[q]].withColumnRenamed("id", "parent_id"), "parent_id", "left_semi"), "candidate-edges")
         of[q] = e.select("id").distinct()
         rows = e.select(F.lit(q).alias("q"), F.lit(parent[q]).alias("parent"), "id", "parent_id")
         out = rows if out is None else out.unionByName(rows)

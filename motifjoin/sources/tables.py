@@ -180,6 +180,10 @@ GRAPH_SQL = {
 }
 
 
+#: Lines that any number of documents share.
+SHARED_LINE_ALL_SQL = GRAPH_SQL["shared_line"].replace("BETWEEN 2 AND 50", "> 1")
+
+
 def ranked_sql(graph: str) -> str:
     """CTEs: ``ge`` edges with packed ids (src < dst), ``gb`` both directions; labels from the ids of the entity graph."""
     labels = (f", CAST((src & {(1 << ID_BITS) - 1}) >> {KEY_BITS} AS INTEGER) AS sl, CAST((dst & {(1 << ID_BITS) - 1}) >> {KEY_BITS} AS INTEGER) AS dl") if graph == "entity" else ", 0 AS sl, 0 AS dl"

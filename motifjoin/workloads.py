@@ -153,19 +153,17 @@ def _matches() -> None:
     for name in LABELLED:
         add(name, matching("entity", name), match_sql("entity", labelled(name)))
     for name in ("uq1", "uq2", "uq4", "cycle5", "tailed_triangle", "bow_tie", "bipartite23", "clique5_less_edge", "wheel4", "strip6", "cycle6"):
-        graph = "copurchase_open" if name in ("cycle6", "bow_tie", "strip6") else "copurchase"
-        add(f"count_{name}", matching(graph, name, output="count"), match_sql(graph, unlabelled(name), "count"))
-    # The thinned graph above has few of them; these count on the whole one.
-    for name in ("cycle6", "bow_tie", "strip6"):
-        add(f"copurchase_{name}_count", matching("copurchase", name, output="count"), match_sql("copurchase", unlabelled(name), "count"))
+        add(f"count_{name}", matching("copurchase", name, output="count"), match_sql("copurchase", unlabelled(name), "count"))
     for graph in ("coactivity", "shared_line"):
         for name in ("triangle", "uq2", "uq5"):
             add(f"{graph}_{name}_count", matching(graph, name, output="count"), match_sql(graph, unlabelled(name), "count"))
     # Lines of any number of documents: the graphs above leave out lines of more than 50.
+    both = f"WITH raw AS MATERIALIZED ({tables.SHARED_LINE_ALL_SQL}), gb AS MATERIALIZED (SELECT src, dst FROM raw UNION ALL SELECT dst, src FROM raw), c AS (SELECT a.src, a.dst, count(*) AS c FROM raw a JOIN gb x ON x.src = a.src JOIN gb y ON y.src = a.dst AND y.dst = x.dst GROUP BY ALL)"
+    counted = {"triangle": f"{both} SELECT CAST(coalesce(sum(c), 0) // 3 AS BIGINT) AS matches FROM c"}
     for k, name in ((3, "triangle"), (5, "uq5")):
-        add(f"shared_line_all_{name}_count", lambda s, d, k=k: reductions.count_group_cliques(tables.shared_line_members(s, d), "line", "doc_id", k))
-    add("shared_line_all_uq2_count", lambda s, d: reductions.count_fast(tables.shared_line_all(s, d).prepare(), "uq2"))
-    add("graph_stats_shared_line_all", lambda s, d: G.graph_stats(tables.shared_line_all(s, d)))
+        add(f"shared_line_all_{name}_count", lambda s, d, k=k: reductions.count_group_cliques(tables.shared_line_members(s, d), "line", "doc_id", k), counted.get(name))
+    add("shared_line_all_uq2_count", lambda s, d: reductions.count_fast(tables.shared_line_all(s, d).prepare(), "uq2"), f"{both} SELECT CAST(coalesce(sum(c * (c - 1) // 2), 0) AS BIGINT) AS matches FROM c")
+    add("graph_stats_shared_line_all", lambda s, d: G.graph_stats(tables.shared_line_all(s, d)), f"WITH raw AS MATERIALIZED ({tables.SHARED_LINE_ALL_SQL}), d AS ({_DEG}) SELECT count(*) AS n_vertices, (SELECT count(*) FROM raw) AS n_edges, round(2 * (SELECT count(*) FROM raw) / count(*), 4) AS avg_degree, round((SELECT count(*) FROM raw) / count(*), 4) AS edge_vertex_ratio, max(degree) AS max_degree, CAST(1 AS BIGINT) AS n_labels FROM d")
     add("uq3_per_vertex", matching("copurchase", "uq3", output="per_vertex"), match_sql("copurchase", unlabelled("uq3"), "per_vertex"))
     members = "list_aggregate(list_transform(list_sort([v0, v1, v2, v3]), lambda x: CAST(x AS VARCHAR)), 'string_agg', ',')"
     as_text = lambda df: df.select(F.concat_ws(",", F.col("members").cast("array<string>")).alias("members"))
@@ -246,8 +244,7 @@ def _matches() -> None:
             return out
 
         body = " UNION ALL ".join(f"SELECT '{' '.join(f'{a}{b}' for a, b in p.edges)}' AS shape, count(*) AS matches FROM ({pattern_sql(p)})" for p in shapes)
-        add(f"all_patterns_{n}", on_graph("copurchase_open", battery), _ranked("copurchase_open", body))
-        add(f"copurchase_all_patterns_{n}", on_graph("copurchase", battery), _ranked("copurchase", body))
+        add(f"all_patterns_{n}", on_graph("copurchase", battery), _ranked("copurchase", body))
 
 
 def _baselines() -> None:
@@ -338,12 +335,10 @@ def _planning() -> None:
 
 
 def _relational() -> None:
-    add("filtered_copurchase", lambda s, d: relational.filtered_copurchase(s, d, "A", "1994-01-01"), "SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey < b.l_partkey WHERE a.l_returnflag = 'A' AND b.l_returnflag = 'A' AND a.l_shipdate < TIMESTAMP '1994-01-01' AND b.l_shipdate < TIMESTAMP '1994-01-01'")
+    add("filtered_copurchase", lambda s, d: relational.filtered_copurchase(s, d, "A", "1997-01-01"), "SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey < b.l_partkey WHERE a.l_returnflag = 'A' AND b.l_returnflag = 'A' AND a.l_shipdate < TIMESTAMP '1997-01-01' AND b.l_shipdate < TIMESTAMP '1997-01-01'")
     members = f", t AS ({_TRI}), m AS (SELECT c0 AS id FROM t UNION ALL SELECT c1 FROM t UNION ALL SELECT c2 FROM t), vs AS (SELECT DISTINCT src AS id FROM gb)"
-    add("vertices_in_triangle", on_graph("copurchase_open", lambda o: relational.vertices_in_triangle(o.graph)), _ranked("copurchase_open", f"{members} SELECT id FROM vs WHERE id IN (SELECT id FROM m)"))
-    add("vertices_outside_triangles", on_graph("copurchase_open", lambda o: relational.vertices_outside_triangles(o.graph)), _ranked("copurchase_open", f"{members} SELECT id FROM vs WHERE id NOT IN (SELECT id FROM m)"))
-    add("copurchase_vertices_in_triangle", on_graph("copurchase", lambda o: relational.vertices_in_triangle(o.graph)), _ranked("copurchase", f"{members} SELECT id FROM vs WHERE id IN (SELECT id FROM m)"))
-    add("copurchase_vertices_outside_triangles", on_graph("copurchase", lambda o: relational.vertices_outside_triangles(o.graph)), _ranked("copurchase", f"{members} SELECT id FROM vs WHERE id NOT IN (SELECT id FROM m)"))
+    add("vertices_in_triangle", on_graph("copurchase", lambda o: relational.vertices_in_triangle(o.graph)), _ranked("copurchase", f"{members} SELECT id FROM vs WHERE id IN (SELECT id FROM m)"))
+    add("vertices_outside_triangles", on_graph("copurchase", lambda o: relational.vertices_outside_triangles(o.graph)), _ranked("copurchase", f"{members} SELECT id FROM vs WHERE id NOT IN (SELECT id FROM m)"))
     counted = f"{members}, c AS (SELECT vs.id, count(m.id) AS triangles FROM vs LEFT JOIN m ON vs.id = m.id GROUP BY vs.id)"
     add("triangles_per_vertex", on_graph("copurchase", lambda o: relational.triangles_per_vertex(o.graph)), _ranked("copurchase", f"{counted} SELECT * FROM c"))
     add("top_triangle_vertices", on_graph("copurchase", lambda o: relational.top_triangle_vertices(o.graph, 20)), _ranked("copurchase", f"{counted} SELECT * FROM c ORDER BY triangles DESC, id LIMIT 20"))
@@ -396,10 +391,10 @@ def _streaming() -> None:
         tables.table(spark, sf_dir, "events").write.parquet(path)
         return run_stream(spark, streams.window_activity(streams.event_stream(spark, path, files_per_batch=1_000_000))).withColumn("start", F.unix_micros("start"))
 
-    def incremental(spark, sf_dir, only_open=True):
+    def incremental(spark, sf_dir):
         from motifjoin.sources.files import shared_path
 
-        e = tables.copurchase(spark, sf_dir, only_open).edges.select("src", "dst")
+        e = tables.copurchase(spark, sf_dir).edges.select("src", "dst")
         parts = shared_path(spark, "stream-in")
         for k in range(3):  # three files, so three batches
             e.where(F.pmod(F.xxhash64("src", "dst"), F.lit(3)) == k).coalesce(1).write.mode("append").parquet(parts)
@@ -438,9 +433,7 @@ def _streaming() -> None:
 
     add("stream_running_degree", degrees_so_far, _raw("copurchase", _DEG))
     add("stream_activity", activity, "WITH w AS (SELECT epoch_us(ts) // 1800000000 * 1800000000 AS start, event_type FROM events) SELECT start, event_type, count(*) AS n FROM w WHERE start + 1800000000 <= (SELECT max(epoch_us(ts)) - 600000000 FROM events) GROUP BY ALL")
-    raw = f"WITH raw AS ({tables.GRAPH_SQL['copurchase_open']}) SELECT a.src AS v0, a.dst AS v1, b.dst AS v2 FROM raw a JOIN raw b ON a.dst = b.src JOIN raw c ON c.src = a.src AND c.dst = b.dst"
-    add("stream_incremental_triangles", incremental, raw)
-    add("copurchase_incremental_triangles", lambda s, d: incremental(s, d, False), raw.replace(tables.GRAPH_SQL["copurchase_open"], tables.GRAPH_SQL["copurchase"]))
+    add("stream_incremental_triangles", incremental, f"WITH raw AS MATERIALIZED ({tables.GRAPH_SQL['copurchase']}) SELECT a.src AS v0, a.dst AS v1, b.dst AS v2 FROM raw a JOIN raw b ON a.dst = b.src JOIN raw c ON c.src = a.src AND c.dst = b.dst")
 
 
 for _group in (_preparation, _stores, _units, _matches, _baselines, _planning, _relational, _streaming):

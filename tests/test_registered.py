@@ -25,7 +25,7 @@ def test_query_equals_sql(spark, sf, duck, name):
     got = workloads.queries()[name](spark, sf).collect()
     want = duck.execute(workloads.oracle_sql()[name]).df()
     cols = sorted(want.columns)
-    assert sorted(got[0].asDict()) == cols
+    assert got and sorted(got[0].asDict()) == cols
     plain = lambda x: None if x != x else float(x) if isinstance(x, (int, float)) and not isinstance(x, bool) else x
     left = sorted(repr([plain(r[c]) for c in cols]) for r in got)
     right = sorted(repr([plain(v) for v in row]) for row in want[cols].astype(object).where(want[cols].notna(), None).values.tolist())
@@ -50,10 +50,10 @@ def test_whole_copurchase_graph_against_backtracking(spark, sf):
     edges = [(r["src"], r["dst"]) for r in workloads.open_graph(spark, sf, "copurchase").graph.edges.collect()]
     q = workloads.queries()
     for name in ("bow_tie", "strip6"):
-        assert q[f"copurchase_{name}_count"](spark, sf).first()["matches"] == len(backtrack(edges, workloads.pattern(name)))
+        assert q[f"count_{name}"](spark, sf).first()["matches"] == len(backtrack(edges, workloads.pattern(name)))
     triangles = backtrack(edges, workloads.pattern("triangle"))
-    assert {r["id"] for r in q["copurchase_vertices_in_triangle"](spark, sf).collect()} == {v for t in triangles for v in t}
-    assert q["copurchase_incremental_triangles"](spark, sf).count() == len(triangles)
+    assert {r["id"] for r in q["vertices_in_triangle"](spark, sf).collect()} == {v for t in triangles for v in t}
+    assert q["stream_incremental_triangles"](spark, sf).count() == len(triangles)
 
 
 def test_lines_of_many_documents_count(spark, tmp_path):
