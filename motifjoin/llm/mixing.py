@@ -8,30 +8,32 @@ size; if not, the sum may stay below the nearest one.  Documents of a length are
 
 Null texts have size 0 and are never repeated beyond the passes; a null source is a source of its own and comes last.
 Repeated rows are rows like any other (rows alike in id and text rank together: they are told apart by a running number).
-Empty tables give empty results.
+Texts of any length are counted whole.  Empty tables give empty results.  Columns other than id, text, source and those
+carried are not looked at; carried ones must not bear the names of the results.
 """
 
 from __future__ import annotations
 
 import bisect
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import WORD, settle, text_or_empty
+from motifjoin.graph import dense_rank_by
+
+from .common import WORD, Workspace, settle, text_or_empty
 
 #: Weights by place in the order of sources, the share of all sizes, the most times a document is taken.
 WEIGHTS, SHARE, MOST = (3, 1, 2), 1.5, 2
-#: Sources whose sizes pass through the driver at most.
-MOST_SOURCES = 1_000_000
 SEED = 7
 BUCKETS = 64
 #: The knapsack takes sums up to this; larger remainders are filled by length first.
 KNAPSACK_SUM = 1 << 16
-#: Bits of all sets of sums a knapsack over a whole source may take (64 MB), and lots up to which sets are kept sparse.
-TABLE_BITS, SPARSE_LOTS = 1 << 29, 14
+#: Bits that a knapsack over a whole source may go through, its largest sum (64 MB), and lots up to which sets of sums are kept sparse.
+TABLE_BITS, TABLE_SUM, SPARSE_LOTS = 1 << 31, 1 << 24, 14
 
 
 def targets(sizes: list[int], weights: list[float], share: float = SHARE, most: int = MOST) -> list[float]:
@@ -51,6 +53,28 @@ def targets(sizes: list[int], weights: list[float], share: float = SHARE, most:
     return out
 
 
+def source_targets(totals: DataFrame, weights: tuple, share: float, most: int) -> DataFrame:
+    """source, source_size, target from (source, n), by the rule of ``targets``; any number of sources.
+
+    A source is capped if ``most`` times its size is below its weight times the rate; the rate is what is left of the
+    budget over the weight of the others, and grows from round to round.  Only the rate is known to the driver.
+    """
+    ws = Workspace(totals.sparkSession)
+    ranked = dense_rank_by(totals, [F.col("source").isNull(), F.col("source")])
+    weight = F.element_at(F.array(*(F.lit(float(w)) for w in weights)), (F.col("rank") % len(weights) + 1).cast("int"))
+    table = ws.settle(ranked.select("source", F.col("n").cast("long").alias("n"), weight.alias("w")), "sources")
+    capped = lambda rate: most * F.col("n") < F.col("w") * F.lit(rate)
+    rate, before = 0.0, -1
+    while True:
+        r = table.agg(F.sum("n").alias("all"), F.sum(F.when(capped(rate), most * F.col("n"))).alias("held"), F.sum(F.when(~capped(rate), F.col("w"))).alias("free"), F.sum(capped(rate).cast("long")).alias("k")).first()
+        if not r["free"] or r["k"] == before:
+            break
+        rate, before = (share * r["all"] - (r["held"] or 0)) / r["free"], r["k"]
+    out = settle(table.select("source", F.col("n").alias("source_size"), F.when(capped(rate), (most * F.col("n")).cast("double")).otherwise(F.col("w") * F.lit(rate)).alias("target")), "targets")
+    ws.release()
+    return out
+
+
 def lots(lengths: list[int], counts: list[int], goal: int) -> list[tuple[int, int]]:
     """(place, number of documents taken together), from which all counts up to those given, and to the goal, can be made."""
     items: list[tuple[int, int]] = []
@@ -64,18 +88,27 @@ def lots(lengths: list[int], counts: list[int], goal: int) -> list[tuple[int, in
 
 
 def reach(lengths: list[int], counts: list[int], goal: int) -> list[int]:
-    """How many of each length to take so that the sum comes nearest to ``goal`` without passing it (bounded knapsack)."""
+    """How many of each length to take so that the sum comes nearest to ``goal`` without passing it (bounded knapsack).
+
+    For each sum the first lot that reached it is kept, so memory follows the goal, not the number of lots.
+    """
     items = lots(lengths, counts, goal)
     if len(items) <= SPARSE_LOTS:
         return _reach_sparse(lengths, items, goal)
-    mask, sums = (1 << (goal + 1)) - 1, [1]
-    for k, m in items:
-        sums.append((sums[-1] | (sums[-1] << (lengths[k] * m))) & mask)
-    at, take = sums[-1].bit_length() - 1, [0] * len(lengths)
-    for (k, m), before in zip(reversed(items), reversed(sums[:-1]), strict=True):
-        if not before >> at & 1:
-            take[k] += m
-            at -= lengths[k] * m
+    mask, sums, via = (1 << (goal + 1)) - 1, 1, np.zeros(goal + 1, dtype=np.int32)
+    for i, (k, m) in enumerate(items):
+        fresh = (sums << lengths[k] * m) & mask & ~sums
+        if fresh:
+            bits = np.unpackbits(np.frombuffer(fresh.to_bytes(goal // 8 + 1, "little"), dtype=np.uint8), bitorder="little")
+            via[np.flatnonzero(bits)] = i
+            sums |= fresh
+            if sums == mask:
+                break
+    at, take = sums.bit_length() - 1, [0] * len(lengths)
+    while at:
+        k, m = items[via[at]]
+        take[k] += m
+        at -= lengths[k] * m
     return take
 
 
@@ -123,25 +156,19 @@ def choose(lengths: list[int], counts: list[int], goal: int) -> list[int]:
         left -= m * n
     if left:
         items = len(lots(lengths, counts, goal))
-        if items <= SPARSE_LOTS or items * goal <= TABLE_BITS:
+        if items <= SPARSE_LOTS or goal <= TABLE_SUM and items * goal <= TABLE_BITS:
             return reach(lengths, counts, goal)
     return take
 
 
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple = WEIGHTS, share: float = SHARE, most: int = MOST, seed: int = SEED, carry: list[str] | None = None) -> DataFrame:
     """id, source, size, source_size, target, taken and times (how often the mix takes the row)."""
-    spark = docs.sparkSession
     order = F.xxhash64(F.lit(seed), F.col(id_col).cast("string"), text_or_empty(text_col))
     slim = settle(
         docs.select(F.col(id_col).cast("long").alias(id_col), *(carry or []), F.col(source_col).cast("string").alias("source"), F.regexp_count(text_or_empty(text_col), F.lit(WORD)).cast("long").alias("size"), order.alias("rank")),
         "mix-rows",
     ).withColumn("bucket", F.pmod(F.shiftrightunsigned("rank", 32), F.lit(BUCKETS)).cast("int"))
-    totals = slim.groupBy("source").agg(F.sum("size").alias("n")).limit(MOST_SOURCES + 1).collect()
-    if len(totals) > MOST_SOURCES:
-        raise ValueError(f"more than {MOST_SOURCES} sources")
-    totals.sort(key=lambda r: (r["source"] is None, [ord(c) for c in r["source"] or ""]))
-    goals = targets([r["n"] for r in totals], [weights[k % len(weights)] for k in range(len(totals))], share, most)
-    plan = spark.createDataFrame([(r["source"], int(r["n"]), g) for r, g in zip(totals, goals, strict=True)], "source string, source_size long, target double")
+    plan = source_targets(slim.groupBy("source").agg(F.sum("size").alias("n")), weights, share, most)
 
     def fit(b: pd.DataFrame) -> pd.DataFrame:
         size, target = int(b["source_size"].iloc[0]), float(b["target"].iloc[0])
@@ -152,7 +179,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
 
     # Counts by exact length: as many rows as there are different lengths, whatever the number of documents.
     per_bucket = slim.groupBy("source", "size", "bucket").agg(F.count(F.lit(1)).alias("docs"))
-    by_length = per_bucket.groupBy("source", "size").agg(F.sum("docs").alias("docs")).join(F.broadcast(plan).withColumnRenamed("source", "p_source"), F.col("source").eqNullSafe(F.col("p_source"))).drop("p_source")
+    by_length = per_bucket.groupBy("source", "size").agg(F.sum("docs").alias("docs")).join(plan.withColumnRenamed("source", "p_source"), F.col("source").eqNullSafe(F.col("p_source"))).drop("p_source")
     fitted = by_length.groupBy("source").applyInPandas(fit, "source string, size long, source_size long, target double, passes long, extra long")
     # Buckets before the one in which the last extra document lies are taken whole; only in that one rows are ranked.
     before = Window.partitionBy("source", "size").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
