@@ -27,6 +27,7 @@ MOST_LABELLED, BUCKETS, THRESHOLD = 8_000, 4_096, 0.5
 EPOCHS, RATE, DECAY = 60, 0.05, 1e-4
 MEMO_LIMIT = 400_000
 
+FOLDS = 5
 N_SHAPE = 10
 
 
@@ -61,21 +62,26 @@ def features(text: str) -> tuple[np.ndarray, list[float]]:
     return np.unique(np.fromiter(map(memo.__getitem__, distinct), dtype=np.int32, count=len(distinct))), shape(text, words)
 
 
-def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", most: int = MOST_LABELLED) -> np.ndarray | None:
-    """Weights of the logistic model: word buckets, then shape; None without labels of both kinds."""
+def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", most: int = MOST_LABELLED) -> list[np.ndarray | None]:
+    """Weights of a logistic model for each fold, fitted on the others: word buckets, then shape; None without labels of both kinds."""
 
     def run(batches):
         for b in batches:
             f = [features(t) for t in b["text"]]
-            yield pd.DataFrame({"y": b["y"].array, "words": [w.tolist() for w, _ in f], "shape": [s for _, s in f]})
+            yield pd.DataFrame({"id": b["id"].array, "fold": b["fold"].array, "y": b["y"].array, "words": [w.tolist() for w, _ in f], "shape": [s for _, s in f]})
 
     known = labels.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).cast("double").alias("y")).where("id is not null and y is not null")
     known = known.groupBy("id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("id"), "id").limit(most)
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text")).join(F.broadcast(known), "id").dropDuplicates(["id"])
-    got = rows.select("y", "text", "id").mapInPandas(run, "y double, words array<int>, shape array<double>").toPandas()
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text")).join(F.broadcast(known), "id")
+    # Of texts with the same id the smallest counts, and rows are taken in the order of ids, so that all runs agree.
+    rows = rows.groupBy("id").agg(F.min("text").alias("text"), F.first("y").alias("y"))
+    got = rows.select("id", "y", "text", fold_of("id").alias("fold")).mapInPandas(run, "id long, fold int, y double, words array<int>, shape array<double>").toPandas().sort_values("id")
+    return [_weights(got[got["fold"] != k]) for k in range(FOLDS)]
+
+
+def _weights(got: pd.DataFrame) -> np.ndarray | None:
     if got["y"].nunique() < 2:
         return None
-    got = got.iloc[np.lexsort((got["words"].map(len), got["y"]))]
     y, dense = got["y"].to_numpy() > 0, np.array(got["shape"].tolist())
     cols = np.concatenate([np.asarray(w, dtype=np.int64) for w in got["words"]])
     sizes = got["words"].map(len).to_numpy()
@@ -91,13 +97,19 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     return w
 
 
-def evidence(docs: DataFrame, weights: np.ndarray | None, host: Column, path: Column, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, host, path and p_text, the model's probability from the text alone."""
+def fold_of(id_col: str) -> Column:
+    """The fold of a row; its evidence comes from the model of the other folds, which has not seen its label."""
+    return F.coalesce(F.pmod(F.xxhash64(id_col, F.lit(17)), F.lit(FOLDS)), F.lit(0)).cast("int")
+
+
+def evidence(docs: DataFrame, models: list[np.ndarray | None], host: Column, path: Column, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """id, host, path and p_text, the probability from the text alone, by the model that has not seen the row's fold."""
 
     def run(batches):
         for b in batches:
             p = []
-            for t in b["text"]:
+            for t, fold in zip(b["text"], b["fold"], strict=True):
+                weights = models[fold]
                 if weights is None:
                     p.append(0.5)
                     continue
@@ -106,7 +118,7 @@ def evidence(docs: DataFrame, weights: np.ndarray | None, host: Column, path: Co
                 p.append(float(1 / (1 + np.exp(-np.clip(z, -30, 30)))))
             yield b[["id", "host", "path"]].assign(p_text=p)
 
-    narrow = docs.select(F.col(id_col).cast("long").alias("id"), host.cast("string").alias("host"), path.cast("string").alias("path"), text_or_empty(text_col).alias("text"))
+    narrow = docs.select(F.col(id_col).cast("long").alias("id"), host.cast("string").alias("host"), path.cast("string").alias("path"), fold_of(id_col).alias("fold"), text_or_empty(text_col).alias("text"))
     return narrow.mapInPandas(run, "id long, host string, path string, p_text double")
 
 
@@ -117,18 +129,18 @@ def strength(groups: DataFrame, mean: str) -> Column:
 
 
 def posteriors(scores: DataFrame) -> DataFrame:
-    """One row per host and path: p_host, p_site (the path's posterior) and the global mean."""
-    paths = scores.groupBy("host", "path").agg(F.sum("p_text").alias("s"), F.count(F.lit(1)).alias("n"))
-    paths = settle(paths, "site-sums")
+    """One row per host and path: p_host, p_site (the path's posterior) and the global mean; also the sums and prior weights
+    from which a row can be left out again: h_s, h_n, k_host, s, n, k_path."""
+    paths = settle(scores.groupBy("host", "path").agg(F.sum("p_text").alias("s"), F.count(F.lit(1)).alias("n")), "site-sums")
     hosts = paths.groupBy("host").agg(F.sum("s").alias("s"), F.sum("n").alias("n"))
     top = hosts.agg((F.sum("s") / F.sum("n")).alias("mean"))
     # One row each, so they go to every task.
     hosts = hosts.join(F.broadcast(top))
     k_host = hosts.agg(strength(hosts, "mean").alias("k_host"))
-    hosts = hosts.join(F.broadcast(k_host)).select(F.col("host").alias("h_host"), "mean", ((F.col("s") + F.col("k_host") * F.col("mean")) / (F.col("n") + F.col("k_host"))).alias("p_host"))
+    hosts = hosts.join(F.broadcast(k_host)).select(F.col("host").alias("h_host"), "mean", "k_host", F.col("s").alias("h_s"), F.col("n").alias("h_n"), ((F.col("s") + F.col("k_host") * F.col("mean")) / (F.col("n") + F.col("k_host"))).alias("p_host"))
     joined = paths.join(hosts, F.col("host").eqNullSafe(F.col("h_host"))).drop("h_host")
     k_path = joined.agg((F.greatest(F.lit(1.0), F.least(F.lit(1e4), F.coalesce(F.try_divide(F.sum(F.col("n") * F.col("p_host") * (1 - F.col("p_host"))), F.sum(F.col("n") * F.pow(F.col("s") / F.col("n") - F.col("p_host"), 2))), F.lit(1e4)) - 1))).alias("k_path"))
-    return joined.join(F.broadcast(k_path)).select("host", "path", "mean", "p_host", ((F.col("s") + F.col("k_path") * F.col("p_host")) / (F.col("n") + F.col("k_path"))).alias("p_site"))
+    return joined.join(F.broadcast(k_path)).withColumn("p_site", (F.col("s") + F.col("k_path") * F.col("p_host")) / (F.col("n") + F.col("k_path")))
 
 
 def _log_odds(c: Column) -> Column:
@@ -137,10 +149,13 @@ def _log_odds(c: Column) -> Column:
 
 
 def classify(docs: DataFrame, labels: DataFrame, host: Column, path: Column, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
-    """id, p_text, p_host, p_site, p_quality and kept of every row."""
+    """id, p_text, p_host, p_site, p_quality and kept of every row; a row's own evidence does not count in its site's."""
     scores = settle(evidence(docs, fit(docs, labels, id_col, text_col), host, path, id_col, text_col), "evidence")
     sites = posteriors(scores).withColumnsRenamed({"host": "s_host", "path": "s_path"})
     joined = scores.join(sites, F.col("host").eqNullSafe(F.col("s_host")) & F.col("path").eqNullSafe(F.col("s_path")), "left")
+    own = F.col("p_text")
+    joined = joined.withColumn("p_host", (F.col("h_s") - own + F.col("k_host") * F.col("mean")) / (F.col("h_n") - 1 + F.col("k_host")))
+    joined = joined.withColumn("p_site", (F.col("s") - own + F.col("k_path") * F.col("p_host")) / (F.col("n") - 1 + F.col("k_path")))
     odds = _log_odds(F.col("p_text")) + _log_odds(F.col("p_site")) - _log_odds(F.col("mean"))
     p = F.round(1 / (1 + F.exp(-odds)), 6)
     return joined.select(F.col("id").alias(id_col), F.round("p_text", 6).alias("p_text"), F.round("p_host", 6).alias("p_host"), F.round("p_site", 6).alias("p_site"), p.alias("p_quality"), (p >= threshold).alias("kept"))
