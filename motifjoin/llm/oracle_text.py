@@ -10,7 +10,8 @@ _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
 def _quality() -> str:
     measures = {"m_symbols": "1000 * n_symbols // greatest(n_words, 1)", "m_word_length": "100 * word_chars // greatest(n_words, 1)", "m_dup_lines": "1000 * n_dup_lines // greatest(n_lines, 1)", "m_repeats": "1000 * n_repeat_words // greatest(n_words, 1)"}
     long = " UNION ALL ".join(f"SELECT lang, source, '{m}' AS measure, {m} AS v FROM m WHERE NOT base_failed" for m in measures)
-    at = lambda q, total, cum: f"min(bucket) FILTER (WHERE 4 * {cum} >= {q} * {total})"
+    at = lambda keys: ", ".join(f"min(bucket) FILTER (WHERE 10 * cum >= {k} * total) AS d{k}" for k in quality_rules.DECILES) + f" FROM (SELECT *, sum(texts) OVER (PARTITION BY {keys}measure) AS total, sum(texts) OVER (PARTITION BY {keys}measure ORDER BY bucket) AS cum FROM (SELECT {keys}measure, bucket, sum(texts) AS texts FROM s GROUP BY ALL)) GROUP BY {keys}measure"
+    drawn = lambda own, wide: ", ".join(f"({own}.total * {own}.d{k} + {quality_rules.PRIOR} * {wide}.d{k}) // ({own}.total + {quality_rules.PRIOR}) AS d{k}" for k in quality_rules.DECILES)
     slack = " ".join(f"WHEN '{m}' THEN {x}" for m, x in quality_rules.SLACK.items())
     spread = quality_rules.SPREADS
     passes = " AND ".join([f"m.{m} <= f.hi_{m}" for m in measures] + ["m.m_word_length >= f.lo_m_word_length"])
@@ -24,10 +25,12 @@ b AS (SELECT w.doc_id, lang, source, len(ws) AS n_words, CAST(coalesce(list_sum(
 m AS (SELECT *, n_words < {quality_rules.MIN_WORDS} OR 100 * n_repeat_words > {quality_rules.MOST_REPEATED} * n_words AS base_failed, {', '.join(f'{e} AS {k}' for k, e in measures.items())} FROM b),
 v AS ({long}),
 s AS (SELECT lang, source, measure, (v >> greatest(length(bin(v)) - 6, 0)) << greatest(length(bin(v)) - 6, 0) AS bucket, count(*) AS texts FROM v GROUP BY ALL),
-g AS (SELECT lang, source, measure, max(total) AS total, {at(1, 'total', 'cum')} AS q1, {at(3, 'total', 'cum')} AS q3 FROM (SELECT *, sum(texts) OVER (PARTITION BY lang, source, measure) AS total, sum(texts) OVER (PARTITION BY lang, source, measure ORDER BY bucket) AS cum FROM s) GROUP BY lang, source, measure),
-a AS (SELECT measure, {at(1, 'total', 'cum')} AS q1, {at(3, 'total', 'cum')} AS q3 FROM (SELECT *, sum(texts) OVER (PARTITION BY measure) AS total, sum(texts) OVER (PARTITION BY measure ORDER BY bucket) AS cum FROM (SELECT measure, bucket, sum(texts) AS texts FROM s GROUP BY ALL)) GROUP BY measure),
-q AS (SELECT g.lang, g.source, g.measure, CASE WHEN total >= {quality_rules.MIN_GROUP} THEN g.q1 ELSE a.q1 END AS q1, CASE WHEN total >= {quality_rules.MIN_GROUP} THEN g.q3 ELSE a.q3 END AS q3, CASE g.measure {slack} END AS slack FROM g JOIN a ON g.measure = a.measure),
-f AS (SELECT lang, source, {wide} FROM (SELECT lang, source, measure, q3 + {spread} * (q3 - q1) + slack AS hi, q1 - {spread} * (q3 - q1) - slack AS lo FROM q) GROUP BY lang, source)
+a AS (SELECT measure, max(total) AS total, {at('')}),
+l AS (SELECT lang, measure, max(total) AS total, {at('lang, ')}),
+g AS (SELECT lang, source, measure, max(total) AS total, {at('lang, source, ')}),
+ld AS (SELECT l.lang, l.measure, {drawn('l', 'a')} FROM l JOIN a ON l.measure = a.measure),
+q AS (SELECT g.lang, g.source, g.measure, {drawn('g', 'ld')}, CASE g.measure {slack} END AS slack FROM g JOIN ld ON g.lang IS NOT DISTINCT FROM ld.lang AND g.measure = ld.measure),
+f AS (SELECT lang, source, {wide} FROM (SELECT lang, source, measure, d9 + {spread} * (d9 - d5) + slack AS hi, d1 - {spread} * (d5 - d1) - slack AS lo FROM q) GROUP BY lang, source)
 SELECT m.doc_id, m.n_words, m.word_chars, m.n_symbols, m.n_dup_lines, m.n_repeat_words, m.base_failed, NOT m.base_failed AND coalesce({passes}, true) AS kept
 FROM m LEFT JOIN f ON m.lang IS NOT DISTINCT FROM f.lang AND m.source IS NOT DISTINCT FROM f.source"""
 

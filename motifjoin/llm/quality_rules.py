@@ -2,15 +2,17 @@
 
 Each text gets a few whole-number measures.  Measures of texts that pass the base rule go into quantile sketches: counts
 of a measure's values rounded down to six significant bits, so that a quantile is at most a thirty-second too low.
-Sketches merge by adding counts, whence they are a grouped aggregation with partial sums.  From quartiles come fences, by
-language and source where a group has enough texts and overall where not, and a join applies them.  Where most texts of a group have 0
-in a measure, as with symbols, repeated lines and repeated words, both quartiles are 0 and the fence is the slack alone: a
-fixed cutoff.  Everything runs as
-built-in expressions.
+Sketches merge by adding counts, whence they are a grouped aggregation with partial sums.  From the first, fifth and ninth
+decile come fences by language and source, and a join applies them.  Deciles of a group are drawn to those of its language, and
+those to the overall ones, as if ``PRIOR`` texts came from there, so that a small group has no fence of its own and a large one
+no other.  Junk of up to a tenth of a group does not move its fences; a group of which more than a tenth has symbols,
+repeated lines or repeated words is allowed more of them, and where fewer have them the fence is the slack.  Everything
+runs as built-in expressions.
 
 Null texts have no words; null language and source are groups of their own; texts fail the base rule with fewer than 20
-words or with over 30 % of the words in repeated 8-word windows.  Repeated rows count repeatedly and get equal results;
-empty tables give empty results.
+words or with over 30 % of the words in repeated 8-word windows.  Texts of any length are taken whole.  Repeated rows count
+repeatedly and get equal results, as do ties: a value at the fence passes.  Empty tables give empty results.  Columns other
+than the four named are not looked at, so that their names may clash with any of ours.
 """
 
 from __future__ import annotations
@@ -24,9 +26,10 @@ from .common import BLANKS, settle, text_or_empty
 SYMBOLS = "#*$%&|<>"
 WINDOW = 8
 MIN_WORDS, MOST_REPEATED = 20, 30
-#: Texts a group needs for fences of its own, and the fences: quartile spreads beyond the quartile, and slack.
-MIN_GROUP, SPREADS = 40, 6
-SLACK = {"m_symbols": 150, "m_word_length": 150, "m_dup_lines": 400, "m_repeats": 220}
+#: Texts that the wider group counts for, and the fences: spreads from the median to the outer decile beyond that decile, and slack.
+PRIOR, SPREADS = 400, 3
+SLACK = {"m_symbols": 150, "m_word_length": 40, "m_dup_lines": 400, "m_repeats": 220}
+DECILES = (1, 5, 9)
 
 
 def bound_to(value: Column, body) -> Column:
@@ -96,24 +99,28 @@ def sketch(measured: DataFrame) -> DataFrame:
     return values.groupBy("lang", "source", "measure", bucket.alias("bucket")).agg(F.count(F.lit(1)).alias("texts"))
 
 
-def quartiles(sketches: DataFrame, keys: list[str]) -> DataFrame:
-    """keys, measure, texts, q1 and q3, read off the sketches merged by ``keys``."""
+def deciles(sketches: DataFrame, keys: list[str]) -> DataFrame:
+    """keys, measure, texts (total) and d1, d5, d9, read off the sketches merged by ``keys``."""
     merged = sketches.groupBy(*keys, "measure", "bucket").agg(F.sum("texts").alias("texts"))
     held = merged.groupBy(*keys, "measure").agg(F.sum("texts").alias("total"), F.sort_array(F.collect_list(F.struct("bucket", "texts"))).alias("h"))
-    at = lambda quarter: F.expr(f"aggregate(h, named_struct('seen', 0L, 'q', cast(null as bigint)), (a, x) -> named_struct('seen', a.seen + x.texts, 'q', coalesce(a.q, if(4 * (a.seen + x.texts) >= {quarter} * total, x.bucket, null))), a -> a.q)")
-    return held.select(*keys, "measure", "total", at(1).alias("q1"), at(3).alias("q3"))
+    at = lambda k: F.expr(f"aggregate(h, named_struct('seen', 0L, 'q', cast(null as bigint)), (a, x) -> named_struct('seen', a.seen + x.texts, 'q', coalesce(a.q, if(10 * (a.seen + x.texts) >= {k} * total, x.bucket, null))), a -> a.q)")
+    return held.select(*keys, "measure", "total", *(at(k).alias(f"d{k}") for k in DECILES))
 
 
 def fences(sketches: DataFrame) -> DataFrame:
     """One row per language and source: the highest, and for word lengths also the lowest, value that passes."""
-    by_group = quartiles(sketches, ["lang", "source"])
-    overall = quartiles(sketches, []).select("measure", F.col("q1").alias("all_q1"), F.col("q3").alias("all_q3"))
-    slack = F.create_map(*(F.lit(x) for kv in SLACK.items() for x in kv))[F.col("measure")]
-    own = F.col("total") >= MIN_GROUP
-    q1, q3 = F.when(own, F.col("q1")).otherwise(F.col("all_q1")), F.when(own, F.col("q3")).otherwise(F.col("all_q3"))
+    drawn = lambda own, wide: [F.expr(f"({own}_total * {own}_d{k} + {PRIOR} * {wide}_d{k}) div ({own}_total + {PRIOR})").alias(f"{own}_d{k}") for k in DECILES]
+    named = lambda df, name: df.withColumnsRenamed({"total": f"{name}_total", **{f"d{k}": f"{name}_d{k}" for k in DECILES}})
     # The overall sketch has one row per measure, so it goes to every task.
-    each = by_group.join(F.broadcast(overall), "measure").select("lang", "source", "measure", (q3 + SPREADS * (q3 - q1) + slack).alias("hi"), (q1 - SPREADS * (q3 - q1) - slack).alias("lo"))
-    return each.groupBy("lang", "source").agg(*(F.max(F.when(F.col("measure") == m, F.col("hi"))).alias(f"hi_{m}") for m in SLACK), F.max(F.when(F.col("measure") == "m_word_length", F.col("lo"))).alias("lo_m_word_length"))
+    overall = F.broadcast(named(deciles(sketches, []), "all").withColumnRenamed("measure", "a_measure"))
+    by_lang = named(deciles(sketches, ["lang"]), "lang").join(overall, F.col("measure") == F.col("a_measure"))
+    by_lang = by_lang.select(F.col("lang").alias("l_lang"), F.col("measure").alias("l_measure"), *drawn("lang", "all"))
+    own = named(deciles(sketches, ["lang", "source"]), "own").join(by_lang, F.col("lang").eqNullSafe(F.col("l_lang")) & (F.col("measure") == F.col("l_measure")))
+    own = own.select("lang", "source", "measure", *drawn("own", "lang"))
+    slack = F.create_map(*(F.lit(x) for kv in SLACK.items() for x in kv))[F.col("measure")]
+    each = own.select("lang", "source", "measure", F.expr(f"own_d9 + {SPREADS} * (own_d9 - own_d5)").alias("up"), F.expr(f"own_d1 - {SPREADS} * (own_d5 - own_d1)").alias("down"), slack.alias("slack"))
+    hi, lo = F.col("up") + F.col("slack"), F.col("down") - F.col("slack")
+    return each.groupBy("lang", "source").agg(*(F.max(F.when(F.col("measure") == m, hi)).alias(f"hi_{m}") for m in SLACK), F.max(F.when(F.col("measure") == "m_word_length", lo)).alias("lo_m_word_length"))
 
 
 def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source") -> DataFrame:
