@@ -7,7 +7,8 @@ lacks is highest, passing over shards it would overfill while another has room.
 whatever the number of rows.
 
 Null texts count as empty and group with them; a row's size is its bytes plus 16.  The law held is ``bytes``.  Repeated rows are
-rows like any other.  Empty tables give empty results.  Slots number the rows of a shard from 0 without gaps, by parcel
+rows like any other.  Texts of any length are taken whole.  Other columns are not looked at, so that their names may clash
+with any of ours.  Empty tables give empty results.  Slots number the rows of a shard from 0 without gaps, by parcel
 and then by hash, id and text length; rows alike in all of these are interchangeable.
 """
 
@@ -34,9 +35,8 @@ def place(sizes: np.ndarray, shards: int) -> np.ndarray:
     out = np.zeros(len(sizes), dtype=np.int64)
     for k in np.lexsort((np.arange(len(sizes)), -share.sum(axis=1), -share[:, 0])):
         room = left[:, 0] >= share[k, 0]
-        fit = left @ share[k]
-        # Bytes come first: the law is theirs.  Without room anywhere the emptiest shard takes the parcel.
-        s = int(np.argmax(np.where(room, fit + left[:, 0], -np.inf))) if room.any() else int(np.argmax(left[:, 0]))
+        # Without room anywhere the shard with most bytes left takes the parcel: the law is theirs.
+        s = int(np.argmax(np.where(room, left @ share[k], -np.inf))) if room.any() else int(np.argmax(left[:, 0]))
         out[k] = s
         left[s] -= share[k]
     return out
