@@ -12,9 +12,9 @@ from motifjoin import graph as G
 from motifjoin.functions import measures
 from motifjoin.functions.oracles import match_sql, pattern_sql
 from motifjoin.operators import baselines, reductions, relational
-from motifjoin.operators.engine import BatchParams, Source, clique_edge_tuples, clique_tuples, compile_plan, match, star_matches
+from motifjoin.operators.engine import BatchParams, Source, clique_edge_tuples, clique_tuples, match, star_matches
 from motifjoin.plans.estimate import Estimator
-from motifjoin.plans.pattern import ENTITY_LABELS, LABELLED, UNLABELLED, Pattern, connected_patterns, labelled, unlabelled
+from motifjoin.plans.pattern import LABELLED, UNLABELLED, Pattern, connected_patterns, labelled, unlabelled
 from motifjoin.plans.search import Unit, find_plan
 from motifjoin.sources import tables
 from motifjoin.sources.files import settle
