@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 WORD = r"[^\x20\x09-\x0D]+"
 #: The characters that separate such words.
 BLANKS = " \t\n\x0b\x0c\r"
+#: Rows of an Arrow batch that become Python objects at once.
+PART_ROWS = 1_024
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import resident
+from .common import PART_ROWS, resident
 
 UNKNOWN = "und"
 DIMENSIONS = 512
@@ -165,7 +165,8 @@ def predict(docs: DataFrame, model: dict[str, list[int]], id_col: str = "doc_id"
         return best, score
 
     def run(batches):
-        for b in batches:
+        # Parts of a batch, so that a worker holds few texts as Python strings at once.
+        for b in (whole.slice(at, PART_ROWS) for whole in batches for at in range(0, whole.num_rows, PART_ROWS)):
             best, score = verdicts([t or "" for t in b.column("text").to_pylist()])
             columns = [b.column("id"), b.column("carry"), pa.array(best, pa.string()), pa.array(score, pa.float64())]
             names = ["id", "carry", "lang_pred", "score"]
