@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Workspace, settle, text_key
+from .common import PART_ROWS, Workspace, settle, text_key
 from .hashing import mix, wide_windows, windows, word_hashes
 
 WINDOW = 20
@@ -224,7 +224,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema if f.name == "carry"]
 
     def run(batches):
-        for b in batches:
+        for b in (whole.slice(at, PART_ROWS) for whole in batches for at in range(0, whole.num_rows, PART_ROWS)):
             found = []
             for text, spans in zip(b.column("text").to_pylist(), b.column("spans").to_pylist(), strict=True):
                 words = _words(text)
@@ -232,7 +232,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                 joined = b" ".join(kept)
                 changed = len(kept) < len(words)
                 found.append((len(words), len(words) - len(kept), sha256(joined).hexdigest(), (joined.decode() if changed else text) if with_text else None))
-            n, gone, sha, texts = zip(*found, strict=True) if found else ((), (), (), ())
+            n, gone, sha, texts = zip(*found, strict=True)
             yield pa.RecordBatch.from_arrays([b.column("id"), b.column("carry"), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(sha, pa.string()), pa.array(texts, pa.string())], ["id", "carry", "n_words", "n_removed", "kept_sha256", "kept_text"])
 
     done = rows.select("id", "text", "spans", "carry").mapInArrow(run, f"id long, {fields[0]}, n_words long, n_removed long, kept_sha256 string, kept_text string")
