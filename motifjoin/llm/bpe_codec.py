@@ -1,7 +1,7 @@
 """BPE encoding and decoding through a trie of distinct pieces.
 
 The distinct pieces of a batch go into a trie; a depth-first walk carries the last token of each prefix down the
-branches, so a prefix that many words share is worked out once (see ``merges``).  Null texts count as empty; an empty
+branches, so a prefix that many words share is worked out once (see ``merges``).  Texts of any length are taken whole.  Null texts count as empty; an empty
 text has no tokens, its id list is empty and so is its decoded text; repeated rows give repeated results; an empty table
 gives an empty result; other columns of the input are not looked at.
 """

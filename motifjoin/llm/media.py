@@ -6,7 +6,7 @@ cut over IDAT chunks.  Reading tests signature, chunk checksums and sizes, infla
 numpy.  The feature is a 64-bit hash: signs of the lowest 8 x 8 terms of the cosine transform of the image, shrunk to
 32 x 32, against their median.
 
-Null texts count as empty (64 zero bytes); equal texts give equal images; repeated rows repeated results; empty tables
+Texts of any length are taken whole.  Null texts count as empty (64 zero bytes); equal texts give equal images; repeated rows repeated results; empty tables
 empty results; other columns of the input are not looked at.  A broken image raises ``ValueError``.
 """
 

@@ -4,7 +4,7 @@
 exact number of tokens of the piece cut there.  A stretch without blanks is parted where pieces begin however it is cut;
 what lies between, if letters or symbols only, is one piece at every cut.  Stretches with marks that may combine with what
 stands before are counted cut by cut.  Texts add the counts of their chunks up, so truncation and budget
-questions are look-ups in sums.  Null texts count as empty; empty texts have no tokens; repeated rows give repeated
+questions are look-ups in sums.  Texts of any length are taken whole.  Null texts count as empty; empty texts have no tokens; repeated rows give repeated
 results; an empty table gives an empty result; other columns of the input are not looked at.
 """
 
