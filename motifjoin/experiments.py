@@ -6,17 +6,20 @@ the same store.  Every figure is the mean of some runs; ``slowest_task_s`` stand
 
 from __future__ import annotations
 
+import base64
 import json
 import os
+import pickle
 import subprocess
 import sys
 
 from pyspark.sql import DataFrame, SparkSession
 
 from motifjoin.functions.measures import MEASURES, run_timed, scalability
+from motifjoin.graph import Graph
 from motifjoin.operators import baselines
-from motifjoin.operators.engine import match
-from motifjoin.workloads import LABELLED, open_graph, pattern
+from motifjoin.operators.engine import Source, match
+from motifjoin.workloads import LABELLED, Opened, open_graph, pattern
 
 #: What is compared: the engine, the predecessor's rounds through files, and the same with three copies of each round.
 SYSTEMS = {
@@ -57,23 +60,38 @@ def vary_size(spark: SparkSession, sf_dirs: list[str], repeats: int = 3) -> Data
     return out
 
 
-def vary_workers(sf_dir: str, graph: str, names: list[str], workers: list[int], repeats: int = 3) -> dict[str, dict[int, float]]:
-    """Experiments 3 and 5: wall seconds by query and number of workers, each number in a session of its own."""
+def stored(spark: SparkSession, sf_dir: str, graph: str) -> str:
+    """Where an opened graph's tables lie, with its statistics, as text for another session."""
+    o = open_graph(spark, sf_dir, graph)
+    folder = lambda df: os.path.dirname(df.inputFiles()[0])
+    where = (folder(o.graph.edges), folder(o.graph.vertices), folder(o.source.forward_maps()), o.graph.labelled, o.graph.packed, o.stats)
+    return base64.b64encode(pickle.dumps(where)).decode()
+
+
+def vary_workers(where: str, names: list[str], workers: list[int], repeats: int = 3) -> dict[str, dict[int, float]]:
+    """Experiments 3 and 5: mean wall seconds by query and number of workers, each number in a session of its own that reads
+    the same stored graph."""
     out: dict[str, dict[int, float]] = {name: {} for name in names}
     for n in workers:
-        code = f"from motifjoin import experiments as e; e._one_size({sf_dir!r}, {graph!r}, {names!r}, {n}, {repeats})"
+        code = f"from motifjoin import experiments as e; e._one_size({where!r}, {names!r}, {n}, {repeats})"
         said = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, check=True, env=os.environ).stdout
         for name, s in json.loads(said.strip().splitlines()[-1]).items():
             out[name][n] = s
     return out
 
 
-def _one_size(sf_dir: str, graph: str, names: list[str], workers: int, repeats: int) -> None:
+def _one_size(where: str, names: list[str], workers: int, repeats: int) -> None:
     spark = SparkSession.builder.master(f"local[{workers}]").config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "16").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    timed(spark, sf_dir, graph, names, ["engine"], 1)  # compiles the code
-    rows = timed(spark, sf_dir, graph, names, ["engine"], repeats).where("metric = 'wall_s'").collect()
-    print(json.dumps({r["query"]: r["value"] for r in rows}))
+    edges, vertices, fwd, labelled, packed, stats = pickle.loads(base64.b64decode(where))
+    g = Graph(spark.read.parquet(edges), spark.read.parquet(vertices), labelled=labelled, packed=packed)
+    o = Opened(g, Source(g, _kept={"fwd": spark.read.parquet(fwd)}), stats)
+    found = {}
+    for name in names:
+        run = lambda: run_timed(spark, lambda: SYSTEMS["engine"](o, pattern(name)), "engine", name, "", repeats)
+        run()  # compiles the code
+        found[name] = run().where("metric = 'wall_s'").first()["value"]
+    print(json.dumps(found))
 
 
 def efficiency(spark: SparkSession, seconds: dict[int, float]) -> DataFrame:

@@ -263,3 +263,9 @@ def test_labelled_catalogue_reads_through_adaptation():
     raw = RawPattern({"o": code["order"], "p": code["part"], "s": code["supplier"]}, (("o", "p", 4, 1), ("s", "o", 5, 2), ("p", "s", None, 1)), (("o", "s"),), {"o": "total > 10"})
     p = adapt(raw)
     assert (p.edges, p.labels) == (labelled("lq2").edges, labelled("lq2").labels) and len(LABELLED) == 6
+
+
+def test_a_session_of_its_own_reads_the_stored_graph(spark, sf):
+    where = experiments.stored(spark, sf, "copurchase")
+    got = experiments.vary_workers(where, ["triangle"], [2], 1)
+    assert got["triangle"][2] > 0
