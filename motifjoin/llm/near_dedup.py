@@ -2,16 +2,24 @@
 
 Two small collections of band hashes are computed for each set; the keys of the tables are all pairs of one band from each,
 so 64 tables cost 32 minhashes.  How many bands there are, and how far sketches of linked sets may be apart, follows from the
-threshold (``tuning``): 8 bands and 26 parities at 0.85, 10 bands and 31 parities at 0.8.  Texts with equal sets are folded first.  Within a table key the member that shares most
-keys with others becomes the head, and all others are compared with it.  Of members of one key that then lie in different
-components, those are set aside whose shingles occur too rarely elsewhere for any link; the few left are compared.  Comparisons start with a 128-bit sketch of minhash parities and
-the set sizes; what passes is confirmed on the full sets of 64-bit shingle hashes.
+threshold (``tuning``): 8 bands and 26 parities at 0.85, 10 bands and 31 parities at 0.8.  Texts with equal sets are folded
+first, and keys are made only of bands that several sets have.
+
+Within a table key the member that shares most keys with others and a few drawn by hash become heads, and all others are
+compared with them; keys whose members then lie in different components get other heads and another round.  What is still
+in different components is compared by rare shingles: two linked sets share one of the rarest of each, so only those are joined (``rare_pairs``);
+how many they are follows from the set's size and the threshold, and shingles that one component has to itself do not
+count.  Work thus follows the members of keys and the rare shingles in common, not the square of a key's members.
+Comparisons start with the set sizes and a 128-bit sketch of minhash parities; what passes is
+confirmed on the full sets of 64-bit shingle hashes.
 
 Two sets at the threshold miss all keys with a chance below 8 in 100,000, and the sketch loses them with a chance below 1
 in a million; for closer pairs both vanish.
 
-Null texts and texts without words have no shingles and are linked with nothing.  Repeated rows have equal sets, hence one
-component.  Null ids are one id that sorts first and come out as null.  Empty tables give empty results.
+Null texts and texts without words have no shingles and are linked with nothing.  Texts of any length are taken whole.
+Repeated rows have equal sets, hence one component.  Rows with equal id and different text are documents of their own whose
+component may still have that id.  Null ids are one id that sorts first and come out as null.  Empty tables give empty
+results.  Columns other than id and text are not looked at, so that their names may clash with any of ours.
 """
 
 from __future__ import annotations
@@ -24,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import settle, text_or_empty
+from .common import Workspace, settle, text_key
 from .graph_links import components
 from .hashing import mix, windows, word_hashes
 
@@ -33,8 +41,9 @@ SHINGLE, PER_CENT = 5, 85
 BAND_ROWS, SKETCH = 2, 128
 #: Chances that a pair at the threshold shares no key, and that its sketches are too far apart.
 MISSED, LOST = 8e-5, 1e-6
-#: Rows up to which a list of ids goes to every task rather than being shuffled with the texts.
-BROADCAST_ROWS = 1_000_000
+#: Rounds of comparing members with heads, heads drawn in each, heads a member meets, and rare shingles that are at hand when
+#: two sets are compared: they decide how much is confirmed, never the result.
+STAR_ROUNDS, HEADS, NEAREST, PREVIEW = 2, 3, 8, 64
 NO_ID = -(1 << 63)
 SEED = 5
 
@@ -81,6 +90,10 @@ def bands(m: np.ndarray, n_bands: int) -> tuple[np.ndarray, np.ndarray]:
     return out[:n_bands].view(np.int64), out[n_bands:].view(np.int64)
 
 
+def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), text_key(text_col).alias("key"), F.col(text_col).cast("string").alias("text"))
+
+
 def sketch(docs: DataFrame, id_col: str, text_col: str, n_bands: int) -> DataFrame:
     def run(batches):
         for b in batches:
@@ -96,116 +109,149 @@ def sketch(docs: DataFrame, id_col: str, text_col: str, n_bands: int) -> DataFra
                     rows.append((0, None, None, None, 0, 0))
             out = pd.DataFrame(rows, columns=["n_shingles", "digest", "left", "right", "p0", "p1"])
             out.insert(0, "id", b["id"].array)
+            out.insert(1, "key", b["key"].array)
             yield out
 
-    narrow = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), F.col(text_col).cast("string").alias("text"))
-    return narrow.mapInPandas(run, "id long, n_shingles long, digest binary, left array<long>, right array<long>, p0 long, p1 long")
+    return _texts(docs, id_col, text_col).mapInPandas(run, "id long, key long, n_shingles long, digest binary, left array<long>, right array<long>, p0 long, p1 long")
+
 
+def shared_keys(folded: DataFrame, ws: Workspace) -> DataFrame:
+    """(key, node, members) for keys with two members or more: the tensor product of the bands that several sets have."""
+    each = folded.select("node", F.posexplode(F.concat("left", "right")).alias("place", "band"), F.size("left").alias("half"))
+    common = each.groupBy("band").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("band")
+    mine = each.join(common, "band").groupBy("node").agg(F.collect_list(F.when(F.col("place") < F.col("half"), F.col("band"))).alias("l"), F.collect_list(F.when(F.col("place") >= F.col("half"), F.col("band"))).alias("r"))
+    product = F.flatten(F.transform("l", lambda a: F.transform("r", lambda b: F.xxhash64(a, b))))
+    keys = ws.settle(mine.select("node", F.explode(product).alias("key")), "table-keys")
+    return ws.settle(keys.join(keys.groupBy("key").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "key"), "shared-keys")
 
-def table_keys(sets: DataFrame, n_bands: int) -> DataFrame:
-    """A row for each set and table: the tensor product of its two collections of bands."""
-    each = F.flatten(F.transform("left", lambda a, i: F.transform("right", lambda b, j: F.xxhash64(a, b, i * n_bands + j))))
-    return sets.select("id", "n_shingles", "p0", "p1", F.explode(each).alias("key"))
 
+def star_pairs(shared: DataFrame, seeds: list[int]) -> DataFrame:
+    """(a, b), a < b: the members of keys with heads.  A key's heads are the member with most company over all its keys, the
+    centre of a cluster rather than its rim, and one drawn by hash for each seed; a member meets those ``NEAREST`` of
+    its keys' heads with which it shares most keys."""
+    company = shared.groupBy("node").agg(F.sum("members").alias("company"))
+    drawn = [F.min(F.struct(F.xxhash64("node", F.lit(k)).alias("h"), "node"))["node"] for k in seeds]
+    heads = shared.join(company, "node").groupBy("key").agg(F.array_distinct(F.array((-F.max(F.struct("company", (-F.col("node")).alias("minus")))["minus"]), *drawn)).alias("heads"))
+    met = shared.join(heads, "key").select("node", F.explode("heads").alias("head")).where("node <> head").groupBy("node", "head").agg(F.count(F.lit(1)).alias("keys"))
+    nearest = met.groupBy("node").agg(F.slice(F.sort_array(F.collect_list(F.struct("keys", "head")), False), 1, NEAREST).alias("x")).select("node", F.explode("x.head").alias("head"))
+    return nearest.select(F.least("node", "head").alias("a"), F.greatest("node", "head").alias("b")).distinct()
 
-def _close(a: str, b: str, per_cent: int):
-    """Conditions that hold for all linked pairs but with negligible chance: sketches and sizes are close."""
-    apart = F.bit_count(F.col(f"{a}.p0").bitwiseXOR(F.col(f"{b}.p0"))) + F.bit_count(F.col(f"{a}.p1").bitwiseXOR(F.col(f"{b}.p1")))
-    sizes = 100 * F.least(f"{a}.n_shingles", f"{b}.n_shingles") >= per_cent * F.greatest(f"{a}.n_shingles", f"{b}.n_shingles")
-    return sizes & (apart <= tuning(per_cent)[1])
 
+def close(pairs: DataFrame, folded: DataFrame, per_cent: int) -> DataFrame:
+    """The pairs whose sizes and sketches are close: all linked ones but with negligible chance."""
+    side = lambda x: folded.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("p0").alias(f"p{x}"), F.col("p1").alias(f"q{x}"))
+    apart = F.bit_count(F.col("pa").bitwiseXOR(F.col("pb"))) + F.bit_count(F.col("qa").bitwiseXOR(F.col("qb")))
+    sizes = 100 * F.least("na", "nb") >= per_cent * F.greatest("na", "nb")
+    return pairs.join(side("a"), "a").join(side("b"), "b").where(sizes & (apart <= tuning(per_cent)[1])).select("a", "b")
 
-def full_sets(ids: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """id and its whole set, for the ids given; ids go to every task only if there are few."""
+
+def full_sets(nodes: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """node and its whole set, for (node, id, key)."""
 
     def run(batches):
         for b in batches:
-            yield pd.DataFrame({"id": b["id"].array, "s": [shingles(t).view(np.int64) for t in b["text"]]})
+            yield pd.DataFrame({"node": b["node"].array, "s": [shingles(t).view(np.int64) for t in b["text"]]})
 
-    if ids.count() <= BROADCAST_ROWS:
-        ids = F.broadcast(ids)
-    texts = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), F.col(text_col).cast("string").alias("text"))
-    return settle(texts.join(ids, "id", "left_semi").mapInPandas(run, "id long, s array<long>").dropDuplicates(["id"]), "shingle-sets")
+    found = _texts(docs, id_col, text_col).join(nodes, ["id", "key"]).select("node", "text")
+    return found.mapInPandas(run, "node long, s array<long>").dropDuplicates(["node"])
 
 
 def confirm(pairs: DataFrame, sets: DataFrame, per_cent: int) -> DataFrame:
     """The pairs (a, b) whose full sets are similar enough."""
-    both = pairs.join(sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b")
+    both = pairs.join(sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("node").alias("b"), F.col("s").alias("sb")), "b")
     common = F.size(F.array_intersect("sa", "sb"))
     return both.where(100 * common >= per_cent * (F.size("sa") + F.size("sb") - common)).select("a", "b")
 
 
-def _ends(pairs: DataFrame) -> DataFrame:
-    return pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id"))).distinct()
+def unsettled(shared: DataFrame, roots: DataFrame) -> DataFrame:
+    """The rows of keys whose members lie in different components, with the members' ``root``."""
+    labelled = shared.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    mixed = labelled.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 < r1").select("key")
+    return labelled.join(mixed, "key", "left_semi")
 
 
-def mixed_keys(rows: DataFrame) -> DataFrame:
-    """The rows of keys whose members lie in different components."""
-    keys = rows.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 < r1").select("key")
-    return rows.join(keys, "key", "left_semi")
+def _ranked(each: DataFrame, attributes: list[str]) -> DataFrame:
+    """From rows of ``attributes`` and a shingle ``h``: the node's shingles that several components have, rare ones first, as
+    numbers with the shingle's count above the upper bits of its hash (two shingles may share one, which only lets pairs pass)."""
+    # Partial sums come first, so that a shingle of all sets is no hot key.
+    spread = each.groupBy("h").agg(F.count(F.lit(1)).alias("c"), F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 < r1")
+    spread = spread.select("h", F.expr("shiftleft(least(c, 4194303L), 40) | shiftrightunsigned(h, 24)").alias("rank"))
+    return each.join(spread, "h").groupBy(*attributes).agg(F.sort_array(F.collect_list(F.struct("rank", "h"))).alias("l"))
 
 
-def can_link(rows: DataFrame, sets: DataFrame, per_cent: int) -> DataFrame:
-    """Ids that may be linked within ``rows``; for all others it is proven that they are not.
+def rare_pairs(open_nodes: DataFrame, sets: DataFrame, folded: DataFrame, per_cent: int, ws: Workspace) -> DataFrame:
+    """Pairs (a, b) of different components among the open nodes that may be linked; for all others it is proven that not, but
+    for the negligible chance of the sketch.
 
-    Of two linked sets of n and m shingles, p (n + m) / (100 + p) at least are common, for a threshold of p per cent.  So a set whose shingles occur nowhere
-    else among the rows by more than that leaves room for, given the smallest partner its keys offer, has no link.  One grouped
-    count of the shingles tells: a shingle that occurs once belongs to the least, and only, id that has it.
+    With p per cent a set of n shingles and one of m >= n that are linked share p (n + m) / (100 + p) at least: of the
+    smaller 2 p n / (100 + p), of the larger p m / 100.  Shingles of a single component cannot be shared with another one, so
+    a set that has too few others has no link; without it, others may have too few, which is tried once more.  With all shingles
+    in one order, those first and then rare ones, linked sets share one among the first n - 2 p n / (100 + p) + 1 of the
+    smaller that is also among the first m - p m / 100 + 1 of the larger.  A pair so found passes if the first ``PREVIEW``
+    shingles of either do not show already that too many are missing from the other.
+    """
+    attributes = ["node", "root", "n"]
+    mine = sets.join(open_nodes, "node").select("node", "root", F.size("s").cast("long").alias("n"), F.explode("s").alias("h"))
+    for label in ("may-link", "may-still-link"):
+        able = ws.settle(_ranked(mine, attributes).where(100 * F.size("l") >= per_cent * F.col("n")), label)
+        mine = able.select(*attributes, F.explode("l.h").alias("h"))
+    ranked = able.join(folded.select("node", "p0", "p1"), "node").withColumns({"k": F.size("l"), "l": F.col("l.rank")})
+    alone = F.col("n") - F.col("k")
+    as_larger = F.expr(f"n - (({per_cent} * n + 99) div 100) + 1") - alone
+    as_smaller = F.expr(f"n - (({2 * per_cent} * n + {99 + per_cent}) div {100 + per_cent}) + 1") - alone
+    cut = lambda size: F.slice("l", F.lit(1), F.greatest(size, F.lit(0)).cast("int"))
+    # Up to which rank the preview is complete: all of it if there is no more.
+    upto = F.when(F.col("k") > PREVIEW, F.get("l", F.lit(PREVIEW - 1))).otherwise(F.lit((1 << 63) - 1))
+    prefix = ws.settle(ranked.select(*attributes, "p0", "p1", "k", cut(as_larger).alias("wide"), cut(as_smaller).alias("slim"), F.slice("l", 1, PREVIEW).alias("seen"), upto.alias("upto")), "rare-shingles")
+    columns = [c for c in prefix.columns if c not in ("wide", "slim")]
+    x = prefix.select(*(F.col(c).alias(f"x_{c}") for c in columns), F.explode("slim").alias("rank"))
+    y = prefix.select(*(F.col(c).alias(f"y_{c}") for c in columns), F.explode("wide").alias("rank"))
+    fits = F.expr("x_root <> y_root and (x_n < y_n or x_n = y_n and x_node < y_node)") & F.expr(f"100 * x_n >= {per_cent} * y_n")
+    near = F.expr(f"bit_count(x_p0 ^ y_p0) + bit_count(x_p1 ^ y_p1) <= {tuning(per_cent)[1]}")
+    missing = lambda a, b: f"size(array_except(filter({a}_seen, e -> e <= {b}_upto), {b}_seen))"
+    enough = F.expr(f"{100 + per_cent} * least(x_k - {missing('x', 'y')}, y_k - {missing('y', 'x')}) >= {per_cent} * (x_n + y_n)")
+    # Most pairs share several of these shingles and come out at the first; pairs whose first lies beyond the preview, at all.
+    first = F.expr("coalesce(get(array_intersect(x_seen, y_seen), 0) = rank, true)")
+    return x.join(y, "rank").where(fits & near & first & enough).select(F.least("x_node", "y_node").alias("a"), F.greatest("x_node", "y_node").alias("b")).distinct()
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", per_cent: int = PER_CENT, with_key: bool = False) -> DataFrame:
+    """id, n_shingles, component_id and kept of every row; sets are linked from a similarity of ``per_cent`` per cent on.
+
+    ``with_key`` adds the text's key, and ``leads``, true for the rows of one document of each component: that with the
+    smallest id and, among those, key.  Rows without words lead.
     """
-    smallest = rows.groupBy("key").agg(F.min("n_shingles").alias("least"))
-    partner = F.greatest(F.col("least"), F.ceil(F.col("n_shingles") * per_cent / 100))
-    need = rows.join(smallest, "key").groupBy("id").agg(F.first("n_shingles").alias("n"), F.min(partner).alias("m"))
-    alone = sets.select("id", F.explode("s").alias("h")).groupBy("h").agg(F.count(F.lit(1)).alias("c"), F.min("id").alias("id")).where("c = 1")
-    own = alone.groupBy("id").agg(F.count(F.lit(1)).alias("u"))
-    common = F.col("n") - F.coalesce("u", F.lit(0))
-    return need.join(own, "id", "left").where((100 + per_cent) * common >= per_cent * (F.col("n") + F.col("m"))).select("id")
-
-
-def open_pairs(rest: DataFrame, reps: DataFrame, per_cent: int) -> DataFrame:
-    """Pairs (a, b) of different components that share a key, each once: where their first equal left band is, if a right
-    band is equal as well."""
-    ends = rest.select("id", "root").distinct().join(reps.dropDuplicates(["id"]), "id").select("id", "root", "n_shingles", "p0", "p1", "left", "right", F.posexplode("left").alias("i", "band"))
-    x, y = ends.alias("x"), ends.alias("y")
-    first = ~F.arrays_overlap(F.slice("x.left", F.lit(1), F.col("x.i")), F.slice("y.left", F.lit(1), F.col("y.i")))
-    on = (F.col("x.band") == F.col("y.band")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.root") != F.col("y.root")) & _close("x", "y", per_cent) & F.arrays_overlap("x.right", "y.right") & first
-    return x.join(y, on).select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
-
-
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", per_cent: int = PER_CENT) -> DataFrame:
-    """id, n_shingles, component_id and kept of every row; sets are linked from a similarity of ``per_cent`` per cent on."""
-    n_bands = tuning(per_cent)[0]
-    sets = settle(sketch(docs, id_col, text_col, n_bands), "minhash")
-    folded = settle(sets.where("n_shingles > 0").groupBy("digest").agg(F.min("id").alias("rep")), "equal-sets")
-    reps = sets.join(folded.withColumnRenamed("rep", "id"), ["digest", "id"], "left_semi").dropDuplicates(["id"])
-    keys = table_keys(reps, n_bands)
-    shared = settle(keys.join(keys.groupBy("key").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "key"), "shared-keys")
-    # The head of a key is the member with most company over all its keys: the centre of a cluster rather than its rim.
-    company = shared.groupBy("id").agg(F.sum("members").alias("company"))
-    ranked = shared.join(company, "id")
-    heads = ranked.groupBy("key").agg(F.max(F.struct("company", (-F.col("id")).alias("minus"), "n_shingles", "p0", "p1", "id")).alias("h")).select("key", "h.*").drop("company", "minus")
-    x, y = shared.alias("x"), heads.alias("y")
-    stars = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.id") != F.col("y.id")) & _close("x", "y", per_cent)).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
-    stars = settle(stars, "star-pairs")
-    links = settle(confirm(stars, full_sets(_ends(stars), docs, id_col, text_col), per_cent), "links-1")
-    roots = settle(components(links, "a", "b"), "components-1")
-    # Members of a key in different components: their pairs are what the stars have not settled.
-    labelled = shared.join(roots.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
-    rest = settle(mixed_keys(labelled), "mixed-keys")
-    sets_left = full_sets(rest.select("id").distinct(), docs, id_col, text_col)
-    # What has been set aside no longer lends its shingles to others, so the test is repeated while it finds more.
-    open_ids, before = sets_left.select("id"), -1
-    while (now := open_ids.count()) not in (0, before):
-        before = now
-        open_ids = settle(can_link(rest, sets_left.join(open_ids, "id", "left_semi"), per_cent), "can-link")
-        rest = settle(mixed_keys(rest.join(open_ids, "id", "left_semi")), "open-keys")
-        open_ids = settle(rest.select("id").distinct(), "open-ids")
-    others = settle(open_pairs(rest, reps, per_cent).join(stars, ["a", "b"], "left_anti"), "other-pairs")
+    ws = Workspace(docs.sparkSession)
+    sets = ws.settle(sketch(docs, id_col, text_col, tuning(per_cent)[0]), "minhash")
+    alike = sets.where("n_shingles > 0").groupBy("digest").agg(F.min(F.struct("id", "key")).alias("rep"), *(F.first(c).alias(c) for c in ("n_shingles", "left", "right", "p0", "p1")))
+    # Nodes are numbered as the table is written; whoever reads it finds the same numbers.
+    folded = ws.settle(alike.withColumn("node", F.monotonically_increasing_id()), "distinct-sets")
+    shared = shared_keys(folded, ws)
+    members = shared.select("node").distinct().join(folded.select("node", "rep.*"), "node")
+    whole = ws.settle(full_sets(members, docs, id_col, text_col), "shingle-sets")
+    links, tried, rows = None, None, shared
+    for k in range(STAR_ROUNDS):
+        # Later rounds look only at keys whose members lie in different components.
+        stars = close(star_pairs(rows, [HEADS * k + j for j in range(HEADS)]), folded, per_cent)
+        stars = ws.settle(stars if tried is None else stars.join(tried, ["a", "b"], "left_anti"), "star-pairs")
+        tried = stars if tried is None else tried.unionByName(stars)
+        found = ws.settle(confirm(stars, whole, per_cent), "links")
+        links = found if links is None else links.unionByName(found)
+        roots = ws.settle(components(links, "a", "b", ws=ws), "components")
+        rows = ws.settle(unsettled(shared, roots), "open-keys")
+    # What the stars have not settled.
+    open_nodes = ws.settle(rows.select("node", "root").distinct(), "open-nodes")
+    others = ws.settle(rare_pairs(open_nodes, whole, folded, per_cent, ws).join(tried, ["a", "b"], "left_anti"), "other-pairs")
     if not others.isEmpty():
-        more = confirm(others, sets_left, per_cent)
-        roots = settle(components(links.unionByName(more), "a", "b"), "components-2")
-    final = folded.join(roots, folded["rep"] == roots["node"], "left").select("digest", F.coalesce("root", "rep").alias("root"))
-    joined = sets.select("id", "n_shingles", "digest").join(final, "digest", "left").withColumn("root", F.coalesce("root", "id"))
+        more = ws.settle(confirm(others, whole, per_cent), "more-links")
+        roots = ws.settle(components(links.unionByName(more), "a", "b", ws=ws), "components")
+    placed = folded.select("digest", "node", "rep").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    least = placed.groupBy("root").agg(F.min("rep").alias("least"))
+    final = placed.join(least, "root").select("digest", "least")
+    own = F.struct("id", "key")
+    joined = sets.select("id", "key", "n_shingles", "digest").join(final, "digest", "left").withColumn("least", F.coalesce("least", own))
     real = lambda c: F.nullif(F.col(c), F.lit(NO_ID))
-    return joined.select(real("id").alias(id_col), "n_shingles", real("root").alias("component_id"), (F.col("id") == F.col("root")).alias("kept"))
-
-
+    more_columns = ["key", (own == F.col("least")).alias("leads")] if with_key else []
+    out = settle(joined.select(real("id").alias(id_col), "n_shingles", real("least.id").alias("component_id"), (F.col("id") == F.col("least.id")).alias("kept"), *more_columns), "near-duplicates")
+    ws.release()
+    return out
