@@ -11,6 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from motifjoin.llm import bpe_codec, language_id, media, mixing, near_dedup, quality_classifier, quality_rules, sharding, substring_dedup, token_counts
+from motifjoin.llm.common import Workspace
 from motifjoin.llm.corpus_queries import tokenizer_path
 from motifjoin.llm.graph_links import components
 
@@ -258,7 +259,7 @@ def test_components_of_a_chain(spark):
 
 def brute_strip(rows):
     first, out = set(), []
-    for i, t in sorted({(i if i is not None else -1, t) for i, t, *_ in rows}, key=lambda r: (r[0], substring_dedup._key((r[1] or "").encode().split()))):
+    for i, t in sorted({(i if i is not None else -1, t) for i, t, *_ in rows}, key=lambda r: (r[0], r[1] or "")):
         w, gone = words(t), set()
         for k in range(len(w) - 19):
             win = tuple(w[k : k + 20])
@@ -400,3 +401,286 @@ def test_pipeline_stages(spark, docs, rows, tmp_path):
         if k < 4:
             assert d.columns == corpus_pipeline.COLUMNS
     assert counts[0] < real.count() and counts[1] < counts[0] and counts[2] <= counts[1] and counts[3] == counts[4]
+
+
+# --- the pipeline, row by row -----------------------------------------------------------------------------------------
+
+PLAIN = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def odd_documents():
+    rng = random.Random(12)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 7)))
+    text = lambda n: " ".join(word() for _ in range(n))
+    passage, base = text(30), text(60)
+    near = " ".join([*base.split()[:-1], "changed"])
+    out = [(1, f"{text(25)} {passage}"), (2, f"{passage} {text(20)}"), (2, f"{text(12)} {passage} {text(9)}"), (None, f"{text(8)} {passage}"), (None, text(40)), (None, None), (3, ""), (4, "12 34 !"), (5, base), (6, near), (5, near + " more"), (7, text(33)), (7, None)]
+    out += [out[0], out[4], (8, base), (9, passage)]
+    rows = [(i, t, rng.choice(["en", "fr", None]), rng.choice(["a", "b", None]), len(t or "")) for i, t in out]
+    return [*rows, rows[1], rows[1], (*rows[11][:3], "zz", None)]
+
+
+def brute_near(rows, per_cent):
+    sets, groups = [], []
+    for _, t, *_ in rows:
+        w = words("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t))
+        sets.append(frozenset(tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))) if w else frozenset())
+    for k, s in enumerate(sets):
+        hits = [g for g in groups if any(s and sets[j] and 100 * len(s & sets[j]) >= per_cent * len(s | sets[j]) for j in g)]
+        groups = [g for g in groups if g not in hits] + [sum(hits, [k])]
+    return groups
+
+
+def test_pipeline_against_brute_force(spark, tmp_path):
+    """Null ids, ids of several texts, whole rows repeated, texts without words, extra columns: stage by stage."""
+    import corpus_pipeline as cp
+
+    rows = odd_documents()
+    docs = spark.createDataFrame([(*r, True, "x") for r in rows], PLAIN + ", key boolean, carry string").repartition(3)
+    stored = lambda df, name: (df.write.parquet(f"{tmp_path}/{name}"), spark.read.parquet(f"{tmp_path}/{name}"))[1]
+    plain = lambda df: sorted(repr(tuple(r)) for r in df.collect())
+
+    one = stored(cp.language(spark, docs, ""), "1")
+    assert one.columns == cp.COLUMNS
+    want = [r for r in rows if any(c.isalpha() for c in r[1] or "")]
+    given = sorted(repr((i, t, s, n)) for i, t, _, s, n in want)
+    assert sorted(repr((r["doc_id"], r["text"], r["source"], r["n_chars"])) for r in one.collect()) == given
+    assert one.where("lang is null").count() == 0
+
+    two = stored(cp.near(spark, one, ""), "2")
+    assert two.columns == cp.COLUMNS
+    before = [tuple(r) for r in one.collect()]
+    groups = brute_near(before, cp.NEAR_PER_CENT)
+    got = [tuple(r) for r in two.collect()]
+    least = lambda x: (x is not None, x or 0)
+    assert len(got) == len(groups)
+    for g in groups:
+        members = [before[k] for k in g]
+        here = [r for r in got if r in members]
+        assert len(here) == 1 and least(here[0][0]) == min(least(m[0]) for m in members)
+
+    # Without the second stage, as passages repeat more then.
+    three = stored(cp.passages(spark, one, ""), "3")
+    assert three.columns == cp.COLUMNS
+    first, cleaned = set(), {}
+    signed = lambda i: -(1 << 63) if i is None else i
+    keys = {r["text"]: r["key"] for r in one.selectExpr("text", "xxhash64(text) as key").collect()}
+    for i, t in sorted({(signed(r[0]), r[1]) for r in before}, key=lambda d: (d[0], keys[d[1]])):
+        w, gone = words(t), set()
+        for k in range(len(w) - 19):
+            win = tuple(w[k : k + 20])
+            if win in first:
+                gone |= set(range(k, k + 20))
+            first.add(win)
+        cleaned[i, t] = " ".join(x for k, x in enumerate(w) if k not in gone) if gone else t
+    want = []
+    for i, t, lang, source, n in before:
+        kept = cleaned[signed(i), t]
+        if kept:
+            want.append(repr((i, kept, lang, source, n if kept == t else len(kept))))
+    assert plain(three) == sorted(want)
+
+    four = stored(cp.mixture(spark, one, ""), "4")
+    assert four.columns == cp.COLUMNS
+    times = defaultdict(int)
+    for r in mixing.mix(one).collect():
+        times[r["doc_id"], r["source"], r["size"]] += r["times"]
+    mixed = defaultdict(int)
+    for r in four.collect():
+        assert tuple(r) in before
+        mixed[r["doc_id"], r["source"], len(words(r["text"]))] += 1
+    assert mixed == {k: n for k, n in times.items() if n}
+
+    five = cp.tokens(spark, four, "")
+    assert five.count() == four.count()
+
+
+def test_pipeline_on_an_empty_table(spark, tmp_path):
+    import corpus_pipeline as cp
+
+    d = spark.createDataFrame([], PLAIN)
+    for k, (_, stage) in enumerate(cp.STAGES):
+        stage(spark, d, "").write.parquet(f"{tmp_path}/{k}")
+        d = spark.read.parquet(f"{tmp_path}/{k}")
+        assert d.count() == 0 and (k == 4 or d.columns == cp.COLUMNS)
+
+
+def test_letters_of_all_planes(spark):
+    df = spark.createDataFrame([(1, "\U00030000\U00030001 \U00030000"), (2, "жё;"), (3, "1 ; 2"), (4, "ж" * 3)], "doc_id long, text string")
+    model = language_id.train(spark.createDataFrame([("\U00030000\U00030001 \U00030000", "aa"), ("ж;ж", "bb"), ("жжж", "cc")], "text string, lang string"))
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in language_id.predict(df, model).collect()}
+    assert got[1][0] == "aa" and got[1][1] > 0.999 and got[3] == ("und", 0.0) and got[4][0] == "cc" and got[4][1] > 0.999
+
+
+def test_language_vectors_against_a_plain_version():
+    rng = random.Random(4)
+    sp = language_id.TrigramSpace()
+    alphabet = "abcdeéßжё中文字\U00030000 .;1" + "".join(chr(0x4E00 + k) for k in range(300))
+    vector = lambda c: np.random.default_rng([language_id.SEED, ord(c) if c.isalpha() else 0]).integers(0, 2, size=512, dtype=np.int8).astype(int) * 2 - 1
+    texts = ["".join(rng.choice(alphabet[:20] if k % 2 else alphabet) for _ in range(rng.randint(0, 400))) for k in range(12)]
+    got, size = sp.bundles(texts)
+    for t, v, n in zip(texts, got, size, strict=True):
+        line = " " + re.sub(r"[\W\d_]+", " ", t.lower()).strip() + " "
+        want, total = np.zeros(512, dtype=int), 0
+        for k in range(len(line) - 2):
+            if line[k + 1] != " ":
+                want += np.roll(vector(line[k]), 0) * np.roll(vector(line[k + 1]), 1) * np.roll(vector(line[k + 2]), 2)
+                total += 1
+        assert n == total and (np.rint(v).astype(int) == want).all()
+
+
+def form_letters(n):
+    """Letters of 150 words that differ in four fields; similarity of two about 0.6, field values used more than once."""
+    rng = random.Random(9)
+    word = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(7))
+    frame = [word() for _ in range(150)]
+    pool = [word() for _ in range(n)]
+    out = []
+    for k in range(n):
+        w = list(frame)
+        for at in (20, 55, 90, 125):
+            w[at : at + 3] = [rng.choice(pool) for _ in range(3)]
+        out.append((k, " ".join(w)))
+    return out
+
+
+def test_form_letters_make_no_square_of_pairs(spark):
+    found = []
+    for n in (150, 300):
+        docs = spark.createDataFrame(form_letters(n), "doc_id long, text string")
+        whole = docs.selectExpr("doc_id as node", "doc_id as id", "xxhash64(text) as key")
+        full = near_dedup.full_sets(whole, docs, "doc_id", "text")
+        ws = Workspace(spark)
+        parity = near_dedup.sketch(docs, "doc_id", "text", 8).selectExpr("id as node", "p0", "p1")
+        found.append(near_dedup.rare_pairs(whole.selectExpr("node", "node as root"), full, parity, 85, ws).count())
+        assert near_dedup.near_duplicates(docs).where("kept").count() == n
+    assert found[0] <= 4 * 150 and found[1] <= 4 * 300
+
+
+# --- brute force for what SQL does not say ----------------------------------------------------------------------------
+
+
+def test_targets_of_any_number_of_sources(spark):
+    rng = random.Random(2)
+    for n in (0, 1, 7, 60):
+        sizes = [rng.choice([0, 3, 50, 1000, 20_000]) for _ in range(n)]
+        names = sorted(f"s{k}é" if k % 3 else f"S{k}" for k in range(n))
+        rows = list(zip(names[: max(0, n - 1)] + [None] * min(n, 1), sizes, strict=True))
+        df = spark.createDataFrame(rows, "source string, n long").repartition(3)
+        got = {r["source"]: (r["source_size"], r["target"]) for r in mixing.source_targets(df, (3, 1, 2), 1.5, 2).collect()}
+        want = mixing.targets(sizes, [(3, 1, 2)[k % 3] for k in range(n)])
+        assert len(got) == n
+        for (name, size), t in zip(rows, want, strict=True):
+            assert got[name][0] == size and got[name][1] == pytest.approx(t)
+
+
+def test_placing_against_a_plain_version():
+    rng = np.random.default_rng(3)
+    for n, shards in ((1, 3), (40, 4), (300, 7)):
+        sizes = rng.integers(1, 1000, size=(n, 3)).astype(float)
+        sizes[0] *= 50
+        share = sizes / sizes.sum(axis=0) * shards
+        left, want = [[1.0] * 3 for _ in range(shards)], [None] * n
+        for k in sorted(range(n), key=lambda k: (-share[k][0], -share[k].sum(), k)):
+            room = [s for s in range(shards) if left[s][0] >= share[k][0]]
+            best = max(room, key=lambda s: (round(sum(a * b for a, b in zip(left[s], share[k], strict=True)), 12), -s)) if room else max(range(shards), key=lambda s: (left[s][0], -s))
+            want[k] = best
+            left[best] = [a - b for a, b in zip(left[best], share[k], strict=True)]
+        assert sharding.place(sizes, shards).tolist() == want
+
+
+def test_media_query_columns(spark, tmp_path, rows):
+    import struct
+
+    from motifjoin.llm import corpus_queries
+
+    spark.createDataFrame(rows, SCHEMA).write.parquet(f"{tmp_path}/documents.parquet")
+    got = corpus_queries.op7_media(spark, str(tmp_path)).collect()
+    want = []
+    for i, t, *_ in rows:
+        raw = (t or "").encode()
+        data = raw + bytes(-len(raw) % 64 if raw else 64)
+        want.append((i, len(raw), len(data), sha256(data).hexdigest(), zlib.crc32(data[-64:])))
+    key = lambda r: (r[0] is not None, r[0] or 0, *r[1:])
+    assert sorted([(r["doc_id"], r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) for r in got], key=key) == sorted(want, key=key)
+    images = {sha256(media.encode_png(media.payload((t or "").encode()))).hexdigest(): t for _, t, *_ in rows}
+    assert {r["media_sha256"] for r in got} == set(images)
+    for r in got[:40]:
+        image = media.encode_png(media.payload((images[r["media_sha256"]] or "").encode()))
+        assert len(image) == r["media_bytes"] and image[:8] == b"\x89PNG\r\n\x1a\n" and struct.unpack(">II", image[16:24])[0] == 64
+        # The cosine transform term by term.
+        pixels = np.frombuffer(media.decode_png(image), dtype=np.uint8).reshape(-1, 64).astype(float)
+        n = len(pixels)
+        grid = np.array([[pixels[(y * n // 32) : max((y + 1) * n // 32, y * n // 32 + 1), 2 * x : 2 * x + 2].mean() for x in range(32)] for y in range(32)])
+        terms = [[sum(grid[y, x] * np.cos(np.pi * u * (2 * y + 1) / 64) * np.cos(np.pi * v * (2 * x + 1) / 64) for y in range(32) for x in range(32)) for v in range(8)] for u in range(8)]
+        flat = np.round(np.array(terms).ravel(), 6)
+        bits = "".join("1" if x > np.median(flat[1:]) else "0" for x in flat)
+        # A term that rounds to the median may fall on either side.
+        assert sum(a != b for a, b in zip(bits, f"{int(r['feature'], 16):064b}", strict=True)) <= 1
+
+
+def test_posteriors_against_plain_sums(spark):
+    rng = random.Random(8)
+    rows = []
+    for k in range(400):
+        h = rng.choice(["a", "b", "c", None])
+        rows.append((k, h, f"{h}/{rng.randint(0, 5)}" if rng.random() < 0.95 else None, min(1.0, max(0.0, rng.gauss(0.2 if h == "a" else 0.7, 0.15)))))
+    got = {(r["host"], r["path"]): r for r in quality_classifier.posteriors(spark.createDataFrame(rows, "id long, host string, path string, p_text double")).collect()}
+    hosts, paths = defaultdict(list), defaultdict(list)
+    for _, h, p, x in rows:
+        hosts[h].append(x)
+        paths[h, p].append(x)
+    m = sum(r[3] for r in rows) / len(rows)
+    bounded = lambda top, bottom: max(1.0, min(1e4, (top / bottom if bottom else 1e4) - 1))
+    k_host = bounded(m * (1 - m), sum(len(v) * (sum(v) / len(v) - m) ** 2 for v in hosts.values()) / len(rows))
+    post = {h: (sum(v) + k_host * m) / (len(v) + k_host) for h, v in hosts.items()}
+    k_path = bounded(sum(len(v) * post[h] * (1 - post[h]) for (h, _), v in paths.items()), sum(len(v) * (sum(v) / len(v) - post[h]) ** 2 for (h, _), v in paths.items()))
+    assert set(got) == set(paths)
+    for (h, p), v in paths.items():
+        assert got[h, p]["p_host"] == pytest.approx(post[h]) and got[h, p]["p_site"] == pytest.approx((sum(v) + k_path * post[h]) / (len(v) + k_path))
+
+
+def test_classifier_on_labels_it_has_not_seen(spark, sf):
+    real, labels = (spark.read.parquet(f"{sf[:-5]}0.01/{t}.parquet") for t in ("documents", "labels"))
+    seen = labels.where("crc32(cast(doc_id as string)) % 3 <> 0")
+    got = quality_classifier.classify(real, seen, F.col("source"), F.concat_ws("/", "source", "lang")).join(labels.where("crc32(cast(doc_id as string)) % 3 = 0"), "doc_id")
+    r = got.agg(F.avg((F.col("kept") == (F.col("quality") == 1)).cast("double")).alias("right"), F.avg(F.col("quality").cast("double")).alias("base")).first()
+    assert r["right"] >= max(0.92, r["base"])
+
+
+def test_hosts_and_paths_of_urls(spark):
+    df = spark.createDataFrame([("https://A.Example.org/en/7?x=1",), ("http://b.net",), ("no url",)], "url string")
+    assert [tuple(r) for r in df.select(*quality_classifier.site_of(F.col("url"))).collect()] == [("a.example.org", "/en"), ("b.net", ""), ("", "")]
+
+
+def test_fences_follow_the_group(spark):
+    """A source whose texts often have symbols is allowed more of them; a small group gets the wider one's fences."""
+    rows = [("en", "clean", 0)] * 300 + [("en", "code", v) for v in range(0, 300)] + [("en", "tiny", 900)]
+    m = spark.createDataFrame([(*r, False) for r in rows], "lang string, source string, v long, base_failed boolean")
+    m = m.withColumns({c: F.col("v") for c in quality_rules.SLACK})
+    hi = {r["source"]: r["hi_m_symbols"] for r in quality_rules.fences(quality_rules.sketch(m)).collect()}
+    assert hi["clean"] < hi["code"] and abs(hi["tiny"] - 900) > 100
+
+
+def test_rare_pairs_miss_no_link(spark):
+    """Sets of a few to 1,500 numbers in clouds around and below the threshold, some in one component already."""
+    rng = random.Random(21)
+    sets = []
+    for size in (3, 12, 60, 300, 1500):
+        base = rng.sample(range(1 << 60), size)
+        for _ in range(12):
+            lost = int(size * rng.choice([0, 0.02, 0.05, 0.08, 0.12, 0.2]))
+            sets.append(sorted(rng.sample(base, size - lost) + rng.sample(range(1 << 60), rng.choice([0, lost, lost // 2]))))
+    roots = [k if rng.random() < 0.8 else k // 12 * 12 for k in range(len(sets))]
+    for per_cent in (80, 85):
+        ws = Workspace(spark)
+        whole = spark.createDataFrame([(k, s) for k, s in enumerate(sets)], "node long, s array<long>")
+        nodes = spark.createDataFrame(list(enumerate(roots)), "node long, root long")
+        got = {tuple(r) for r in near_dedup.rare_pairs(nodes, whole, whole.selectExpr("node", "0L as p0", "0L as p1"), per_cent, ws).collect()}
+        want = set()
+        for a in range(len(sets)):
+            for b in range(a + 1, len(sets)):
+                common = len(set(sets[a]) & set(sets[b]))
+                if roots[a] != roots[b] and 100 * common >= per_cent * (len(sets[a]) + len(sets[b]) - common):
+                    want.add((a, b))
+        assert want and want <= got and len(got) <= 3 * len(want)
