@@ -40,10 +40,12 @@ def open_graph(spark: SparkSession, sf_dir: str, name: str) -> Opened:
     """Prepared once per application and table folder, and kept as Parquet in the shared folder: loading is not matching."""
     key = (spark.sparkContext.applicationId, sf_dir, name)
     if key not in _opened:
+        # Dealt by vertex over as many files as tasks run at once, or the session asks for: small graphs would be one task's.
+        files = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
         g = _BUILD[name](spark, sf_dir).prepare()
-        g = replace(g, edges=settle(g.edges, f"{name}-edges"), vertices=settle(g.vertices, f"{name}-vertices"))
+        g = replace(g, edges=settle(g.edges.repartition(files, "src"), f"{name}-edges"), vertices=settle(g.vertices, f"{name}-vertices"))
         src = Source(g)
-        src._kept["fwd"] = settle(src.forward_maps(), f"{name}-local-graphs")
+        src._kept["fwd"] = settle(src.forward_maps().repartition(files, "v"), f"{name}-local-graphs")
         _opened[key] = Opened(g, src, G.collect_stats(g, upto=6, pairs=g.labelled))
     return _opened[key]
 
