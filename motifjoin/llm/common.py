@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -49,9 +50,14 @@ class Workspace:
     def __init__(self, spark: SparkSession):
         self.spark, self.paths = spark, []
 
-    def settle(self, df: DataFrame, label: str) -> DataFrame:
+    def settle(self, df: DataFrame, label: str, let_go: bool = False) -> DataFrame:
+        """``let_go`` asks the driver's collector to look for plans that nobody uses any more: only then Spark deletes the
+        shuffle files of the jobs done so far, which would lie about beside those to come."""
         path = write_table(df, label)
         self.paths.append(path)
+        if let_go:
+            gc.collect()
+            self.spark._jvm.System.gc()
         return self.spark.read.schema(df.schema).parquet(path)
 
     def release(self) -> None:

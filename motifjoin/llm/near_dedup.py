@@ -122,7 +122,7 @@ def shared_keys(folded: DataFrame, ws: Workspace) -> DataFrame:
     mine = each.join(common, "band").groupBy("node").agg(F.collect_list(F.when(F.col("place") < F.col("half"), F.col("band"))).alias("l"), F.collect_list(F.when(F.col("place") >= F.col("half"), F.col("band"))).alias("r"))
     product = F.flatten(F.transform("l", lambda a: F.transform("r", lambda b: F.xxhash64(a, b))))
     keys = ws.settle(mine.select("node", F.explode(product).alias("key")), "table-keys")
-    return ws.settle(keys.join(keys.groupBy("key").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "key"), "shared-keys")
+    return ws.settle(keys.join(keys.groupBy("key").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "key"), "shared-keys", let_go=True)
 
 
 def star_pairs(shared: DataFrame, seeds: list[int]) -> DataFrame:
@@ -193,7 +193,7 @@ def rare_pairs(open_nodes: DataFrame, sets: DataFrame, folded: DataFrame, per_ce
     attributes = ["node", "root", "n"]
     mine = sets.join(open_nodes, "node").select("node", "root", F.size("s").cast("long").alias("n"), F.explode("s").alias("h"))
     for label in ("may-link", "may-still-link"):
-        able = ws.settle(_ranked(mine, attributes).where(100 * F.size("l") >= per_cent * F.col("n")), label)
+        able = ws.settle(_ranked(mine, attributes).where(100 * F.size("l") >= per_cent * F.col("n")), label, let_go=True)
         mine = able.select(*attributes, F.explode("l.h").alias("h"))
     ranked = able.join(folded.select("node", "p0", "p1"), "node").withColumns({"k": F.size("l"), "l": F.col("l.rank")})
     alone = F.col("n") - F.col("k")
@@ -225,10 +225,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     sets = ws.settle(sketch(docs, id_col, text_col, tuning(per_cent)[0]), "minhash")
     alike = sets.where("n_shingles > 0").groupBy("digest").agg(F.min(F.struct("id", "key")).alias("rep"), *(F.first(c).alias(c) for c in ("n_shingles", "left", "right", "p0", "p1")))
     # Nodes are numbered as the table is written; whoever reads it finds the same numbers.
-    folded = ws.settle(alike.withColumn("node", F.monotonically_increasing_id()), "distinct-sets")
+    folded = ws.settle(alike.withColumn("node", F.monotonically_increasing_id()), "distinct-sets", let_go=True)
     shared = shared_keys(folded, ws)
     members = shared.select("node").distinct().join(folded.select("node", "rep.*"), "node")
-    whole = ws.settle(full_sets(members, docs, id_col, text_col), "shingle-sets")
+    whole = ws.settle(full_sets(members, docs, id_col, text_col), "shingle-sets", let_go=True)
     links, tried, rows = None, None, shared
     for k in range(STAR_ROUNDS):
         # Later rounds look only at keys whose members lie in different components.
@@ -238,7 +238,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         found = ws.settle(confirm(stars, whole, per_cent), "links")
         links = found if links is None else links.unionByName(found)
         roots = ws.settle(components(links, "a", "b", ws=ws), "components")
-        rows = ws.settle(unsettled(shared, roots), "open-keys")
+        rows = ws.settle(unsettled(shared, roots), "open-keys", let_go=True)
     # What the stars have not settled.
     open_nodes = ws.settle(rows.select("node", "root").distinct(), "open-nodes")
     others = ws.settle(rare_pairs(open_nodes, whole, folded, per_cent, ws).join(tried, ["a", "b"], "left_anti"), "other-pairs")
