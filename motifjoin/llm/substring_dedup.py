@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import PART_ROWS, Workspace, settle, text_key
+from .common import PART_ROWS, Workspace, text_key
 from .hashing import mix, wide_windows, windows, word_hashes
 
 WINDOW = 20
@@ -171,7 +171,7 @@ def _exchange(rows: DataFrame, places_of, kind: np.dtype, slices: int, keep_firs
         """Spans by document of all that slices and batches found for one part of the documents."""
         return pd.DataFrame(list(_by_document(_unpack(g["body"], _ENTRY, hashes=False))), columns=["id", "key", "spans"])
 
-    packed = ws.settle(rows.mapInPandas(local, "kind int, part long, body binary"), label)
+    packed = ws.settle(rows.mapInPandas(local, "kind int, part long, body binary"), label, let_go=True)
     far = packed.where("kind = 1").select("part", "body").groupBy("part").applyInPandas(remote, "part long, body binary")
     near = packed.where("kind = 0").select("part", "body")
     return near.unionByName(far).groupBy("part").applyInPandas(gathered, "id long, key long, spans binary")
@@ -180,7 +180,7 @@ def _exchange(rows: DataFrame, places_of, kind: np.dtype, slices: int, keep_firs
 def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, key, spans): the starts of windows that occurred before; documents without any are absent."""
     spark = docs.sparkSession
-    ws = Workspace(spark)
+    ws, packed = Workspace(spark), Workspace(spark)
     rows = _rows(docs, id_col, text_col)
     total = docs.agg(F.sum(F.octet_length(F.col(text_col).cast("string"))).alias("n")).first()["n"] or 0
     slices = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1 + total // SLICE_BYTES)
@@ -201,8 +201,12 @@ def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
         at = np.flatnonzero(np.cumsum(edge[:-1]) > 0)
         return at, h[at], g[at]
 
-    candidates = ws.settle(_exchange(rows, anchors, _ENTRY, slices, False, "anchors", ws), "candidates")
-    before = settle(_exchange(rows.join(candidates, ["id", "key"]), extended, _WIDE, slices, True, "windows", ws), "before")
+    # What an exchange has packed is deleted before the next one packs as much.
+    candidates = ws.settle(_exchange(rows, anchors, _ENTRY, slices, False, "anchors", packed), "candidates", let_go=True)
+    packed.release()
+    before = packed.settle(_exchange(rows.join(candidates, ["id", "key"]), extended, _WIDE, slices, True, "windows", packed), "before", let_go=True)
+    packed.paths.pop()  # this one is the caller's
+    packed.release()
     ws.release()
     return before
 
