@@ -4,6 +4,7 @@ from math import comb
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from motifjoin import workloads
 from motifjoin.functions.oracles import backtrack
@@ -64,3 +65,20 @@ def test_lines_of_many_documents_count(spark, tmp_path):
     assert q["shared_line_all_triangle_count"](spark, str(tmp_path)).first()["matches"] == comb(60, 3) + comb(4, 3)
     assert q["shared_line_all_uq5_count"](spark, str(tmp_path)).first()["matches"] == comb(60, 5)
     assert q["graph_stats_shared_line_all"](spark, str(tmp_path)).first()["n_edges"] == comb(60, 2) + 5
+
+
+def copied_events(spark, sf, path, copies):
+    """Error events of the smallest scale, with as many users in place of each."""
+    e = spark.read.parquet(f"{sf}/events.parquet").where("event_type = 'error'")
+    top = e.agg({"user_id": "max"}).first()[0] + 1
+    e.selectExpr("*", f"explode(sequence(0, {copies - 1})) AS r").withColumn("user_id", F.expr(f"user_id + r * {top}L")).drop("r").write.parquet(f"{path}/events.parquet")
+
+
+@pytest.mark.parametrize("name", ["coactivity_uq5_count"])
+def test_users_of_the_same_buckets_are_folded(spark, sf, tmp_path, monkeypatch, name):
+    copied_events(spark, sf, tmp_path, 3)
+    con = duckdb.connect()
+    con.execute(f"create view events as select * from '{tmp_path}/events.parquet/*.parquet'")
+    want = con.execute(workloads.oracle_sql()[name]).fetchall()
+    monkeypatch.setattr(workloads, "open_graph", lambda *a: pytest.fail("pairs of users are spelt out"))
+    assert [tuple(r) for r in workloads.queries()[name](spark, str(tmp_path)).collect()] == want
