@@ -74,7 +74,7 @@ def copied_events(spark, sf, path, copies):
     e.selectExpr("*", f"explode(sequence(0, {copies - 1})) AS r").withColumn("user_id", F.expr(f"user_id + r * {top}L")).drop("r").write.parquet(f"{path}/events.parquet")
 
 
-@pytest.mark.parametrize("name", ["coactivity_uq5_count", "coactivity_uq2_count", "coactivity_triangle_count"])
+@pytest.mark.parametrize("name", ["coactivity_uq5_count", "coactivity_uq2_count", "coactivity_triangle_count", "graph_stats_coactivity"])
 def test_users_of_the_same_buckets_are_folded(spark, sf, tmp_path, monkeypatch, name):
     copied_events(spark, sf, tmp_path, 3)
     con = duckdb.connect()
