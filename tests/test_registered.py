@@ -82,3 +82,12 @@ def test_users_of_the_same_buckets_are_folded(spark, sf, tmp_path, monkeypatch,
     want = con.execute(workloads.oracle_sql()[name]).fetchall()
     monkeypatch.setattr(workloads, "open_graph", lambda *a: pytest.fail("pairs of users are spelt out"))
     assert [tuple(r) for r in workloads.queries()[name](spark, str(tmp_path)).collect()] == want
+
+
+def test_documents_of_the_same_lines_are_folded(spark, tmp_path, monkeypatch):
+    line = "a line that sixty documents have"
+    spark.createDataFrame([(k, f"{line}\nx{k}") for k in range(60)], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    monkeypatch.setattr(workloads.tables, "shared_line_all", lambda *a: pytest.fail("pairs of documents are spelt out"))
+    q = workloads.queries()
+    assert q["shared_line_all_uq2_count"](spark, str(tmp_path)).first()["matches"] == comb(60, 2) * comb(58, 2)
+    assert tuple(q["graph_stats_shared_line_all"](spark, str(tmp_path)).first())[:2] == (60, comb(60, 2))
