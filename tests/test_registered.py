@@ -91,3 +91,8 @@ def test_documents_of_the_same_lines_are_folded(spark, tmp_path, monkeypatch):
     q = workloads.queries()
     assert q["shared_line_all_uq2_count"](spark, str(tmp_path)).first()["matches"] == comb(60, 2) * comb(58, 2)
     assert tuple(q["graph_stats_shared_line_all"](spark, str(tmp_path)).first())[:2] == (60, comb(60, 2))
+
+
+def test_shapes_are_counted_one_after_another(spark, sf):
+    df = workloads.queries()["all_patterns_4"](spark, sf)
+    assert df.count() == 6 and "Join" not in df._jdf.queryExecution().toString()
