@@ -1,5 +1,6 @@
 """A choice of registered queries against their SQL, and the golden counts."""
 
+from itertools import combinations
 from math import comb
 
 import duckdb
@@ -8,6 +9,7 @@ from pyspark.sql import functions as F
 
 from motifjoin import workloads
 from motifjoin.functions.oracles import backtrack
+from motifjoin.operators import reductions
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations"
 GOLDEN = {"uq1": 4327, "uq2": 2557, "uq3": 180, "uq4": 36212, "uq5": 35, "lq1": 137693, "lq2": 22649, "lq3": 194, "lq4": 1500, "lq5": 3521, "lq6": 22649}
@@ -93,6 +95,27 @@ def test_documents_of_the_same_lines_are_folded(spark, tmp_path, monkeypatch):
     assert tuple(q["graph_stats_shared_line_all"](spark, str(tmp_path)).first())[:2] == (60, comb(60, 2))
 
 
+def test_lines_are_counted_without_pairs_or_cliques_as_rows(spark, tmp_path, monkeypatch):
+    line, rings = "a line that forty documents have", ["a line of two neighbours, number %03d" % k for k in range(40)]
+    texts = [f"{line}\n{rings[k]}\n{rings[(k + 1) % 40]}" for k in range(40)] + [rings[0], f"{rings[0]}\n{rings[7]}"]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    for name in ("pairs_within", "clique_tuples"):
+        monkeypatch.setattr(reductions, name, lambda *a: pytest.fail("pairs or cliques are spelt out"))
+    q, sets = workloads.queries(), [set(t.split("\n")) for t in texts]
+    for name, k in (("triangle", 3), ("uq5", 5)):
+        want = sum(all(sets[a] & sets[b] for a, b in combinations(c, 2)) for c in combinations(range(42), k))
+        assert q[f"shared_line_all_{name}_count"](spark, str(tmp_path)).first()["matches"] == want
+
+
+def test_cliques_of_tangled_groups_and_of_more_than_a_long(spark):
+    rows = [(g, m) for m in range(60) for g in range(9) if (m * 7 + g * g * 5 + m * m * g) % 11 < 2]
+    members = spark.createDataFrame(rows, "g int, m long")
+    for k in (2, 3, 4, 5):
+        assert reductions.count_nested_cliques(members, "g", "m", k).first() == reductions.count_group_cliques(members, "g", "m", k).first()
+    one = spark.range(20_000).selectExpr("id m", "0 g")
+    assert reductions.count_nested_cliques(one, "g", "m", 5, "decimal(38,0)").first()["matches"] == comb(20_000, 5) > 1 << 63
+
+
 def test_shapes_are_counted_one_after_another(spark, sf):
     df = workloads.queries()["all_patterns_4"](spark, sf)
     assert df.count() == 6 and "Join" not in df._jdf.queryExecution().toString()
