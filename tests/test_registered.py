@@ -116,6 +116,13 @@ def test_cliques_of_tangled_groups_and_of_more_than_a_long(spark):
     assert reductions.count_nested_cliques(one, "g", "m", 5, "decimal(38,0)").first()["matches"] == comb(20_000, 5) > 1 << 63
 
 
+def test_short_leaves_of_lazy_stars_wait_as_lists(spark, sf):
+    q = workloads.queries()
+    lazy, plain = q["lq1_lazy_star"](spark, sf), q["lq1"](spark, sf)
+    assert "array_intersect" in lazy._jdf.queryExecution().toString()
+    assert lazy.count() == GOLDEN["lq1"] and lazy.exceptAll(plain).isEmpty()
+
+
 def test_shapes_are_counted_one_after_another(spark, sf):
     df = workloads.queries()["all_patterns_4"](spark, sf)
     assert df.count() == 6 and "Join" not in df._jdf.queryExecution().toString()
