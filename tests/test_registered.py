@@ -107,6 +107,27 @@ def test_lines_are_counted_without_pairs_or_cliques_as_rows(spark, tmp_path, mon
         assert q[f"shared_line_all_{name}_count"](spark, str(tmp_path)).first()["matches"] == want
 
 
+def test_lines_of_documents_travel_as_bytes_and_common_ones_can_be_split(spark, tmp_path):
+    text = lambda k: "\n".join(["a line that all documents have"] * 3 + [f"a line of this document {k}"])
+    spark.createDataFrame([(k, text(k)) for k in (1, 2, 2, 3)] + [(4, None), (None, text(1))], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    members = workloads.tables.shared_line_members(spark, str(tmp_path))
+    assert dict(members.dtypes)["line"] == "binary"
+    assert members.count() == 4 and members.distinct().count() == 3
+    plan = members.hint("merge")._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join") == 1 and "Aggregate" not in plan  # else a line of many documents stays in one task
+
+
+def test_classes_apart_only_by_nested_groups_are_one(spark, monkeypatch):
+    rows = [(0, m) for m in range(300)] + [(1 + m // 2, m) for m in range(300)] + [(400, m) for m in range(290, 303)] + [(401, 400), (401, 401)]
+    kept = {}
+    monkeypatch.setattr(reductions, "settle", lambda df, label, plain=reductions.settle: kept.setdefault(label, []).append(plain(df, label)) or kept[label][-1])
+    members = spark.createDataFrame(rows, "g int, m long")
+    for k in (3, 5):
+        want = comb(300, k) + comb(13, k) - comb(10, k)
+        assert reductions.count_nested_cliques(members, "g", "m", k).first()["matches"] == want
+    assert [r["w"] for r in kept["coded-classes"][-1].orderBy("w").collect()] == [2, 3, 10, 290]
+
+
 def test_cliques_of_tangled_groups_and_of_more_than_a_long(spark):
     rows = [(g, m) for m in range(60) for g in range(9) if (m * 7 + g * g * 5 + m * m * g) % 11 < 2]
     members = spark.createDataFrame(rows, "g int, m long")
