@@ -32,6 +32,7 @@ def test_common_neighbours_and_cliques_of_classes(monkeypatch, seed, most):
         monkeypatch.setattr(shared_groups, "DENSE_GROUPS", dense)
         found = [shared_groups.common_sums(m, *t) for t in tasks]
         assert [sum(x) for x in zip(*found, strict=True)] == [common.sum(), (common * (common - 1) // 2).sum()]
+        assert sum(shared_groups.triangle_sums(m, *t) for t in tasks) == 2 * common.sum()
     monkeypatch.setattr(shared_groups, "SPLIT", 2)
     for k in (2, 3, 4, 5) if len(near) < 25 else (3,):
         want = sum(all(near[a, b] for a, b in combinations(c, 2)) for c in combinations(range(len(near)), k))
@@ -51,3 +52,18 @@ def test_no_pair_or_clique_of_classes_is_a_row(spark, monkeypatch, k):
     count = lambda pool, j: len(pool) if j == 1 else sum(count({n for n in pool if n > m} & near[m], j - 1) for m in pool)
     found = reductions.count_group_cliques(spark.createDataFrame(rows, "g int, m long"), "g", "m", k)
     assert found.first()["matches"] == count(set(sets), k)
+
+
+@pytest.mark.parametrize("name", ["triangle", "uq2"])
+def test_common_neighbours_without_pairs_as_rows(spark, monkeypatch, name):
+    for step in ("pairs_within", "forward_triangles"):
+        monkeypatch.setattr(reductions, step, lambda *a: pytest.fail("pairs or triangles are spelt out"))
+    m = tangled(7, 3)
+    near = np.array(copied(m)).astype(int)
+    common = (near @ near)[np.triu(near, 1) > 0]
+    rows = [(int(g), i) for i, v in enumerate(np.repeat(np.arange(m.n), m.w)) for g in m.groups_of(v)] + [(90, 100 + i) for i in range(6)]
+    table = spark.createDataFrame(rows, "g int, m long")
+    if name == "triangle":
+        assert reductions.count_group_cliques(table, "g", "m", 3).first()["matches"] == common.sum() // 3 + 20
+    else:
+        assert reductions.count_group_chordal(table, "g", "m").first()["matches"] == (common * (common - 1) // 2).sum() + 15 * 6
