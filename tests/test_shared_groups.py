@@ -5,6 +5,7 @@ from itertools import combinations
 import numpy as np
 import pytest
 
+from motifjoin import workloads
 from motifjoin.operators import reductions, shared_groups
 from motifjoin.operators.shared_groups import Lists
 
@@ -67,3 +68,15 @@ def test_common_neighbours_without_pairs_as_rows(spark, monkeypatch, name):
         assert reductions.count_group_cliques(table, "g", "m", 3).first()["matches"] == common.sum() // 3 + 20
     else:
         assert reductions.count_group_chordal(table, "g", "m").first()["matches"] == (common * (common - 1) // 2).sum() + 15 * 6
+
+
+def test_pairs_of_documents_classes_are_never_broadcast(spark, tmp_path, monkeypatch):
+    for step in ("pairs_within", "forward_triangles"):
+        monkeypatch.setattr(reductions, step, lambda *a: pytest.fail("pairs or triangles are spelt out"))
+    line, rings = "a line that thirty documents have", ["a line of two neighbours, number %03d" % k for k in range(30)]
+    texts = [f"{line}\n{rings[k]}\n{rings[(k + 1) % 30]}" for k in range(30)] + [rings[0], f"{rings[0]}\n{rings[7]}"]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    sets = [set(t.split("\n")) for t in texts]
+    near = np.array([[i != j and bool(a & b) for j, b in enumerate(sets)] for i, a in enumerate(sets)]).astype(int)
+    common = (near @ near)[np.triu(near, 1) > 0]
+    assert workloads.queries()["shared_line_all_uq2_count"](spark, str(tmp_path)).first()["matches"] == (common * (common - 1) // 2).sum()
